@@ -15,6 +15,15 @@ def op3_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from blockbudget import _tokenizer_assets
+
+    from .packing import pack
+
+    return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_shingle_join": op3_shingle_join,
+    "op7_best_fit_packing": op7_best_fit_packing,
 }
