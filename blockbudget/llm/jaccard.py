@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .common import mix64, settle
 from .components import components
-from .rtree import CountTree, count_vector, pack_vector, unpack
+from .rtree import FINE, GROUPS, CountTree, count_vector, pack_vector, unpack
 from .shingles import shingle_set
 
 #: Ratio of neighbouring size bands.
@@ -149,11 +149,13 @@ def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield flush(key, own)[0]
 
 
-def _pairs_with_pivot(percent: int):
+def _bounded(percent: int, groups: int):
+    """Of pairs (a, b, sizes, vectors) those that the summed minima of their counts let pass."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             a, b, na, nb = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2, 3))
-            bound = np.minimum(unpack(batch.column(4).to_pylist()), unpack(batch.column(5).to_pylist())).sum(1)
+            bound = np.minimum(unpack(batch.column(4).to_pylist(), groups), unpack(batch.column(5).to_pylist(), groups)).sum(1)
             bound = np.minimum(bound, np.minimum(na, nb))
             ok = bound * (100 + percent) >= percent * (na + nb)
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)[ok]), pa.array(np.maximum(a, b)[ok])], ["a", "b"])
@@ -198,7 +200,7 @@ def _search_blocks(percent: int):
                 found.append(got)
                 count += len(got)
             held = {x: v[cuts[last] :] for x, v in held.items()}
-            if count > 200_000 or batch is None:
+            if count > 1_000_000 or batch is None:
                 p = np.unique(np.concatenate(found), axis=0) if count else np.empty((0, 2), np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], ["a", "b"])
                 found, count = [], 0
@@ -216,7 +218,8 @@ def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets = [shingle_set(x).view(np.int64) for x in batch.column(1).to_pylist()]
         offsets = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
         flat = np.concatenate(sets) if sets else np.empty(0, np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "elements"])
+        fine = [pack_vector(count_vector(s.view(np.uint64), FINE)) for s in sets]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(fine, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "n", "fine", "elements"])
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
@@ -224,7 +227,11 @@ def _verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
     need = settle(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "need")
     few = need.count() <= BROADCAST_IDS
     texts = docs.join(F.broadcast(need) if few else need, "doc_id", "left_semi").select("doc_id", F.col("text").cast("binary"))
-    sets = settle(texts.mapInArrow(_sets_of, "id long, elements array<long>"), "sets")
+    sets = settle(texts.mapInArrow(_sets_of, "id long, n long, fine binary, elements array<long>"), "sets")
+    a = sets.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("fine").alias("fa"))
+    b = sets.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("fine").alias("fb"))
+    likely = pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "fa", "fb").mapInArrow(_bounded(percent, FINE), "a long, b long")
+    pairs = settle(likely, "likely")
     left = sets.select(F.col("id").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("id").alias("b"), F.col("elements").alias("y"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", (F.size("x") + F.size("y")).alias("total"), F.size(F.array_intersect("x", "y")).alias("common"))
@@ -250,7 +257,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     pivots = classes.select(F.col("d0").alias("pivot"), F.col("rep").alias("pid"), F.col("n").alias("pn"), F.col("vec").alias("pvec"))
     shared = settle(members.join(named, "d0").select("key", "pivot", "id", "n", "vec"), "shared")
     stars = shared.select("pivot", "id", "n", "vec").join(pivots, "pivot").filter("id <> pid").select("id", "pid", "n", "pn", "vec", "pvec")
-    first = settle(stars.mapInArrow(_pairs_with_pivot(percent), "a long, b long").distinct(), "stars")
+    first = settle(stars.mapInArrow(_bounded(percent, GROUPS), "a long, b long").distinct(), "stars")
     links = settle(_verified(first, known, percent), "links")
     comp = settle(components(links), "components")
 

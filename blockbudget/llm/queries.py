@@ -9,6 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op1_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from blockbudget import _tokenizer_assets
+
+    from .bpe import round_trip_digests
+
+    return round_trip_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op3_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .jaccard import near_duplicates
 
@@ -24,6 +32,7 @@ def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_bpe_round_trip": op1_bpe_round_trip,
     "op3_shingle_join": op3_shingle_join,
     "op7_best_fit_packing": op7_best_fit_packing,
 }

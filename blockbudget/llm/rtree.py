@@ -11,7 +11,9 @@ import numpy as np
 
 from .common import mix64
 
-GROUPS = 32
+GROUPS = 64
+#: Groups of the finer vectors that pairs are checked with before whole sets are fetched.
+FINE = 256
 FANOUT = 16
 
 
@@ -20,13 +22,13 @@ def count_vector(elements: np.ndarray, groups: int = GROUPS) -> np.ndarray:
 
 
 def pack_vector(counts: np.ndarray) -> bytes:
-    """Two bytes a group; larger counts saturate upwards to 'no bound', which keeps the bound an upper one."""
-    return np.minimum(counts, 65535).astype("<u2").tobytes()
+    """One byte a group; from 255 on it means 'no bound', which keeps the bound an upper one."""
+    return np.minimum(counts, 255).astype(np.uint8).tobytes()
 
 
-def unpack(vectors) -> np.ndarray:
-    v = np.frombuffer(b"".join(vectors), "<u2").reshape(-1, GROUPS).astype(np.int64)
-    v[v == 65535] = 1 << 40
+def unpack(vectors, groups: int = GROUPS) -> np.ndarray:
+    v = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, groups).astype(np.int32)
+    v[v == 255] = 1 << 24
     return v
 
 
