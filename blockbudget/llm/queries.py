@@ -17,6 +17,14 @@ def op1_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op2_lattice_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from blockbudget import _tokenizer_assets
+
+    from .lattice_lm import score_documents
+
+    return score_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op3_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .jaccard import near_duplicates
 
@@ -31,8 +39,16 @@ def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import score_toxicity
+
+    return score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe_round_trip": op1_bpe_round_trip,
+    "op2_lattice_scores": op2_lattice_scores,
     "op3_shingle_join": op3_shingle_join,
     "op7_best_fit_packing": op7_best_fit_packing,
+    "op8_toxicity": op8_toxicity,
 }
