@@ -17,6 +17,7 @@ import hashlib
 import json
 import re
 import unicodedata
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -25,8 +26,8 @@ from pyspark.sql import functions as F
 
 from .packing import byte_alphabet
 
-#: Entries of a worker's memo of chunks, of words and of transitions before it starts anew.
-CHUNKS, WORDS, ARCS = 250_000, 200_000, 2_000_000
+#: Entries of a generation of a worker's memo of chunks and of words, and of its table of transitions.
+CHUNKS, WORDS, ARCS = 300_000, 150_000, 2_000_000
 END = "</w>"
 #: Chunks with characters beyond this are pre-split by the tokenizers library.
 LATIN = "\u024f"
@@ -45,6 +46,7 @@ class MergeAutomaton:
         for number, (u, v) in enumerate(merges):
             self._gadget(number, vocab[u], vocab[v], vocab[u + v])
         self.starts = {t[:k] for t in vocab for k in range(1, len(t.removesuffix(END)) + 1)}
+        self._number_tree()
 
     def _gadget(self, number: int, u: int, v: int, joined: int) -> None:
         if joined in self.made:
@@ -74,37 +76,85 @@ class MergeAutomaton:
                 state = self.parent[state]
         return token not in self.void
 
+    def _number_tree(self) -> None:
+        """Numbers the tree of copied states, so that 'descends from' is a comparison, and lists who lacks what."""
+        children: list[list[int]] = [[] for _ in self.parent]
+        for state in range(1, len(self.parent)):
+            children[self.parent[state]].append(state)
+        self.enter, self.leave = [0] * len(self.parent), [0] * len(self.parent)
+        count, stack = 0, [0]
+        while stack:
+            state = stack.pop()
+            if state < 0:
+                self.leave[~state] = count
+                continue
+            self.enter[state] = count
+            count += 1
+            stack.append(~state)
+            stack += children[state]
+        lacking: dict[int, list[tuple[int, int]]] = {}
+        for state in range(1, len(self.parent)):
+            lacking.setdefault(self.lacks[state], []).append((self.enter[state], state))
+        # a label goes missing once on any way down, so the states that drop it don't descend from each other
+        self.lacking = {t: tuple(zip(*sorted(x))) for t, x in lacking.items()}
+
+    def _arc_exists(self, state: int, token: int) -> bool:
+        """As _has_arc, by looking up who dropped the label or, for arcs of later merges, their left parts."""
+        enter, before = self.enter[state], 1 << 60
+        while True:
+            if token in self.void:
+                return False
+            dropped = self.lacking.get(token)
+            if dropped is not None:
+                at = bisect_right(dropped[0], enter) - 1
+                if at >= 0 and enter < self.leave[dropped[1][at]] and self.born[dropped[1][at]] <= before:
+                    return False
+            before = self.made.get(token, -1)
+            if before < 0:
+                return True
+            token = self.left[token]
+
     def step(self, state: int, token: int) -> bool:
         at = state << 20 | token
         found = self.arcs.get(at)
         if found is None:
             if len(self.arcs) > ARCS:
                 self.arcs.clear()
-            self.arcs[at] = found = self._has_arc(state, token)
+            self.arcs[at] = found = self._arc_exists(state, token)
         return found
 
     def encode(self, word: str) -> list[int]:
-        """Token ids of one pre-split word, given in the vocabulary's characters without its end mark."""
-        n, vocab, starts, target = len(word), self.vocab, self.starts, self.target
-        reached: list[int | None] = [None] * (n + 1)
-        back: list[tuple[int, int]] = [(0, 0)] * (n + 1)
-        reached[0] = 0
-        for i in range(n):
-            state = reached[i]
-            if state is None:
-                continue
-            for j in range(i + 1, n + 1):
-                piece = word[i:j]
-                if piece not in starts:
+        """Token ids of one pre-split word, given in the vocabulary's characters without its end mark.
+
+        Follows the longest arc that the state has, and steps back from places where none leads
+        on. Any accepted way to a place spells the text before it alike, so a dead place stays dead.
+        """
+        n, vocab, starts, target, arcs = len(word), self.vocab, self.starts, self.target, self.arcs
+        path: list[int] = []
+        places, dead = [0], set()
+        state, below = 0, n + 1
+        while (i := places[-1]) < n:
+            j, found = i + 1, []
+            while j <= n and (piece := word[i:j]) in starts:
+                token = vocab.get(piece) if j < n else vocab.get(piece + END)
+                if token is not None:
+                    found.append((j, token))
+                j += 1
+            for j, token in reversed(found):
+                if j >= below or j in dead:
+                    continue
+                ok = arcs.get(state << 20 | token)
+                if ok or ok is None and self.step(state, token):
+                    path.append(token)
+                    places.append(j)
+                    state, below = target[token], n + 1
                     break
-                token = vocab.get(piece if j < n else piece + END)
-                if token is not None and reached[j] is None and self.step(state, token):
-                    reached[j], back[j] = target[token], (i, token)
-        out, j = [], n
-        while j:
-            j, token = back[j]
-            out.append(token)
-        return out[::-1]
+            else:
+                dead.add(i)
+                below = places.pop()
+                path.pop()
+                state = target[path[-1]] if path else 0
+        return path
 
     def decode(self, ids) -> list[str]:
         return [self.labels[i] for i in ids]
@@ -128,15 +178,20 @@ class WordEncoder(dict):
         self.split = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{L}\p{N}]+").findall
         self.seen = {b: c for c, b in byte_alphabet().items()}
         self.words: dict[str, list[int]] = {}
+        self.old_chunks: dict[str, tuple[str, str]] = {}
+        self.old_words: dict[str, list[int]] = {}
         self.path, self.library = path, None
 
     def _word(self, word: str) -> list[int]:
         found = self.words.get(word)
         if found is None:
             if len(self.words) > WORDS:
-                self.words.clear()
-            plain = word if word.isascii() and word.isalnum() else "".join(map(self.seen.__getitem__, word.encode()))
-            self.words[word] = found = self.automaton.encode(plain)
+                self.old_words, self.words = self.words, {}
+            found = self.old_words.get(word)
+            if found is None:
+                plain = word if word.isascii() and word.isalnum() else "".join(map(self.seen.__getitem__, word.encode()))
+                found = self.automaton.encode(plain)
+            self.words[word] = found
         return found
 
     def _library_words(self, chunk: str) -> list[str]:
@@ -147,8 +202,13 @@ class WordEncoder(dict):
         return [w for w, _ in self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(chunk))]
 
     def __missing__(self, chunk: str) -> tuple[str, str]:
-        if len(self) > CHUNKS:
+        if len(self) > CHUNKS:  # what is still in use comes back from the older generation
+            self.old_chunks = dict(self)
             self.clear()
+        found = self.old_chunks.get(chunk)
+        if found is not None:
+            self[chunk] = found
+            return found
         if max(chunk) > LATIN:  # libraries differ in the age of their character tables
             ids = [i for w in self._library_words(chunk) for i in self.automaton.encode(w)]
         else:
