@@ -45,7 +45,17 @@ class MergeAutomaton:
         self.void: set[int] = set()
         for number, (u, v) in enumerate(merges):
             self._gadget(number, vocab[u], vocab[v], vocab[u + v])
-        self.starts = {t[:k] for t in vocab for k in range(1, len(t.removesuffix(END)) + 1)}
+        # every beginning of a label -> the longest label within it that does not end a word; and each such label's next shorter one
+        beginnings = {t[:k] for t in vocab for k in range(1, len(t.removesuffix(END)) + 1)}
+        inner = {t: i for t, i in vocab.items() if not t.endswith(END)}
+        self.starts: dict[str, tuple[int, int]] = {}
+        self.shorter: dict[int, tuple[int, int]] = {}
+        for t in sorted(beginnings, key=len):
+            less = self.starts.get(t[:-1], (0, -1))
+            self.starts[t] = (len(t), inner[t]) if t in inner else less
+            if t in inner:
+                self.shorter[inner[t]] = less
+        self.longest = max(map(len, beginnings))
         self._number_tree()
 
     def _gadget(self, number: int, u: int, v: int, joined: int) -> None:
@@ -132,28 +142,40 @@ class MergeAutomaton:
         n, vocab, starts, target, arcs = len(word), self.vocab, self.starts, self.target, self.arcs
         path: list[int] = []
         places, dead = [0], set()
-        state, below = 0, n + 1
-        while (i := places[-1]) < n:
-            j, found = i + 1, []
-            while j <= n and (piece := word[i:j]) in starts:
-                token = vocab.get(piece) if j < n else vocab.get(piece + END)
-                if token is not None:
-                    found.append((j, token))
-                j += 1
-            for j, token in reversed(found):
-                if j >= below or j in dead:
-                    continue
-                ok = arcs.get(state << 20 | token)
-                if ok or ok is None and self.step(state, token):
-                    path.append(token)
-                    places.append(j)
-                    state, below = target[token], n + 1
-                    break
+        i = state = 0
+        below = n + 1
+        while i < n:
+            low, high = 1, min(n - i, self.longest)
+            while low < high:  # beginnings of labels are closed under shortening
+                k = (low + high + 1) >> 1
+                if word[i : i + k] in starts:
+                    low = k
+                else:
+                    high = k - 1
+            piece = word[i : i + low]
+            length, token = starts.get(piece, (0, -1))
+            if i + low == n:
+                if length == low:
+                    length, token = self.shorter[token]
+                ends = vocab.get(piece + END)
+                if ends is not None and below > n and self.step(state, ends):
+                    path.append(ends)
+                    return path
+            while length:
+                j = i + length
+                if j < below and j not in dead:
+                    ok = arcs.get(state << 20 | token)
+                    if ok or ok is None and self.step(state, token):
+                        path.append(token)
+                        places.append(j)
+                        i, state, below = j, target[token], n + 1
+                        break
+                length, token = self.shorter[token]
             else:
                 dead.add(i)
                 below = places.pop()
                 path.pop()
-                state = target[path[-1]] if path else 0
+                i, state = places[-1], target[path[-1]] if path else 0
         return path
 
     def decode(self, ids) -> list[str]:
