@@ -286,8 +286,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """Documents without near duplicates of smaller doc_id in their component; rows without doc_id stay."""
-    found = near_duplicates(docs, percent)
-    leads = found.filter("doc_id is null or doc_id = component_id").select("doc_id").distinct()
-    kept = docs.join(leads, docs["doc_id"].eqNullSafe(leads["doc_id"]), "left_semi")
-    return kept
+    """``docs`` without those that have a near duplicate of smaller doc_id in their component; rows without doc_id stay."""
+    more = settle(near_duplicates(docs, percent).filter("doc_id <> component_id").select("doc_id").distinct(), "repeats")
+    few = more.count() <= BROADCAST_IDS
+    return docs.join(F.broadcast(more) if few else more, "doc_id", "left_anti").select(*docs.columns)

@@ -2,8 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import remainder
 
@@ -25,3 +30,18 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str) -> DataFrame:
 def bounded_sample(rows: DataFrame, most: int) -> DataFrame:
     """At most ``most`` rows, the first in the order of a hash of doc_id: the same at every run."""
     return rows.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
+
+
+def attach_scores(docs: DataFrame, keep: list[str], name: str, scorer: Callable[[], Callable[[list], np.ndarray]], binary: bool = False) -> DataFrame:
+    """The ``keep`` columns of ``docs`` and the score of each text; ``scorer`` makes a task's scoring function."""
+    data = docs.select(*keep, F.col("text").cast("binary" if binary else "string").alias("_scored"))
+    kept = len(keep)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        score = scorer()
+        for batch in batches:
+            scores = [score(batch.column(kept).slice(lo, 256).to_pylist()) for lo in range(0, batch.num_rows, 256)]
+            out = pa.array(np.concatenate(scores) if scores else [], pa.float64())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:kept], out], [*batch.schema.names[:kept], name])
+
+    return data.mapInArrow(run, T.StructType([*data.schema.fields[:kept], T.StructField(name, T.DoubleType())]))

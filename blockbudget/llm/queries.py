@@ -31,6 +31,24 @@ def op3_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import score_quality
+
+    return score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op5_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_spread import drop_boilerplate
+
+    return drop_boilerplate(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_removed", "text")
+
+
+def op6_lattice_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lattice_hash import near_vectors
+
+    return near_vectors(table(spark, sf_dir, "embeddings"))
+
+
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from blockbudget import _tokenizer_assets
 
@@ -45,10 +63,27 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op9_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .extraction import extract_text
+
+    return extract_text(table(spark, sf_dir, "pages"))
+
+
+def op10_weighted_sampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .weighted_sampling import fingerprints
+
+    return fingerprints(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_bpe_round_trip": op1_bpe_round_trip,
     "op2_lattice_scores": op2_lattice_scores,
     "op3_shingle_join": op3_shingle_join,
+    "op4_quality": op4_quality,
+    "op5_line_spread": op5_line_spread,
+    "op6_lattice_neighbours": op6_lattice_neighbours,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_toxicity": op8_toxicity,
+    "op9_main_text": op9_main_text,
+    "op10_weighted_sampling": op10_weighted_sampling,
 }

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import remainder
-from .labelled import bounded_sample, training_rows
+from .labelled import attach_scores, bounded_sample, training_rows
 
 BUCKETS = 1 << 20
 #: Buckets kept as inputs.
@@ -150,23 +150,35 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tu
     return place, model
 
 
+def _scorer(docs: DataFrame, labels: DataFrame):
+    shared = docs.sparkSession.sparkContext.broadcast(fit_toxicity(docs, labels))
+
+    def make():
+        place, model = shared.value
+        memo = TermMemo(place)
+
+        def score(texts: list) -> np.ndarray:
+            bags = [memo.of(t) for t in texts]
+            flat = np.fromiter(chain.from_iterable(bags), np.int64)
+            z = model.logits(flat, np.r_[0, np.cumsum([len(b) for b in bags])].astype(np.int64))
+            return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+
+        return score
+
+    return make
+
+
 def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
     """Per row: doc_id, held_out, score (0 to 1), predicted (1 from ``threshold`` on).
 
     Null and empty texts have no terms and score the bias alone. Rows are scored one by one:
     repeated rows and null doc_ids come through; extra columns are ignored.
     """
-    place, model = fit_toxicity(docs, labels)
-    shared = docs.sparkSession.sparkContext.broadcast((place, model))
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    scored = attach_scores(docs, ["doc_id"], "score", _scorer(docs, labels))
+    return scored.select("doc_id", (remainder(F.col("doc_id"), 4) == 2).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        place, model = shared.value
-        memo = TermMemo(place)
-        for batch in batches:
-            bags = [memo.of(t) for t in batch.column(1).to_pylist()]
-            flat = np.fromiter(chain.from_iterable(bags), np.int64)
-            z = model.logits(flat, np.r_[0, np.cumsum([len(b) for b in bags])].astype(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(1 / (1 + np.exp(-np.clip(z, -30, 30))))], ["doc_id", "score"])
 
-    scored = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, score double")
-    return scored.select("doc_id", (remainder(F.col("doc_id"), 4) == 2).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
+    """Rows of ``docs``, with all their columns, whose score is below ``threshold``."""
+    return attach_scores(docs, docs.columns, "_toxicity", _scorer(docs, labels)).filter(F.col("_toxicity") < threshold).drop("_toxicity")
