@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from .common import mix64, settle
 from .components import components
-from .rtree import FINE, GROUPS, CountTree, count_vector, pack_vector, unpack
+from .rtree import CountTree, count_vector, overlap_bound, pack_vector, unpack
 from .shingles import shingle_set
 
 #: Ratio of neighbouring size bands.
@@ -63,15 +63,14 @@ def bucket_keys(elements: np.ndarray, percent: int = 80) -> np.ndarray:
         # |A|+|B| - 2|A&B| at the bound
         k = (top + large) * (100 - percent) // (100 + percent)
         groups = k + 1 + max(1, k // 8)
-        g = (mix64(elements, 7 + j) % np.uint64(groups)).astype(np.int64)
-        order = np.argsort(g, kind="stable")
-        first = np.flatnonzero(np.r_[True, np.diff(g[order]) != 0])
-        content = np.add.reduceat(mix64(elements[order], 99), first)
-        named = g[order][first].astype(np.uint64) + np.uint64(j << 40)
-        keys.append(mix64(content, 3) ^ mix64(named, 5))
+        # groups are ranges of the hashes, so sorted elements lie group by group
+        g = ((elements >> np.uint64(32)) * np.uint64(groups)) >> np.uint64(32)
+        first = np.flatnonzero(np.r_[True, g[1:] != g[:-1]])
+        content = np.add.reduceat(elements, first)
+        keys.append(mix64(content, 3) ^ mix64(g[first] + np.uint64(j << 40), 5))
         uneven |= len(first) <= k
     if uneven:
-        least = np.sort(mix64(elements, 41))[: n - -(-n * percent // 100) + 1]
+        least = elements[: n - -(-n * percent // 100) + 1]
         keys.append(mix64(least, 43))
     return np.unique(np.concatenate(keys))
 
@@ -79,7 +78,8 @@ def bucket_keys(elements: np.ndarray, percent: int = 80) -> np.ndarray:
 def _digest(s: np.ndarray) -> tuple[int, int]:
     if not len(s):
         return 0, 0
-    return int(np.bitwise_xor.reduce(mix64(s, 11)).astype(np.int64)), int(mix64(s, 13).sum(dtype=np.uint64).astype(np.int64))
+    twice = s * np.uint64(0x9E3779B97F4A7C15)
+    return int(s.sum(dtype=np.uint64).astype(np.int64)), int((twice ^ (twice >> np.uint64(31))).sum(dtype=np.uint64).astype(np.int64))
 
 
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -149,16 +149,15 @@ def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield flush(key, own)[0]
 
 
-def _bounded(percent: int, groups: int):
+def _bounded(percent: int):
     """Of pairs (a, b, sizes, vectors) those that the summed minima of their counts let pass."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             a, b, na, nb = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2, 3))
-            bound = np.minimum(unpack(batch.column(4).to_pylist(), groups), unpack(batch.column(5).to_pylist(), groups)).sum(1)
-            bound = np.minimum(bound, np.minimum(na, nb))
+            bound = overlap_bound(unpack(batch.column(4).to_pylist()), unpack(batch.column(5).to_pylist()), na, nb)
             ok = bound * (100 + percent) >= percent * (na + nb)
-            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)[ok]), pa.array(np.maximum(a, b)[ok])], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(a[ok]), pa.array(b[ok])], ["a", "b"])
 
     return run
 
@@ -218,8 +217,7 @@ def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sets = [shingle_set(x).view(np.int64) for x in batch.column(1).to_pylist()]
         offsets = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
         flat = np.concatenate(sets) if sets else np.empty(0, np.int64)
-        fine = [pack_vector(count_vector(s.view(np.uint64), FINE)) for s in sets]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(fine, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "n", "fine", "elements"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "elements"])
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
@@ -227,11 +225,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
     need = settle(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "need")
     few = need.count() <= BROADCAST_IDS
     texts = docs.join(F.broadcast(need) if few else need, "doc_id", "left_semi").select("doc_id", F.col("text").cast("binary"))
-    sets = settle(texts.mapInArrow(_sets_of, "id long, n long, fine binary, elements array<long>"), "sets")
-    a = sets.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("fine").alias("fa"))
-    b = sets.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("fine").alias("fb"))
-    likely = pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "fa", "fb").mapInArrow(_bounded(percent, FINE), "a long, b long")
-    pairs = settle(likely, "likely")
+    sets = settle(texts.mapInArrow(_sets_of, "id long, elements array<long>"), "sets")
     left = sets.select(F.col("id").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("id").alias("b"), F.col("elements").alias("y"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", (F.size("x") + F.size("y")).alias("total"), F.size(F.array_intersect("x", "y")).alias("common"))
@@ -253,22 +247,26 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     keys = known.select(F.col("text").cast("binary")).mapInArrow(_emit_keys(percent), "key long, d0 long")
     dealt = keys.repartition("key").sortWithinPartitions("key")
     members = dealt.mapInArrow(_shared_keys, "key long, d0 long, pivot long")
-    named = classes.select("d0", F.col("rep").alias("id"), "n", "vec")
-    pivots = classes.select(F.col("d0").alias("pivot"), F.col("rep").alias("pid"), F.col("n").alias("pn"), F.col("vec").alias("pvec"))
-    shared = settle(members.join(named, "d0").select("key", "pivot", "id", "n", "vec"), "shared")
-    stars = shared.select("pivot", "id", "n", "vec").join(pivots, "pivot").filter("id <> pid").select("id", "pid", "n", "pn", "vec", "pvec")
-    first = settle(stars.mapInArrow(_bounded(percent, GROUPS), "a long, b long").distinct(), "stars")
+    named = classes.select("d0", F.col("rep").alias("id"))
+    shared = members.join(named, "d0").join(named.select(F.col("d0").alias("pivot"), F.col("id").alias("pid")), "pivot")
+    shared = settle(shared.select("key", "pid", "id").distinct(), "shared")
+    stars = shared.filter("id <> pid").select(F.least("id", "pid").alias("a"), F.greatest("id", "pid").alias("b")).distinct()
+    vectors = classes.select(F.col("rep").alias("id"), "n", "vec")
+    x, y = vectors.toDF("a", "na", "va"), vectors.toDF("b", "nb", "vb")
+    first = stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
+    first = settle(first, "stars")
     links = settle(_verified(first, known, percent), "links")
     comp = settle(components(links), "components")
 
     # buckets with several components: search what is outside the largest
-    inside = shared.select("key", "id", "n", "vec").distinct().join(comp.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("component", "id"))
+    inside = shared.select("key", "id").distinct().join(comp.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("component", "id"))
     sizes = inside.groupBy("key", "comp").agg(F.count("*").alias("c"))
     buckets = sizes.groupBy("key").agg(F.count("*").alias("comps"), F.sum("c").alias("rows"), F.max(F.struct("c", "comp")).alias("top")).filter("comps > 1")
     open_rows = settle(
-        inside.join(buckets, "key").select("key", "id", "n", "vec", "comp", (F.col("comp") != F.col("top.comp")).alias("asks"), F.ceil(F.col("rows") / BLOCK).alias("blocks"), F.ceil((F.col("rows") - F.col("top.c")) / BLOCK).alias("chunks")),
+        inside.join(buckets, "key").select("key", "id", "comp", (F.col("comp") != F.col("top.comp")).alias("asks"), F.ceil(F.col("rows") / BLOCK).alias("blocks"), F.ceil((F.col("rows") - F.col("top.c")) / BLOCK).alias("chunks")),
         "open",
     )
+    open_rows = open_rows.join(vectors, "id")
     base = open_rows.select("key", F.pmod(F.xxhash64("id"), "blocks").alias("block"), F.explode(F.expr("sequence(0, chunks - 1)")).alias("chunk"), F.lit(0).alias("role"), "id", "comp", "n", "vec")
     asks = open_rows.filter("asks").select("key", F.explode(F.expr("sequence(0, blocks - 1)")).alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), "chunks").alias("chunk"), F.lit(1).alias("role"), "id", "comp", "n", "vec")
     work = base.union(asks).repartition("key", "block", "chunk").sortWithinPartitions("key", "block", "chunk")

@@ -11,27 +11,37 @@ import numpy as np
 
 from .common import mix64
 
-GROUPS = 64
-#: Groups of the finer vectors that pairs are checked with before whole sets are fetched.
-FINE = 256
+GROUPS = 256
 FANOUT = 16
+#: Sets beyond this size are taken to pass every bound, since their counts outgrow the packed vectors.
+LARGEST = 50_000
 
 
-def count_vector(elements: np.ndarray, groups: int = GROUPS) -> np.ndarray:
-    return np.bincount((mix64(elements, 1) % np.uint64(groups)).astype(np.int64), minlength=groups)
+def count_vector(elements: np.ndarray) -> np.ndarray:
+    """Counts by the low bits of the elements, which are hashes."""
+    return np.bincount((elements & np.uint64(GROUPS - 1)).astype(np.int64), minlength=GROUPS)
 
 
 def pack_vector(counts: np.ndarray) -> bytes:
-    """One byte a group; from 255 on it means 'no bound', which keeps the bound an upper one."""
-    return np.minimum(counts, 255).astype(np.uint8).tobytes()
+    """Four bits a group; 15 stands for any larger count as well, and is read as 'no bound'."""
+    small = np.minimum(counts, 15).astype(np.uint8)
+    return (small[: GROUPS // 2] | small[GROUPS // 2 :] << 4).tobytes()
 
 
-def unpack(vectors, groups: int = GROUPS) -> np.ndarray:
-    v = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, groups).astype(np.int32)
-    v[v == 255] = 1 << 24
+def unpack(vectors) -> np.ndarray:
+    v = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, GROUPS // 2)
+    v = np.concatenate([v & 15, v >> 4], 1)
+    v[v == 15] = 255
     return v
 
 
+def overlap_bound(x: np.ndarray, y: np.ndarray, n: np.ndarray, m) -> np.ndarray:
+    """Elements that two sets share at most, by their vectors and sizes."""
+    least = np.minimum(n, m)
+    bound = np.minimum(x, y).sum(1, dtype=np.int64)
+    return np.where(np.maximum(n, m) > LARGEST, least, np.minimum(bound, least))
+
+
 class CountTree:
     """Bulk-loaded: points in order of size, then of their heaviest groups, cut into runs of FANOUT."""
 
@@ -48,15 +58,13 @@ class CountTree:
     def search(self, point: np.ndarray, size: int, percent: int) -> np.ndarray:
         """Row numbers of points whose bound allows ``100 * overlap >= percent * union`` with the query."""
         alive = None
-        for high, least, most in reversed(self.levels):
+        for high, least, most in [*reversed(self.levels), (self.points, self.sizes, self.sizes)]:
             i = np.arange(len(high)) if alive is None else (alive[:, None] * FANOUT + np.arange(FANOUT)).ravel()
             i = i[i < len(high)]
-            bound = np.minimum(np.minimum(high[i], point).sum(1), np.minimum(most[i], size))
-            alive = i[(bound * (100 + percent) >= percent * (least[i] + size)) & (bound > 0)]
+            # sizes first: they tell most apart for little work
+            i = i[(most[i] * 100 >= percent * size) & (size * 100 >= percent * least[i])]
+            bound = overlap_bound(high[i], point, most[i], size)
+            alive = i[bound * (100 + percent) >= percent * (least[i] + size)]
             if not len(alive):
                 return alive
-        i = np.arange(len(self.points)) if alive is None else (alive[:, None] * FANOUT + np.arange(FANOUT)).ravel()
-        i = i[i < len(self.points)]
-        bound = np.minimum(self.points[i], point).sum(1)
-        bound = np.minimum(bound, np.minimum(self.sizes[i], size))
-        return self.rows[i[(bound * (100 + percent) >= percent * (self.sizes[i] + size)) & (bound > 0)]]
+        return self.rows[alive]

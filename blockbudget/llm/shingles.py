@@ -20,6 +20,8 @@ class _WordHash(dict):
 
 
 _hashes = _WordHash()
+#: Odd factors, one for each place in a shingle.
+_FACTORS = mix64(np.arange(64, dtype=np.uint64), 23) | np.uint64(1)
 
 
 def shingle_set(text: bytes | None, size: int = 5) -> np.ndarray:
@@ -30,8 +32,7 @@ def shingle_set(text: bytes | None, size: int = 5) -> np.ndarray:
     h = np.fromiter(map(_hashes.__getitem__, words), np.uint64, len(words))
     width = min(size, len(words))
     n = len(h) - width + 1
-    rolled = np.zeros(n, np.uint64)
-    for j in range(width):
-        rolled = (rolled ^ h[j : j + n]) * np.uint64(0x9E3779B97F4A7C15)
-        rolled ^= rolled >> np.uint64(29)
+    rolled = h[:n] * _FACTORS[0]
+    for j in range(1, width):
+        rolled += h[j : j + n] * _FACTORS[j % len(_FACTORS)]
     return np.unique(mix64(rolled, width))
