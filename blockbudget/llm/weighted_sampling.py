@@ -18,8 +18,8 @@ from pyspark.sql import functions as F
 #: Samples of a fingerprint.
 SAMPLES = 24
 #: Rows that a range of doc_id aims at, and ranges at most.
-RANGE_ROWS = 4_000
-MOST_RANGES = 4_096
+RANGE_ROWS = 500
+MOST_RANGES = 16_384
 
 
 def _draws(h: Column, k: int) -> tuple[Column, Column, Column]:
@@ -49,6 +49,16 @@ def _printed(samples: Column) -> Column:
     return F.coalesce(F.array_join(hexed, ""), F.lit(""))
 
 
+def _place(key: Column, marks: list[int]) -> Column:
+    """How many of the sorted ``marks`` are below the key, by halving."""
+    if not marks:
+        return F.lit(0)
+    table = F.lit(marks).cast("array<bigint>")
+    steps = [1 << k for k in reversed(range(len(marks).bit_length()))]
+    ahead = lambda at, step: F.when((at + step <= len(marks)) & (F.get(table, at + step - 1) < key), at + step).otherwise(at)
+    return F.aggregate(F.lit(steps).cast("array<int>"), F.lit(0), ahead)
+
+
 def _dealt(docs: DataFrame) -> DataFrame:
     """Rows with their range and, in front of each range, the row before it; the first range begins with the last row of all."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
@@ -59,7 +69,7 @@ def _dealt(docs: DataFrame) -> DataFrame:
     if parts > 1:
         steps = [i / parts for i in range(1, parts)]
         marks = sorted(set(rows.agg(F.percentile_approx(key, F.array(*[F.lit(s) for s in steps]), F.lit(10_000))).first()[0]))
-    bucket = F.size(F.filter(F.lit(marks).cast("array<bigint>"), lambda x: x < key)) if marks else F.lit(0)
+    bucket = _place(key, marks)
     rows = rows.withColumn("bucket", bucket).withColumn("tie", F.xxhash64("text"))
     lasts = rows.groupBy("bucket").agg(F.max(key).alias("key"))
     order = sorted(r["bucket"] for r in lasts.select("bucket").collect())
@@ -70,7 +80,8 @@ def _dealt(docs: DataFrame) -> DataFrame:
     edge = rows.join(F.broadcast(lasts.withColumnRenamed("bucket", "of")), (F.col("bucket") == F.col("of")) & (key == F.col("key")))
     edge = edge.withColumn("n", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("tie")))).filter("n = 1")
     ghosts = edge.select("doc_id", "text", after[F.col("bucket")].alias("bucket"), "tie", F.lit(True).alias("ghost"))
-    return rows.withColumn("ghost", F.lit(False)).unionByName(ghosts)
+    # many small partitions: each holds the counts of its own terms in memory
+    return rows.withColumn("ghost", F.lit(False)).unionByName(ghosts).repartition(parts, "bucket")
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
