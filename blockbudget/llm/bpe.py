@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches
 from .packing import byte_alphabet
 
 #: Entries of a generation of a worker's memo of chunks and of words, and of its table of transitions.
@@ -294,7 +295,7 @@ def encode_texts(docs: DataFrame, tokenizer: str) -> DataFrame:
             ids = [[int(i) for i in encode(t)[0].split()] for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, ids array<int>")
+    return bounded_batches(docs).select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, ids array<int>")
 
 
 def decode_ids(encoded: DataFrame, tokenizer: str) -> DataFrame:
@@ -315,4 +316,4 @@ def round_trip_digests(docs: DataFrame, tokenizer: str) -> DataFrame:
     Null and empty texts have no ids, and so the digests of the empty text. Rows are independent:
     repeated rows and null doc_ids come through as they are; extra columns are ignored.
     """
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(_run(tokenizer), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return bounded_batches(docs).select(F.col("doc_id").cast("long"), "text").mapInArrow(_run(tokenizer), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

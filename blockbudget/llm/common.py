@@ -28,6 +28,16 @@ def shared_dir(spark: SparkSession) -> str:
     return found
 
 
+#: Bytes of rows that are handed to a Python worker at once.
+BATCH_BYTES = 8 << 20
+
+
+def bounded_batches(df: DataFrame) -> DataFrame:
+    """``df`` as it is, in a session that hands long texts to Python in batches of bounded size."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    return df
+
+
 def _remove(spark: SparkSession, path: str) -> None:
     try:
         jvm = spark._jvm

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, settle
+from .common import bounded_batches, mix64, settle
 from .components import components
 from .rtree import CountTree, count_vector, overlap_bound, pack_vector, unpack
 from .shingles import shingle_set
@@ -239,7 +239,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     texts, and repeated rows of one doc_id, share a component. Extra columns are ignored. Rows
     whose doc_id is null are kept, each alone, with a null component_id. An empty table gives none.
     """
-    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    docs = bounded_batches(docs).select(F.col("doc_id").cast("long"), "text")
     known = docs.filter("doc_id is not null")
     described = settle(docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(_describe, "doc_id long, n_shingles long, d0 long, d1 long, vec binary"), "described")
     usable = described.filter("n_shingles > 0 and doc_id is not null")

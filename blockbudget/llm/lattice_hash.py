@@ -2,7 +2,8 @@
 
 Each table projects the unit vectors onto a few random 8-dimensional subspaces and decodes each projection to
 its nearest E8 lattice point; the points together are the key. A search looks in its own
-cell and in the neighbouring cells that lie nearest.
+cell and in the neighbouring cells that lie nearest. Of what meets there, pairs that differ in many
+sign bits are left out before vectors are fetched.
 
 Tight clusters would pair all their members. So equal vectors form one class, and classes within half
 the threshold's angle of a leader form a ball: all in a ball are linked by the triangle
@@ -22,12 +23,14 @@ from pyspark.sql import functions as F
 from .common import mix64, settle
 from .components import components
 
-TABLES = 12
+TABLES = 10
 #: 8-dimensional projections of a key; each makes buckets some hundred times smaller.
 BLOCKS = 2
 #: Neighbouring keys that a search looks into besides its own.
 PROBES = 7
-SCALE = 3.4
+SCALE = 4.6
+#: Sign bits of random projections that a pair may differ in (of 64; two vectors at 0.95 differ in 6.5 on average, deviation 2.4).
+MOST_BITS = 22
 
 
 @lru_cache(maxsize=8)
@@ -37,6 +40,15 @@ def _projections(dim: int) -> np.ndarray:
     return np.stack(out) * SCALE * np.sqrt(dim / 64)
 
 
+@lru_cache(maxsize=8)
+def _sign_planes(dim: int) -> np.ndarray:
+    return np.random.default_rng(101).normal(size=(dim, 64))
+
+
+def sign_bits(unit: np.ndarray) -> np.ndarray:
+    return np.packbits(unit @ _sign_planes(unit.shape[1]) > 0, axis=1).view(np.int64)[:, 0].copy()
+
+
 @lru_cache(maxsize=1)
 def _shortest() -> np.ndarray:
     """The 240 shortest vectors: two coordinates of +-1, or all of +-1/2 with an even number of minuses."""
@@ -116,26 +128,28 @@ def _cells(probes: bool):
         for whole in batches:
             for lo in range(0, whole.num_rows, 2000):
                 for ids, unit, d in _by_dimension(whole.slice(lo, 2000)):
+                    bits = sign_bits(unit)
                     for t in range(TABLES):
                         own, near = cell_keys(unit, t)
                         own, near = own + d, near + d
                         k = near.shape[1] if probes else 0
                         key = np.concatenate([own, near.ravel()]) if k else own
-                        yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.concatenate([ids, np.repeat(ids, k)]) if k else ids), pa.array(np.r_[np.zeros(len(ids), bool), np.ones(len(ids) * k, bool)])], ["key", "id", "asks"])
+                        yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.concatenate([ids, np.repeat(ids, k)]) if k else ids), pa.array(np.r_[np.zeros(len(ids), bool), np.ones(len(ids) * k, bool)]), pa.array(np.concatenate([bits, np.repeat(bits, k)]) if k else bits)], ["key", "id", "asks", "bits"])
 
     return run
 
 
 def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows (key, ball, id, asks) sorted by key: pairs of different balls that meet in a cell."""
+    """From rows (key, ball, id, asks, bits) sorted by key: pairs of different balls that meet in a cell."""
 
-    def pairs(ball, ids, asks):
+    def pairs(ball, ids, asks, bits):
         base, ask = np.flatnonzero(~asks), np.flatnonzero(asks)
         if not len(base) or (ball == ball[0]).all():
             return np.empty((0, 2), np.int64)
         out = []
         for q in np.r_[base, ask]:  # linear in the rows of other balls
             hit = base[ball[base] != ball[q]]
+            hit = hit[np.bitwise_count(bits[hit] ^ bits[q]) <= MOST_BITS]  # unsigned, as the count is of magnitudes
             if len(hit):
                 out.append(np.stack([np.minimum(ids[hit], ids[q]), np.maximum(ids[hit], ids[q])], 1))
         return np.concatenate(out) if out else np.empty((0, 2), np.int64)
@@ -150,13 +164,14 @@ def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = held[0]
         edge = np.r_[0, np.flatnonzero(key[1:] != key[:-1]) + 1, len(key)]
         stop = len(edge) - (1 if last else 2)
-        got = [pairs(held[1][a:b], held[2][a:b], held[3][a:b]) for a, b in zip(edge[:stop], edge[1 : stop + 1]) if b - a > 1]
+        got = [pairs(*(c[a:b] for c in held[1:])) for a, b in zip(edge[:stop], edge[1 : stop + 1]) if b - a > 1]
         return [g for g in got if len(g)], [c[edge[stop] :] for c in held]
 
     for batch in batches:
         if not batch.num_rows:
             continue
-        cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
+        cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(5)]
+        cols[4] = cols[4].view(np.uint64)
         held = cols if held is None else [np.concatenate(x) for x in zip(held, cols)]
         got, held = cut(held, False)
         found += got
@@ -205,7 +220,7 @@ def near_vectors(table: DataFrame, threshold: float = 0.95) -> DataFrame:
     vectors = settle(hashed.select(F.col("vec_id").alias("id"), "v").join(classes.select("id", "copies"), "id").dropDuplicates(["id"]), "vectors")
 
     # balls: leaders are the least members of cells
-    own = vectors.select("id", "v").mapInArrow(_cells(False), "key long, id long, asks boolean")
+    own = vectors.select("id", "v").mapInArrow(_cells(False), "key long, id long, asks boolean, bits long")
     led = own.join(own.groupBy("key").agg(F.min("id").alias("lead")), "key").filter("lead < id").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
     half = float(np.cos(np.arccos(threshold) / 2)) + 1e-6
     close = settle(_checked(led, vectors).filter(F.col("cos") >= half).select("a", "b"), "close")
@@ -214,7 +229,7 @@ def near_vectors(table: DataFrame, threshold: float = 0.95) -> DataFrame:
     inside = close.join(roots, close["a"] == roots["lead"]).groupBy("b").agg(F.min("a").alias("ball"))
     balls = settle(vectors.select("id", "copies").join(inside, F.col("id") == F.col("b"), "left").select("id", "copies", F.coalesce("ball", "id").alias("ball")), "balls")
 
-    asked = vectors.select("id", "v").mapInArrow(_cells(True), "key long, id long, asks boolean").join(balls.select("id", "ball"), "id").select("key", "ball", "id", "asks")
+    asked = vectors.select("id", "v").mapInArrow(_cells(True), "key long, id long, asks boolean, bits long").join(balls.select("id", "ball"), "id").select("key", "ball", "id", "asks", "bits")
     met = asked.repartition("key").sortWithinPartitions("key").mapInArrow(_across, "a long, b long").distinct()
     links = settle(_checked(met, vectors).filter(F.col("cos") >= threshold).select("a", "b"), "vec_links")
 

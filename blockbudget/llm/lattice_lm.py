@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import remainder, remainder_of, settle
+from .common import bounded_batches, remainder, remainder_of, settle
 
 #: Most frequent words whose weights go to every executor; all others are joined.
 HEAD = 262_144
@@ -176,7 +176,7 @@ def score_documents(docs: DataFrame, pieces: str) -> DataFrame:
     """
     spark = docs.sparkSession
     lang = F.col("lang").cast("string") if "lang" in docs.columns else F.lit(None).cast("string")
-    docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text"), lang.alias("lang"))
+    docs = bounded_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text"), lang.alias("lang"))
     training = docs.filter(remainder(F.col("doc_id"), 5) != 1)
     top = training.filter("lang is not null").groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
     languages = [r["lang"] for r in top]

@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import bounded_batches, settle
 
 #: Open bins of a partition.
 OPEN_BINS = 256
@@ -29,7 +29,7 @@ LEFTOVERS = 50_000
 #: Up to so many leftover bins are broadcast.
 BROADCAST_BINS = 500_000
 #: Chunks of a worker's memo before it starts anew.
-MEMO = 300_000
+MEMO = 200_000
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -182,7 +182,7 @@ def pack(docs: DataFrame, tokenizer: str, room: int = 1024, end_id: int = 2) ->
     are packed as often as they occur; rows without doc_id are packed, too. Extra columns are
     ignored; an empty table gives no piece. A sequence is gapless from offset 0.
     """
-    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    docs = bounded_batches(docs).select(F.col("doc_id").cast("long"), "text")
     first = settle(docs.mapInArrow(_first_round(tokenizer, end_id, room), _FIRST), "packed")
     left = first.filter("left_over").select("bin", "length")
     tasks = max(1, -(-left.count() // LEFTOVERS))

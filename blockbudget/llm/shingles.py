@@ -8,7 +8,7 @@ import xxhash
 from .common import mix64
 
 #: Words of a worker's memo before it starts anew; only speed depends on it.
-MEMO = 200_000
+MEMO = 100_000
 
 
 class _WordHash(dict):

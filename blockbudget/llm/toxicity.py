@@ -26,7 +26,7 @@ INPUTS = 2048
 #: Labelled rows of each class that the machine is fitted on, at most.
 SAMPLE = 12_000
 RANK = 6
-MEMO = 200_000
+MEMO = 100_000
 _LETTERS = re.compile(r"[^\W\d_]+")
 
 
