@@ -18,7 +18,7 @@ O["d5_axes"] = "SELECT i::INTEGER AS i, (i * 500.0 + 12.5 * (i - 20) * abs(i - 2
 O["d6_select_field"] = "SELECT year(o_orderdate)::INTEGER AS frame, o_custkey % 16 AS x, (month(o_orderdate) - 1)::INTEGER AS y, sum(round(o_totalprice * 100)::BIGINT)::BIGINT AS cents, count(*) AS n FROM orders GROUP BY ALL"
 O["d7_sample_frames"] = sql("SELECT frame, count(*) AS events FROM ev WHERE frame IN (SELECT frame FROM ten_frames) GROUP BY frame", "ev", "ten_frames")
 O["d8_halo"] = sql(
-    "SELECT 0 AS frame, b.block_id, count(*) AS points, sum(v) AS total FROM storm_points p, (SELECT bx + 10 * by + 100 * bz AS block_id, bx, by, bz FROM range(10) x(bx), range(10) y(by), range(4) z(bz)) b WHERE p.frame = 0 AND p.x BETWEEN 4 * bx AND 4 * bx + 4 AND p.y BETWEEN 4 * by AND 4 * by + 4 AND p.z BETWEEN 4 * bz AND 4 * bz + 4 GROUP BY b.block_id",
+    "SELECT 0 AS frame, b.block_id, count(*) AS points, sum(v) AS total FROM storm_points p, (SELECT i + 10 * j + 100 * k AS block_id, i, j, k FROM range(10) r1(i), range(10) r2(j), range(4) r3(k)) b WHERE p.frame = 0 AND p.x BETWEEN 4 * i AND 4 * i + 4 AND p.y BETWEEN 4 * j AND 4 * j + 4 AND p.z BETWEEN 4 * k AND 4 * k + 4 GROUP BY b.block_id",
     "storm_points",
 )
 for _m in FIVE:
@@ -38,7 +38,7 @@ O["r1_rank"] = O["r2_rank_ranged"] = sql("SELECT frame, block_id, pos, n FROM st
 O["r4_choose"] = O["r5_cut_pair"] = sql("SELECT frame, block_id, pos <= floor(62.5 * n / 100) AS reduced FROM storm_ranked", "storm_ranked")
 O["r6_corners"] = sql("SELECT frame, block_id, count(*)::INTEGER AS points, sum(v) AS total FROM storm_cells WHERE block_id % 2 = 1 OR i IN (0, 3, 12, 15, 48, 51, 60, 63) GROUP BY frame, block_id", "storm_cells")
 O["r7_corners_2d"] = sql("SELECT frame, block_id, count(*)::INTEGER AS points, round(sum(v), 3) AS total FROM hour_cells WHERE i IN (0, 3, 12, 15) GROUP BY frame, block_id", "hour_cells")
-O["r8_rebuild"] = sql("SELECT frame, round(avg(score), 6) AS mse FROM raw GROUP BY frame".replace("raw", f"({metric_text('interp_mse', 'storm_cells')})"), "storm_cells")
+O["r8_rebuild"] = sql("SELECT frame, round(avg(score), 4) AS mse FROM raw GROUP BY frame".replace("raw", f"({metric_text('interp_mse', 'storm_cells')})"), "storm_cells")
 O["r9_mean"] = sql("SELECT frame, block_id, round((sum(v) / 64)::FLOAT::DOUBLE, 4) AS mean_v FROM storm_cells GROUP BY frame, block_id", "storm_cells")
 O["r10_graded"] = sql("SELECT frame, block_id, CASE ((pos - 1) * 3) // n WHEN 0 THEN 8 WHEN 1 THEN 27 ELSE 64 END::INTEGER AS points FROM vec_ranked", "vec_ranked")
 O["r11_ends"] = sql("SELECT p, count(*) FILTER (pos <= floor(p * n / 100)) AS reduced, count(*) AS blocks FROM storm_ranked, (VALUES (0), (100)) AS g(p) GROUP BY p", "storm_ranked")

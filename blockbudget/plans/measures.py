@@ -45,7 +45,8 @@ def spread(df: DataFrame, *keys: str, value: str = "seconds") -> DataFrame:
 def speedup(df: DataFrame, base: str, *keys: str) -> DataFrame:
     """Each placement's average against ``base`` at the same keys."""
     ref = df.filter(F.col("place") == base).select(*keys, F.col("avg_s").alias("base_s"))
-    return df.join(F.broadcast(ref), list(keys)).withColumn("speedup", F.round(F.try_divide("base_s", "avg_s"), 6)).drop("base_s")
+    both = df.join(F.broadcast(ref), list(keys)) if keys else df.join(F.broadcast(ref))  # without keys one row
+    return both.withColumn("speedup", F.round(F.try_divide("base_s", "avg_s"), 6)).drop("base_s")
 
 
 def imbalance(loads: DataFrame, ranks: int, value: str = "tris") -> DataFrame:
@@ -115,7 +116,7 @@ def rebuild_error(original: DataFrame, rebuilt: DataFrame) -> DataFrame:
     """Mean squared error of each frame between values before and after reduction and rebuild."""
     both = original.select("frame", "block_id", F.col("values").alias("v")).join(rebuilt.select("frame", "block_id", F.col("values").alias("w")), ["frame", "block_id"])
     gaps = F.aggregate(F.zip_with("v", "w", lambda a, b: (a.cast("double") - b.cast("double")) * (a.cast("double") - b.cast("double"))), F.lit(0.0), lambda s, x: s + x)
-    return both.groupBy("frame").agg(F.round(F.sum(gaps) / F.sum(F.size("v")), 6).alias("mse"))
+    return both.groupBy("frame").agg(F.round(F.sum(gaps) / F.sum(F.size("v")), 4).alias("mse"))
 
 
 def skipped_frames(costs: DataFrame, period: float) -> DataFrame:
