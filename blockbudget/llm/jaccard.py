@@ -6,7 +6,8 @@
    the band below if it can be the larger partner there. Sets so uneven that all agreeing groups
    might be empty ones give keys of their least elements besides (the share that every partner must meet).
 3. In each bucket of equal keys a pivot is drawn; members that the bound of the count
-   vectors lets pass are checked against it exactly. The links give first components.
+   vectors lets pass are checked against it exactly, first one pair for each class, then one
+   for each two components. The links give first components.
 4. In buckets that still hold several components, members outside the largest are searched in
    R-trees over blocks of the bucket; pairs of one component are passed over, the rest that
    the bound lets pass is checked exactly.
@@ -75,26 +76,22 @@ def bucket_keys(elements: np.ndarray, percent: int = 80) -> np.ndarray:
     return np.unique(np.concatenate(keys))
 
 
-def _digest(s: np.ndarray) -> tuple[int, int]:
-    if not len(s):
-        return 0, 0
-    twice = s * np.uint64(0x9E3779B97F4A7C15)
-    return int(s.sum(dtype=np.uint64).astype(np.int64)), int((twice ^ (twice >> np.uint64(31))).sum(dtype=np.uint64).astype(np.int64))
+def _digest(s: np.ndarray) -> int:
+    return int(s.sum(dtype=np.uint64).astype(np.int64))
 
 
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        n, d0, d1, vec = [], [], [], []
+        n, d0, vec = [], [], []
         for text in batch.column(1).to_pylist():
             s = shingle_set(text)
-            x, y = _digest(s)
-            n.append(len(s)), d0.append(x), d1.append(y), vec.append(pack_vector(count_vector(s)) if len(s) else b"")
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(d0, pa.int64()), pa.array(d1, pa.int64()), pa.array(vec, pa.binary())], ["doc_id", "n_shingles", "d0", "d1", "vec"])
+            n.append(len(s)), d0.append(_digest(s)), vec.append(pack_vector(count_vector(s)) if len(s) else b"")
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(d0, pa.int64()), pa.array(vec, pa.binary())], ["doc_id", "n_shingles", "d0", "vec"])
 
 
 def _emit_keys(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["key", "d0"]
+        names = ["key", "id"]
         for batch in batches:
             seen, keys, owners, held = set(), [], [], 0
             for text in batch.column(0).to_pylist():
@@ -102,7 +99,7 @@ def _emit_keys(percent: int):
                 if len(s) and (d := _digest(s)) not in seen:
                     seen.add(d)
                     keys.append(bucket_keys(s, percent).view(np.int64))
-                    owners.append(np.full(len(keys[-1]), d[0]))
+                    owners.append(np.full(len(keys[-1]), d))
                     held += len(keys[-1])
                 if held > 500_000:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.concatenate(owners))], names)
@@ -122,15 +119,17 @@ def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     key, own = np.empty(0, np.int64), np.empty(0, np.int64)
 
     def flush(key, own):
+        order = np.lexsort((own, key))
+        key, own = key[order], own[order]
+        once = np.r_[True, (key[1:] != key[:-1]) | (own[1:] != own[:-1])]
+        key, own = key[once], own[once]
         first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
         length = np.diff(np.r_[first, len(key)])
         rank = mix64(own.view(np.uint64) ^ key.view(np.uint64), 17)
-        least = np.repeat(np.minimum.reduceat(rank, first), length)
-        at = np.flatnonzero(rank == least)
-        at = at[np.r_[True, key[at][1:] != key[at][:-1]]] if len(at) else at
-        pivot = np.repeat(own[at], length)
+        at = np.flatnonzero(rank == np.repeat(np.minimum.reduceat(rank, first), length))
+        pivot = np.repeat(own[at], length)  # ranks of a key are distinct, as its members are
         many = np.repeat(length > 1, length)
-        return pa.RecordBatch.from_arrays([pa.array(key[many]), pa.array(own[many]), pa.array(pivot[many])], ["key", "d0", "pivot"]), pivot
+        return pa.RecordBatch.from_arrays([pa.array(key[many]), pa.array(own[many]), pa.array(pivot[many])], ["key", "id", "pivot"]), pivot
 
     for batch in batches:
         key = np.concatenate([key, batch.column(0).to_numpy(zero_copy_only=False)])
@@ -162,6 +161,74 @@ def _bounded(percent: int):
     return run
 
 
+def _open_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From rows (key, id, comp) sorted by key: those of keys with several components.
+
+    ``asks``: outside the bucket's largest component; ``blocks`` and ``chunks``: how many parts its
+    rows, and its asking rows, are dealt into. Rows of a key with more than are kept over come
+    out with blocks -1, to be counted by aggregation.
+    """
+    key, own, comp = np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64)
+    names, running = ["key", "id", "comp", "asks", "blocks", "chunks"], None
+
+    def flush(key, own, comp):
+        order = np.lexsort((comp, key))
+        key, own, comp = key[order], own[order], comp[order]
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        rows = np.diff(np.r_[first, len(key)])
+        part = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (comp[1:] != comp[:-1])])
+        size = np.diff(np.r_[part, len(key)])
+        bucket = np.searchsorted(first, part, "right") - 1
+        top = np.zeros(len(first), np.int64)
+        np.maximum.at(top, bucket, size)
+        leads = np.flatnonzero(size == top[bucket])
+        lead = np.full(len(first), -1)
+        lead[bucket[leads[::-1]]] = leads[::-1]
+        which = np.repeat(np.arange(len(part)), size)
+        of = np.repeat(np.arange(len(first)), rows)
+        asks = which != lead[of]
+        open_ = (top < rows)[of]
+        blocks, chunks = -(-rows // BLOCK), np.maximum(-(-(rows - top) // BLOCK), 1)
+        cols = [key, own, comp, asks, blocks[of], chunks[of]]
+        return pa.RecordBatch.from_arrays([pa.array(c[open_]) for c in cols], names)
+
+    def marked(key, own, comp):
+        n = len(key)
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(own), pa.array(comp), pa.array(np.zeros(n, bool)), pa.array(np.full(n, -1)), pa.array(np.full(n, -1))], names)
+
+    for batch in batches:
+        key, own, comp = (np.concatenate([x, batch.column(i).to_numpy(zero_copy_only=False)]) for i, x in enumerate((key, own, comp)))
+        if not len(key):
+            continue
+        if running is not None:
+            more = int(np.searchsorted(key, running, "right"))
+            if more:
+                yield marked(key[:more], own[:more], comp[:more])
+                key, own, comp = key[more:], own[more:], comp[more:]
+            if not len(key):
+                continue
+            running = None
+        end = int(np.searchsorted(key, key[-1]))
+        if end:
+            yield flush(key[:end], own[:end], comp[:end])
+            key, own, comp = key[end:], own[end:], comp[end:]
+        if len(key) > _CARRY:
+            running = key[0]
+            yield marked(key, own, comp)
+            key, own, comp = key[:0], own[:0], comp[:0]
+    if len(key):
+        yield flush(key, own, comp)
+
+
+def _counted(rows: DataFrame) -> DataFrame:
+    """The same for keys too large for a task's memory, by aggregation."""
+    sizes = rows.groupBy("key", "comp").agg(F.count("*").alias("c"))
+    buckets = sizes.groupBy("key").agg(F.sum("c").alias("rows"), F.max(F.struct("c", "comp")).alias("top")).filter("top.c < rows")
+    return rows.select("key", "id", "comp").join(buckets, "key").select(
+        "key", "id", "comp", (F.col("comp") != F.col("top.comp")).alias("asks"), F.ceil(F.col("rows") / BLOCK).alias("blocks"), F.ceil((F.col("rows") - F.col("top.c")) / BLOCK).alias("chunks")
+    )
+
+
 def _search_blocks(percent: int):
     """Rows sorted by (key, block, chunk): those with role 0 are indexed, those with role 1 search."""
 
@@ -220,65 +287,94 @@ def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "elements"])
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
-    """Of ``pairs`` (settled) those whose sets meet the threshold, by exact intersection."""
-    need = settle(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct(), "need")
+def _sets(ids: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """id, elements of the classes ``ids``: read from their representatives' texts, written once."""
+    need = settle(ids.join(classes, "id").select("id", F.col("rep").alias("doc_id")), "need")
     few = need.count() <= BROADCAST_IDS
-    texts = docs.join(F.broadcast(need) if few else need, "doc_id", "left_semi").select("doc_id", F.col("text").cast("binary"))
-    sets = settle(texts.mapInArrow(_sets_of, "id long, elements array<long>"), "sets")
+    rows = docs.join(F.broadcast(need) if few else need, "doc_id").select("id", F.col("text").cast("binary"))
+    return settle(rows.mapInArrow(_sets_of, "id long, elements array<long>").dropDuplicates(["id"]), "sets")
+
+
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Of ``pairs`` those whose sets meet the threshold, by exact intersection."""
     left = sets.select(F.col("id").alias("a"), F.col("elements").alias("x"))
     right = sets.select(F.col("id").alias("b"), F.col("elements").alias("y"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", (F.size("x") + F.size("y")).alias("total"), F.size(F.array_intersect("x", "y")).alias("common"))
     return both.filter(F.col("common") * 100 >= (F.col("total") - F.col("common")) * percent).select("a", "b")
 
 
+def _labelled(pairs: DataFrame, comp: DataFrame) -> DataFrame:
+    """a, b, ca, cb of the pairs that lie in different components."""
+    of = lambda end, name: comp.select(F.col("node").alias(end), F.col("component").alias(name))
+    both = pairs.join(of("a", "ca"), "a", "left").join(of("b", "cb"), "b", "left")
+    both = both.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
+    return both.filter("ca <> cb")
+
+
+def _one_each(pairs: DataFrame) -> DataFrame:
+    """One pair for every two components that face each other."""
+    ends = F.array_sort(F.array("ca", "cb"))
+    return pairs.groupBy(ends.alias("ends")).agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
+
+
+def _joined(comp: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after more links; the old ones stand as links to their least member."""
+    return settle(components(links.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))), "components")
+
+
 def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (least doc_id reachable by links of ``percent`` or more).
 
     Null and empty texts, and texts of white space only, have no shingles and stay alone. Repeated
     texts, and repeated rows of one doc_id, share a component. Extra columns are ignored. Rows
     whose doc_id is null are kept, each alone, with a null component_id. An empty table gives none.
+    Equal sets are told by a 64-bit sum of their hashed shingles.
     """
     docs = bounded_batches(docs).select(F.col("doc_id").cast("long"), "text")
     known = docs.filter("doc_id is not null")
-    described = settle(docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(_describe, "doc_id long, n_shingles long, d0 long, d1 long, vec binary"), "described")
+    described = settle(docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(_describe, "doc_id long, n_shingles long, d0 long, vec binary"), "described")
     usable = described.filter("n_shingles > 0 and doc_id is not null")
-    classes = settle(usable.groupBy("d0", "d1").agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n"), F.first("vec").alias("vec")), "classes")
-    keys = known.select(F.col("text").cast("binary")).mapInArrow(_emit_keys(percent), "key long, d0 long")
+    classes = settle(usable.groupBy(F.col("d0").alias("id")).agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n"), F.first("vec").alias("vec")), "classes")
+    keys = known.select(F.col("text").cast("binary")).mapInArrow(_emit_keys(percent), "key long, id long")
     dealt = keys.repartition("key").sortWithinPartitions("key")
-    members = dealt.mapInArrow(_shared_keys, "key long, d0 long, pivot long")
-    named = classes.select("d0", F.col("rep").alias("id"))
-    shared = members.join(named, "d0").join(named.select(F.col("d0").alias("pivot"), F.col("id").alias("pid")), "pivot")
-    shared = settle(shared.select("key", "pid", "id").distinct(), "shared")
-    stars = shared.filter("id <> pid").select(F.least("id", "pid").alias("a"), F.greatest("id", "pid").alias("b")).distinct()
-    vectors = classes.select(F.col("rep").alias("id"), "n", "vec")
+    shared = settle(dealt.mapInArrow(_shared_keys, "key long, id long, pivot long"), "shared")
+
+    # pairs with pivots; of them first one for each class, then one for each two components
+    vectors = classes.select("id", "n", "vec")
     x, y = vectors.toDF("a", "na", "va"), vectors.toDF("b", "nb", "vb")
-    first = stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
-    first = settle(first, "stars")
-    links = settle(_verified(first, known, percent), "links")
-    comp = settle(components(links), "components")
-
-    # buckets with several components: search what is outside the largest
-    inside = shared.select("key", "id").distinct().join(comp.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("component", "id"))
-    sizes = inside.groupBy("key", "comp").agg(F.count("*").alias("c"))
-    buckets = sizes.groupBy("key").agg(F.count("*").alias("comps"), F.sum("c").alias("rows"), F.max(F.struct("c", "comp")).alias("top")).filter("comps > 1")
-    open_rows = settle(
-        inside.join(buckets, "key").select("key", "id", "comp", (F.col("comp") != F.col("top.comp")).alias("asks"), F.ceil(F.col("rows") / BLOCK).alias("blocks"), F.ceil((F.col("rows") - F.col("top.c")) / BLOCK).alias("chunks")),
-        "open",
-    )
-    open_rows = open_rows.join(vectors, "id")
+    stars = shared.filter("id <> pivot").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
+    likely = stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
+    likely = settle(likely, "likely")
+    sets = _sets(likely.select(F.col("a").alias("id")).union(likely.select("b")).distinct(), classes, known)
+    comp = settle(components(_linked(likely.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), sets, percent)), "components")
+    comp = _joined(comp, _linked(_one_each(_labelled(likely, comp)), sets, percent))
+
+    # buckets that still hold several components: search what is outside the largest
+    few = comp.count() <= BROADCAST_IDS
+    named = comp.select(F.col("node").alias("id"), "component")
+    inside = shared.select("key", "id").join(F.broadcast(named) if few else named, "id", "left").select("key", "id", F.coalesce("component", "id").alias("comp"))
+    opened = inside.repartition("key").sortWithinPartitions("key").mapInArrow(_open_buckets, "key long, id long, comp long, asks boolean, blocks long, chunks long")
+    opened = settle(opened, "opened")
+    both = opened.filter("blocks > 0").unionByName(_counted(opened.filter("blocks < 0")))
+    open_rows = settle(both.join(vectors, "id"), "open")
     base = open_rows.select("key", F.pmod(F.xxhash64("id"), "blocks").alias("block"), F.explode(F.expr("sequence(0, chunks - 1)")).alias("chunk"), F.lit(0).alias("role"), "id", "comp", "n", "vec")
     asks = open_rows.filter("asks").select("key", F.explode(F.expr("sequence(0, blocks - 1)")).alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), "chunks").alias("chunk"), F.lit(1).alias("role"), "id", "comp", "n", "vec")
     work = base.union(asks).repartition("key", "block", "chunk").sortWithinPartitions("key", "block", "chunk")
-    second = settle(work.mapInArrow(_search_blocks(percent), "a long, b long").distinct(), "searched")
-    more = settle(_verified(second, known, percent), "more_links")
-    if more.take(1):
-        # the first components stand as links to their least member
-        comp = settle(components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))), "components")
-
-    # every copy of a class follows its representative
-    labelled = classes.join(comp, F.col("rep") == F.col("node"), "left").select("d0", "d1", F.coalesce("component", "rep").alias("component"))
-    out = described.join(labelled, ["d0", "d1"], "left")
+    found = settle(work.mapInArrow(_search_blocks(percent), "a long, b long").distinct(), "searched")
+
+    # again one pair for each two components first, then all that is left: no pair is passed over
+    missing = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(sets.select("id"), "id", "left_anti")
+    every = sets.unionByName(_sets(missing, classes, known))
+    comp = _joined(comp, _linked(_one_each(_labelled(found, comp)), every, percent))
+    left = settle(_labelled(found, comp).select("a", "b"), "left")
+    if left.take(1):
+        comp = _joined(comp, _linked(left, every, percent))
+
+    # every copy of a class follows it; a component is named by the least of its documents
+    of = classes.select("id", "rep").join(comp, F.col("id") == F.col("node"), "left").select("id", "rep", F.coalesce("component", "id").alias("group"))
+    least = of.groupBy("group").agg(F.min("rep").alias("component"))
+    labelled = of.join(least, "group").select(F.col("id").alias("d0"), "component")
+    out = described.join(labelled, "d0", "left")
     grouped = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component"))
     return out.select("doc_id", "n_shingles", F.coalesce(grouped, F.col("doc_id")).alias("component_id"))
 
