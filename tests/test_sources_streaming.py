@@ -1,4 +1,5 @@
 import datetime as dt
+import os
 
 import pytest
 from pyspark.sql import functions as F
@@ -37,6 +38,7 @@ def day_files(spark, small, tmp_path):
     flat.mkdir()
     for i, part in enumerate(sorted(folder.glob("*/part-*.parquet"))):
         (flat / f"{i:02d}.parquet").write_bytes(part.read_bytes())
+        os.utime(flat / f"{i:02d}.parquet", (1_700_000_000 + 60 * i,) * 2)  # files are taken in order of time
     return flat, days
 
 
@@ -66,6 +68,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
     flat.mkdir()
     for i, part in enumerate(sorted(folder.glob("*/part-*.parquet"))):
         (flat / f"{i}.parquet").write_bytes(part.read_bytes())
+        os.utime(flat / f"{i}.parquet", (1_700_000_000 + 60 * i,) * 2)
     sink = C.ControlSink(str(tmp_path / "late_control"), 1.0)
     q = C.run_stream(spark, str(flat), sink, str(tmp_path / "late_check"))
     q.awaitTermination()
