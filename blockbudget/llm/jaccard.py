@@ -6,8 +6,7 @@
    the band below if it can be the larger partner there. Sets so uneven that all agreeing groups
    might be empty ones give keys of their least elements besides (the share that every partner must meet).
 3. In each bucket of equal keys a pivot is drawn; members that the bound of the count
-   vectors lets pass are checked against it exactly, first one pair for each class, then one
-   for each two components. The links give first components.
+   vectors lets pass are checked against it exactly. The links give first components.
 4. In buckets that still hold several components, members outside the largest are searched in
    R-trees over blocks of the bucket; pairs of one component are passed over, the rest that
    the bound lets pass is checked exactly.
@@ -33,6 +32,8 @@ from .shingles import shingle_set
 BAND = 1.7
 #: Rows of a bucket that one R-tree holds, and rows that search it at once.
 BLOCK = 1024
+#: Sets that are checked together in one task; larger clusters are checked pair by pair.
+CLUSTER = 20_000
 #: Up to so many needed documents their ids are broadcast (16 MB at most); beyond, both sides are shuffled.
 BROADCAST_IDS = 2_000_000
 
@@ -303,23 +304,84 @@ def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.filter(F.col("common") * 100 >= (F.col("total") - F.col("common")) * percent).select("a", "b")
 
 
-def _labelled(pairs: DataFrame, comp: DataFrame) -> DataFrame:
-    """a, b, ca, cb of the pairs that lie in different components."""
-    of = lambda end, name: comp.select(F.col("node").alias(end), F.col("component").alias(name))
-    both = pairs.join(of("a", "ca"), "a", "left").join(of("b", "cb"), "b", "left")
-    both = both.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
-    return both.filter("ca <> cb")
+def _check_clusters(percent: int):
+    """Rows sorted by (cluster, kind): sets first, then pairs. Links that join what no link before has joined."""
+
+    def links(sets: dict[int, np.ndarray], pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
+        root = {i: i for i in sets}
+
+        def find(i: int) -> int:
+            while root[i] != i:
+                root[i] = root[root[i]]
+                i = root[i]
+            return i
+
+        out = []
+        for a, b in pairs:
+            ra, rb = find(a), find(b)
+            if ra == rb:
+                continue
+            x, y = sets[a], sets[b]
+            if min(len(x), len(y)) * 100 < percent * max(len(x), len(y)):
+                continue
+            both = np.sort(np.concatenate([x, y]))
+            common = int((both[1:] == both[:-1]).sum())
+            if common * 100 >= percent * (len(both) - common):
+                root[ra] = rb
+                out.append((a, b))
+        return out
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, cluster, sets, pairs, out = ["a", "b"], None, {}, [], []
+        for batch in batches:
+            lists = batch.column(4)
+            flat, at = lists.values.to_numpy(zero_copy_only=False), lists.offsets.to_numpy()
+            for i, (c, kind, a, b) in enumerate(zip(*(batch.column(k).to_pylist() for k in range(4)))):
+                if c != cluster:
+                    out += links(sets, pairs)
+                    cluster, sets, pairs = c, {}, []
+                if kind:
+                    pairs.append((a, b))
+                else:
+                    sets[a] = flat[at[i] : at[i + 1]].copy()
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names)
+                out = []
+        out += links(sets, pairs)
+        yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names)
+
+    return run
 
-def _one_each(pairs: DataFrame) -> DataFrame:
-    """One pair for every two components that face each other."""
-    ends = F.array_sort(F.array("ca", "cb"))
-    return pairs.groupBy(ends.alias("ends")).agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
 
+def _links_among(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links with the same components as all links among ``pairs`` (settled).
 
-def _joined(comp: DataFrame, links: DataFrame) -> DataFrame:
-    """Components after more links; the old ones stand as links to their least member."""
-    return settle(components(links.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))), "components")
+    Pairs are gathered by the components that they form themselves, and each set is sent once, to its
+    cluster. Clusters of more than CLUSTER sets are checked pair by pair instead.
+    """
+    groups = settle(components(pairs), "clusters")
+    large = groups.groupBy("component").count().filter(F.col("count") > CLUSTER).select(F.col("component").alias("cluster"))
+    large = settle(large, "large_clusters")
+    few = groups.count() <= BROADCAST_IDS
+    of = lambda name: (F.broadcast if few else lambda x: x)(groups.select(F.col("node").alias(name), F.col("component").alias("cluster")))
+    placed = pairs.join(of("a"), "a").select("cluster", "a", "b")
+    own = sets.join(of("id"), "id")
+    spare = large.take(1)
+    if spare:
+        rest = _linked(placed.join(large, "cluster", "left_semi").select("a", "b"), sets, percent)
+        placed, own = placed.join(large, "cluster", "left_anti"), own.join(large, "cluster", "left_anti")
+    none = F.lit(None).cast("array<bigint>")
+    rows = own.select("cluster", F.lit(0).alias("kind"), F.col("id").alias("a"), F.lit(0).cast("bigint").alias("b"), "elements").unionByName(placed.select("cluster", F.lit(1).alias("kind"), "a", "b", none.alias("elements")))
+    found = rows.repartition("cluster").sortWithinPartitions("cluster", "kind").mapInArrow(_check_clusters(percent), "a long, b long")
+    return found.unionByName(rest) if spare else found
+
+
+def _between(pairs: DataFrame, comp: DataFrame) -> DataFrame:
+    """The pairs that lie in different components."""
+    few = comp.count() <= BROADCAST_IDS
+    of = lambda end, name: (F.broadcast if few else lambda x: x)(comp.select(F.col("node").alias(end), F.col("component").alias(name)))
+    both = pairs.join(of("a", "ca"), "a", "left").join(of("b", "cb"), "b", "left")
+    return both.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
@@ -339,15 +401,14 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     dealt = keys.repartition("key").sortWithinPartitions("key")
     shared = settle(dealt.mapInArrow(_shared_keys, "key long, id long, pivot long"), "shared")
 
-    # pairs with pivots; of them first one for each class, then one for each two components
+    # pairs with pivots
     vectors = classes.select("id", "n", "vec")
     x, y = vectors.toDF("a", "na", "va"), vectors.toDF("b", "nb", "vb")
     stars = shared.filter("id <> pivot").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
     likely = stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
     likely = settle(likely, "likely")
     sets = _sets(likely.select(F.col("a").alias("id")).union(likely.select("b")).distinct(), classes, known)
-    comp = settle(components(_linked(likely.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), sets, percent)), "components")
-    comp = _joined(comp, _linked(_one_each(_labelled(likely, comp)), sets, percent))
+    comp = settle(components(_links_among(likely, sets, percent)), "components")
 
     # buckets that still hold several components: search what is outside the largest
     few = comp.count() <= BROADCAST_IDS
@@ -362,13 +423,13 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     work = base.union(asks).repartition("key", "block", "chunk").sortWithinPartitions("key", "block", "chunk")
     found = settle(work.mapInArrow(_search_blocks(percent), "a long, b long").distinct(), "searched")
 
-    # again one pair for each two components first, then all that is left: no pair is passed over
-    missing = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(sets.select("id"), "id", "left_anti")
-    every = sets.unionByName(_sets(missing, classes, known))
-    comp = _joined(comp, _linked(_one_each(_labelled(found, comp)), every, percent))
-    left = settle(_labelled(found, comp).select("a", "b"), "left")
-    if left.take(1):
-        comp = _joined(comp, _linked(left, every, percent))
+    found = settle(_between(found, comp), "found")
+    if found.take(1):
+        missing = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(sets.select("id"), "id", "left_anti")
+        every = sets.unionByName(_sets(missing, classes, known))
+        # the components so far stand as links to their least member
+        links = _links_among(found, every, percent).union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))
+        comp = settle(components(links), "components")
 
     # every copy of a class follows it; a component is named by the least of its documents
     of = classes.select("id", "rep").join(comp, F.col("id") == F.col("node"), "left").select("id", "rep", F.coalesce("component", "id").alias("group"))
