@@ -61,7 +61,8 @@ def test_late_rows_are_dropped(spark, tmp_path):
     folder = tmp_path / "late"
     schema = C.EVENTS
     at = lambda d, h: dt.datetime(2024, 1, d, h)
-    batches = [[(1, at(1, 1)), (2, at(1, 5))], [(3, at(3, 1))], [(4, at(1, 6)), (5, at(5, 1))], [(6, at(9, 1))]]
+    # rows are held late against the watermark of the trigger before
+    batches = [[(1, at(1, 1)), (2, at(1, 5))], [(3, at(3, 1))], [(7, at(3, 2))], [(4, at(1, 6)), (5, at(5, 1))], [(6, at(9, 1))]]
     for i, rows in enumerate(batches):
         spark.createDataFrame([(k, t, 1, "view", 50.0, "{}") for k, t in rows], schema).coalesce(1).write.parquet(str(folder / f"{i}"))
     flat = tmp_path / "flat_late"
