@@ -12,8 +12,12 @@ from pyspark.sql import functions as F
 
 from .common import settle
 
-#: Sites from which on a line is boilerplate.
+#: Sites from which on a line is boilerplate, whatever its length: what the SQL twin of op5_line_spread counts by.
 MIN_SITES = 10
+#: The same for corpora of few sites: long lines are hardly written twice by chance, short ones are.
+LONG_SITES, SHORT_SITES = 3, 5
+#: Characters from which on a line is long.
+LONG_CHARS = 25
 #: log2 of a sketch's registers; its standard error is about 1.04 / sqrt(registers).
 SKETCH = 10
 #: Standard errors within which an estimate is not trusted.
@@ -26,24 +30,25 @@ def _hash(line: Column) -> Column:
     return F.xxhash64(line)
 
 
-def boilerplate_lines(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
-    """(h, first): hashes of lines on ``min_sites`` sites or more, and the least doc_id of each."""
+def boilerplate_lines(docs: DataFrame, min_sites: int = MIN_SITES, long_sites: int | None = None) -> DataFrame:
+    """(h, first): hashes of lines on ``min_sites`` sites or more (long ones: ``long_sites``), and the least doc_id of each."""
+    needed = F.lit(min_sites) if long_sites is None else F.when(F.length(F.trim("line")) >= LONG_CHARS, long_sites).otherwise(min_sites)
     site = F.xxhash64(F.coalesce(F.col("source").cast("string"), F.lit(""))).alias("site")
-    lines = docs.select("doc_id", site, F.explode(F.split("text", "\n")).alias("line")).filter("trim(line) <> ''").select("doc_id", "site", _hash(F.col("line")).alias("h"))
+    lines = docs.select("doc_id", site, F.explode(F.split("text", "\n")).alias("line")).filter("trim(line) <> ''").select("doc_id", "site", _hash(F.col("line")).alias("h"), needed.alias("need"))
     spread = lines.groupBy("h").agg(F.min("site").alias("s0"), F.max("site").alias("s1"), F.min("doc_id").alias("first"))
     shared = settle(spread.filter("s0 <> s1").select("h", "first"), "shared_lines")
     few = shared.count() <= BROADCAST_LINES
     known = shared.select("h")
-    estimates = lines.join(F.broadcast(known) if few else known, "h", "left_semi").groupBy("h").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", F.lit(SKETCH))).alias("sites"))
+    estimates = lines.join(F.broadcast(known) if few else known, "h", "left_semi").groupBy("h", "need").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", F.lit(SKETCH))).alias("sites"))
     estimates = settle(estimates, "line_sites")
     margin = DOUBT * 1.04 / 2 ** (SKETCH / 2)
-    low, high = min_sites * (1 - margin) - 1, min_sites * (1 + margin) + 1
+    low, high = F.col("need") * (1 - margin) - 1, F.col("need") * (1 + margin) + 1
     near = estimates.filter(F.col("sites").between(low, high)).select("h")
-    exact = lines.join(F.broadcast(near) if few else near, "h", "left_semi").groupBy("h").agg(F.count_distinct("site").alias("n")).filter(F.col("n") >= min_sites).select("h")
+    exact = lines.join(F.broadcast(near) if few else near, "h", "left_semi").groupBy("h", "need").agg(F.count_distinct("site").alias("n")).filter(F.col("n") >= F.col("need")).select("h")
     return estimates.filter(F.col("sites") > high).select("h").union(exact).join(shared, "h")
 
 
-def drop_boilerplate(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
+def drop_boilerplate(docs: DataFrame, min_sites: int = MIN_SITES, long_sites: int | None = None) -> DataFrame:
     """``docs`` with n_lines and n_removed, and boilerplate lines taken out of ``text``.
 
     A null text stays null and an empty one empty, with no line removed; blank lines are never
@@ -51,7 +56,7 @@ def drop_boilerplate(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     treated alike; rows without one keep no line that others hold, too. A null source is a site
     of its own. Further columns, whatever their names, pass through; an empty table gives none.
     """
-    found = settle(boilerplate_lines(docs.select("doc_id", "source", "text"), min_sites), "boilerplate")
+    found = settle(boilerplate_lines(docs.select("doc_id", "source", "text"), min_sites, long_sites), "boilerplate")
     few = found.count() <= BROADCAST_LINES
     own = docs.select(F.col("doc_id").alias("d"), F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).filter("trim(line) <> ''").select("d", _hash(F.col("line")).alias("h"))
     hits = own.join(F.broadcast(found) if few else found, "h").filter("not (d <=> first)")

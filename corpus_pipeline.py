@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from blockbudget.llm.common import settle, table
 from blockbudget.llm.jaccard import keep_one
-from blockbudget.llm.line_spread import drop_boilerplate
+from blockbudget.llm.line_spread import LONG_SITES, SHORT_SITES, drop_boilerplate
 from blockbudget.llm.packing import pack
 from blockbudget.llm.quality import keep_good
 from blockbudget.llm.toxicity import drop_toxic
@@ -27,7 +27,7 @@ def _quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    cleaned = drop_boilerplate(docs)
+    cleaned = drop_boilerplate(docs, SHORT_SITES, LONG_SITES)
     if "n_chars" in docs.columns:
         cleaned = cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return cleaned.select(*docs.columns)

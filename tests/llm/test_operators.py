@@ -217,6 +217,44 @@ def test_op5_twin(spark, small):
     assert not differences(spark, duck(small), "op5_line_spread", QUERIES["op5_line_spread"], ORACLES["op5_line_spread"], small)
 
 
+def brute_lines(rows, need):
+    """Text by doc_id when each line on need(line) sites or more stays in its least document only."""
+    on = collections.defaultdict(list)
+    for i, text, source in rows:
+        for x in set(text.split("\n")):
+            on[x].append((i, source))
+    goes = {x: min(at)[0] for x, at in on.items() if x.strip() and len({s for _, s in at}) >= need(x)}
+    return {i: "\n".join(x for x in text.split("\n") if goes.get(x, i) == i) for i, text, _ in rows}
+
+
+def test_op5_passages_on_few_sites(spark, small):
+    """Passages of 60 words, one of them mostly from a source that holds a third of the rows, go from all documents but one."""
+    import corpus_pipeline
+
+    passage = {k: " ".join(f"{k}{i}" for i in range(60)) for k in ("two", "three", "hot")}
+    rows = []
+    for i in range(60):
+        source = "s0" if i % 3 == 0 else f"s{i % 20}"
+        text = [f"own line of document {i}"]
+        text += [passage["two"]] * (i in (1, 2)) + [passage["three"]] * (i in (4, 5, 7)) + [passage["hot"]] * (i < 21 and i not in (1, 2, 4, 5, 7))
+        text += ["Four."] * (i in (1, 2, 4, 5)) + ["Five."] * (i in (1, 2, 4, 5, 7))
+        rows.append((i, "\n".join(text), source))
+    sites = {s for _, t, s in rows if passage["hot"] in t}
+    assert 3 <= len(sites) < 10
+    docs = spark.createDataFrame([(i, t, "en", s, len(t)) for i, t, s in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline._lines(spark, docs, small).collect()}
+    assert got == brute_lines(rows, lambda x: 3 if len(x) >= 25 else 5)
+    count = {k: sum(p in t for t in got.values()) for k, p in passage.items()}
+    assert count == {"two": 2, "three": 1, "hot": 1}
+    assert sum("Four." in t for t in got.values()) == 4 and sum("Five." in t for t in got.values()) == 1
+
+
+def test_op5_few_sites_equals_brute_force(spark, small):
+    given_rows = [tuple(r) for r in table(spark, small, "documents").selectExpr("doc_id", "text", "coalesce(source, '')").collect()]
+    got = {r["doc_id"]: r["text"] for r in rows(spark, small, "op5_line_spread_few_sites")}
+    assert got == brute_lines(given_rows, lambda x: 3 if len(x.strip(" ")) >= 25 else 5)
+
+
 # 6
 
 
