@@ -202,8 +202,11 @@ def score_documents(docs: DataFrame, pieces: str) -> DataFrame:
         weights[r["id"]] = r["c"]
     scored = settle(counts.mapInArrow(_lattice_scores(pieces, spark.sparkContext.broadcast(weights)), T.StructType([*counts.schema, T.StructField("lattice", T.DoubleType())])), "lattice")
 
+    # the end is no word: it has its counted share, and a part of the new words' chance only where nothing was counted
+    end = np.where(n > 0, 0.0, 0.5)
+    unseen = [F.when(F.col("word") == F.lit(bytearray(_END)), float(end[i])).otherwise(F.exp(F.col("lattice")) * float(1 - end[i])) * float(new[i]) for i in range(parts)]
     # natural logs of the mixture, and the base's log10
-    logs = [F.log(F.col(f"c{i}") * float((1 - new[i]) / max(n[i], 1)) + F.exp(F.col("lattice")) * F.lit(float(new[i])) + F.lit(1e-300)).alias(f"l{i}") for i in range(parts)]
+    logs = [F.log(F.col(f"c{i}") * float((1 - new[i]) / max(n[i], 1)) + unseen[i] + F.lit(1e-300)).alias(f"l{i}") for i in range(parts)]
     base = F.log10((F.col(everything) + 0.5) / F.lit(total + 0.5 * (distinct + 1))).alias("lb")
     weighted = scored.select("word", (F.col(everything) > 0).cast("long").alias("k"), base, *logs, F.col(everything).alias("c"))
 

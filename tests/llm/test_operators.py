@@ -108,6 +108,27 @@ def test_op2_contract(spark, small, texts):
         assert r["base_score"] == pytest.approx(base) and r["score"] < 0
 
 
+def test_op2_end_has_its_counted_share(spark):
+    """An empty text is one end token, whose probability leaves out the new words' mass."""
+    texts = ["one two two three", "one four", None, "five six one", "", "two one", "seven", None, "one two"]
+    rows = [(i, t, "en" if i % 2 else "de") for i, t in enumerate(texts)]
+    rows += [(next(i for i in range(100, 200) if remainder_of(i, 5) == 1), "", "en")]
+    got = lattice_lm.score_documents(spark.createDataFrame(rows, "doc_id long, text string, lang string"), PIECE).collect()
+    learned = [(t or "", lang) for i, t, lang in rows if remainder_of(i, 5) != 1]
+
+    def of_end(some):
+        count = collections.Counter(w for t in some for w in [*t.split(), "end"])
+        n, once = sum(count.values()), sum(c == 1 for c in count.values())
+        return (1 - (once + 1) / (n + 2)) * len(some) / n
+
+    by = {x: [t for t, lang in learned if lang == x] for x in ("de", "en")}
+    p = lattice_lm.POOLED * of_end([t for t, _ in learned]) + sum((1 - lattice_lm.POOLED) * len(some) / len(learned) * of_end(some) for some in by.values())
+    empties = [r["score"] for r in got if r["n_tokens"] == 1]
+    assert len(empties) == 4 and empties == pytest.approx([math.log10(p)] * 4)
+    alone = lattice_lm.score_documents(spark.createDataFrame(rows[-1:], "doc_id long, text string, lang string"), PIECE).first()
+    assert alone["held_out"] and alone["score"] == pytest.approx(math.log10(0.5))
+
+
 def test_op2_lattice_sums_all_segmentations():
     lattice = lattice_lm.Lattice(PIECE)
 
