@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Samples of a fingerprint.
-SAMPLES = 24
+SAMPLES = 40
 #: Rows that a range of doc_id aims at, and ranges at most.
 RANGE_ROWS = 500
 MOST_RANGES = 16_384

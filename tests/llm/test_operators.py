@@ -390,6 +390,18 @@ def test_op10_likeness_is_generalised_jaccard(spark, small, texts):
     assert all(got[i]["fingerprint"] == prints[texts[i]] for i in order)
 
 
+def test_op10_error_of_a_row(spark, small, texts):
+    got = {r["doc_id"]: r for r in rows(spark, small, "op10_weighted_sampling")}
+    order = sorted(texts, reverse=True)
+    error = []
+    for i, nxt in zip(order, order[1:] + order[:1]):
+        half = len(texts[i]) // 2
+        a, b = (collections.Counter(x.lower().split()) for x in (texts[i], texts[i][: len(texts[i]) - half] + texts[nxt][:half]))
+        error.append(got[i]["near_edited"] - sum((a & b).values()) / sum((a | b).values()))
+    assert np.std(error) < 0.085 and np.mean(np.abs(error)) < 0.068
+    assert {len(r["fingerprint"]) for r in got.values()} <= {0, 40 * 8}
+
+
 def test_op10_is_native(spark, small):
     plan = QUERIES["op10_weighted_sampling"](spark, small)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
