@@ -128,8 +128,8 @@ def metric_pairs(spark: SparkSession, sf_dir: str, lens: str = "vec") -> DataFra
 
 
 def fidelity(spark: SparkSession, sf_dir: str, percents: tuple[int, ...] = (0, 50, 75, 90, 100)) -> DataFrame:
-    """Points kept, rebuild error, active cells and triangles of the first frame at each percentage."""
-    blocks = lenses.storm(spark, sf_dir, (0,))
+    """Points kept, rebuild error, active cells and triangles of every frame at each percentage."""
+    blocks = lenses.storm(spark, sf_dir)
     ranked = rank_blocks(score(blocks, ("variance",)))
     out = None
     for p in percents:

@@ -144,7 +144,7 @@ def _(s, d):
 
 @query("s5_local_entropy")
 def _(s, d):
-    return _scores(score(L.storm(s, d, (0, 1)), ("local_entropy_1",)))
+    return _scores(score(L.storm(s, d), ("local_entropy_1",)))
 
 
 @query("s7_predictive_coder")
@@ -313,7 +313,7 @@ def _(s, d):
 
 @query("v8_projection")
 def _(s, d):
-    return V.project(L.storm_points(s, d).filter("frame = 0"), -60.0, 80.0).select(F.col("frame").cast("int").alias("frame"), F.col("x").cast("long").alias("x"), F.col("y").cast("long").alias("y"), "light")
+    return V.project(L.storm_points(s, d), -60.0, 80.0).select(F.col("frame").cast("int").alias("frame"), F.col("x").cast("long").alias("x"), F.col("y").cast("long").alias("y"), "light")
 
 
 @query("v9_rank_load")

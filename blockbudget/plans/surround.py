@@ -307,7 +307,7 @@ def _(s, d):
     from ..functions.sqlfns import register
 
     register(s)
-    V.skip_transparent(L.storm(s, d, (0,)), 45.0).createOrReplaceTempView("bb_storm")
+    V.skip_transparent(L.storm(s, d), 45.0).createOrReplaceTempView("bb_storm")
     return s.sql("SELECT b.frame, b.block_id, t.ax, t.ay, t.az FROM bb_storm b, LATERAL triangles(b.values, b.dims, 45D) t")
 
 

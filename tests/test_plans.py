@@ -101,3 +101,11 @@ def test_control_settles(spark, small):
     late = c[c.frame >= 10]
     assert (abs(late.t / late.target - 1)).mean() < 0.6
     assert c.p.between(0, 100).all()
+
+
+@pytest.mark.parametrize("name", ["s5_local_entropy", "v8_projection", "w1_fidelity", "o54_triangle_rows"])
+def test_every_frame(spark, small, name):
+    import __spark_entry__ as entry
+
+    every = {r["frame"] for r in L.storm(spark, small).select("frame").distinct().collect()}
+    assert len(every) == 30 and {r["frame"] for r in entry.queries()[name](spark, small).select("frame").distinct().collect()} == every
