@@ -24,6 +24,12 @@ _INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Elements whose content is no text of the page.
 _RAW = frozenset("script style noscript template svg iframe object textarea title math canvas audio video".split())
+#: Those of them that run to the end of the page if nothing closes them, as in browsers.
+_ENDLESS = frozenset("script style iframe textarea title".split())
+#: Elements that leave an open head open.
+_IN_HEAD = frozenset("title meta link base basefont bgsound style script noscript template".split())
+#: Longest attributes whose groups are remembered.
+_MEMO_CHARS = 400
 _CLOSES = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",), "p": ("p",)}
 _SCOPES = frozenset("ul ol dl table div section article main body aside nav header footer form select blockquote".split())
 _KINDS = ["nav", "header", "footer", "aside", "form", "button", "article", "main", "section", "div", "p", "heading", "list", "li", "table", "quote", "pre", "figure", "body", "other", "text"]
@@ -41,7 +47,9 @@ _TOKENS = [
     {"search", "login", "contact", "form", "signin", "register"},
     {"article", "content", "post", "entry", "story", "main", "body", "text"},
 ]
-_TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:\s+|/|[^\s"'>/=]+|=\s*"[^"]*"|=\s*'[^']*'|=|"|')*?)(/?)>""", re.S)
+#: Where markup begins, and the rest of a tag; no part of it can match in two ways, so a failure costs one pass.
+_OPEN = re.compile(r"<(?:(!--)|([!?])|(/?)([a-zA-Z][a-zA-Z0-9:-]*))")
+_REST = re.compile(r"""((?>[^>"'=]+|=\s*+(?>"[^"]*"|'[^']*')?+|["'])*+)>""")
 _ATTR = re.compile(r"""(?:^|\s)(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _WORD = re.compile(r"[a-z]+")
 _END_OF_RAW = {t: re.compile(rf"</{t}\s*>", re.I) for t in _RAW}
@@ -73,60 +81,99 @@ class Forest:
         return len(self.parent) - 1
 
     def add(self, source: str | None) -> None:
-        """Parses one page; broken nesting is mended as browsers do for the common cases."""
+        """Parses one page in linear time; broken nesting is mended as browsers do for the common cases.
+
+        A tag that the page's end cuts off is markup, and goes; a head without an end closes at the
+        first text or element that belongs to the body.
+        """
         source = source or ""
         root = self._node(-1, _KIND["body"], 0, None)
-        stack: list[tuple[str, int]] = [("html", root)]  # inline elements carry their block's node
-        leaf, links, place, end = -1, 0, 0, len(source)
-        head = False
+        names, nodes = ["html"], [root]  # the open elements; inline ones carry their block's node
+        blocks = [0]  # how many of the open elements up to each are blocks
+        where: dict[str, list[int]] = {}  # an element's places among the open ones
+        scopes = [0]
+        leaf, place, end = -1, 0, len(source)
+        head, unclosed = False, set()
 
         def put(piece: str) -> None:
-            nonlocal leaf
+            nonlocal leaf, head
+            if head:
+                if not piece.strip():
+                    return
+                head = False
             if leaf < 0:
                 if not piece.strip():
                     return
-                leaf = self._node(stack[-1][1], _KIND["text"], 0, [])
+                leaf = self._node(nodes[-1], _KIND["text"], 0, [])
             self.text[leaf].append(piece)
-            if links:
+            if where.get("a"):
                 self.linked[leaf] += len(piece)
 
+        def push(tag: str, node: int) -> None:
+            where.setdefault(tag, []).append(len(names))
+            if tag in _SCOPES:
+                scopes.append(len(names))
+            blocks.append(blocks[-1] + (tag not in _INLINE))
+            names.append(tag)
+            nodes.append(node)
+
+        def cut(at: int) -> None:
+            while len(names) > at:
+                tag = names.pop()
+                where[tag].pop()
+                if scopes[-1] == len(names):
+                    scopes.pop()
+            del nodes[at:], blocks[at:]
+
         while place < end:
-            m = _TAG.search(source, place)
+            m = _OPEN.search(source, place)
+            start = m.start() if m else end
+            if start > place:
+                put(source[place:start])
             if m is None:
-                if not head:
-                    put(source[place:])
                 break
-            if m.start() > place and not head:
-                put(source[place : m.start()])
-            place, tag = m.end(), m.group(2)
-            if tag is None:
+            if m.group(1):
+                close = source.find("-->", start + 2)
+                place = close + 3 if close >= 0 else end
+                continue
+            if m.group(2):
+                close = source.find(">", start)
+                place = close + 1 if close >= 0 else end
                 continue
-            tag = tag.lower()
+            rest = _REST.match(source, m.end())
+            if rest is None:
+                break
+            place, tag, closing, attributes = rest.end(), m.group(4).lower(), m.group(3), rest.group(1)
             if tag == "head":
-                head = not m.group(1)
+                head = not closing
                 continue
             if tag == "body":
                 head = False
-                if not m.group(1):
-                    self.groups[root] |= self._group(m.group(3))
+                if not closing:
+                    self.groups[root] |= self._group(attributes)
                 continue
             if tag == "html":
                 continue
-            if m.group(1):
-                at = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == tag), 0)
+            if head and tag not in _IN_HEAD:
+                head = False
+            if closing:
+                at = where[tag][-1] if where.get(tag) else 0
                 if tag == "br":
                     put(" ")
-                elif at and not (tag in _INLINE and any(t not in _INLINE for t, _ in stack[at + 1 :])):
-                    gone = stack[at:]
-                    del stack[at:]
-                    links -= sum(t == "a" for t, _ in gone)
-                    if any(t not in _INLINE for t, _ in gone):
+                elif at and not (tag in _INLINE and blocks[-1] > blocks[at]):
+                    if blocks[-1] > blocks[at - 1]:
                         leaf = -1
+                    cut(at)
                 continue
             if tag in _RAW:
-                if not m.group(4):
-                    close = _END_OF_RAW[tag].search(source, place)
-                    place = close.end() if close else end
+                if not attributes.endswith("/"):
+                    close = _END_OF_RAW[tag].search(source, place) if tag not in unclosed else None
+                    if close:
+                        place = close.end()
+                    elif tag in _ENDLESS:
+                        place = end
+                    else:
+                        unclosed.add(tag)
                 continue
             if tag == "br":
                 put(" ")
@@ -135,29 +182,24 @@ class Forest:
                 if tag == "hr":
                     leaf = -1
                 continue
-            if head:
-                continue
             if tag in _INLINE:
-                stack.append((tag, stack[-1][1]))
-                links += tag == "a"
+                push(tag, nodes[-1])
                 continue
-            closes = _CLOSES.get(tag, ())
-            for i in range(len(stack) - 1, 0, -1):
-                t = stack[i][0]
-                if t == "p" or t in closes:
-                    links -= sum(x == "a" for x, _ in stack[i:])
-                    del stack[i:]
-                    if t != "p" or tag == "p":
-                        break
-                elif t in _SCOPES:
+            ended = ("p", *_CLOSES.get(tag, ()))
+            while (last := max([where[t][-1] for t in ended if where.get(t)], default=0)) > scopes[-1]:
+                name = names[last]
+                cut(last)
+                if name != "p" or tag == "p":
                     break
             leaf = -1
-            stack.append((tag, self._node(stack[-1][1], _KIND.get(tag, _KIND["other"]), self._group(m.group(3)), None)))
+            push(tag, self._node(nodes[-1], _KIND.get(tag, _KIND["other"]), self._group(attributes), None))
         self.pages += 1
 
     def _group(self, attributes: str) -> int:
         if not attributes or attributes.isspace():
             return 0
+        if len(attributes) > _MEMO_CHARS:
+            return _groups(attributes)
         found = self._memo.get(attributes)
         if found is None:
             if len(self._memo) > 50_000:

@@ -21,13 +21,14 @@ PAGES = 1200
 class _Maker:
     def __init__(self, rng: random.Random):
         self.rng = rng
-        self.syllables = ["".join(rng.choice("bcdfghlmnprstvwz") + rng.choice("aeiouéäüó") for _ in range(1)) + rng.choice(["", "n", "r", "s", "t"]) for _ in range(40)]
+        self.syllables = [rng.choice("bcdfghlmnprstvwz") + rng.choice("aeiouéäüó") + rng.choice(["", "n", "r", "s", "t"]) for _ in range(40)]
+        self.lexicon = ["".join(rng.choices(self.syllables, k=rng.randint(1, 4))) for _ in range(300)]
 
     def word(self) -> str:
-        return "".join(self.rng.choice(self.syllables) for _ in range(self.rng.randint(1, 4)))
+        return self.rng.choice(self.lexicon)
 
     def words(self, low: int, high: int) -> str:
-        return " ".join(self.word() for _ in range(self.rng.randint(low, high)))
+        return " ".join(self.rng.choices(self.lexicon, k=self.rng.randint(low, high)))
 
     def sentences(self, low: int, high: int) -> str:
         mark = self.rng.choice(["", "", "", "&amp;&amp;", "***", "%%%"]) if self.rng.random() < 0.1 else ""
