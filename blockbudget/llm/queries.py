@@ -43,12 +43,6 @@ def op5_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drop_boilerplate(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_removed", "text")
 
 
-def op5_line_spread_few_sites(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .line_spread import LONG_SITES, SHORT_SITES, drop_boilerplate
-
-    return drop_boilerplate(table(spark, sf_dir, "documents"), SHORT_SITES, LONG_SITES).select("doc_id", "n_lines", "n_removed", "text")
-
-
 def op6_lattice_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .lattice_hash import near_vectors
 
@@ -87,7 +81,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_shingle_join": op3_shingle_join,
     "op4_quality": op4_quality,
     "op5_line_spread": op5_line_spread,
-    "op5_line_spread_few_sites": op5_line_spread_few_sites,
     "op6_lattice_neighbours": op6_lattice_neighbours,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_toxicity": op8_toxicity,

@@ -9,7 +9,7 @@ WITH lines AS (
   FROM documents
 ), boilerplate AS (
   SELECT line, min(doc_id) AS first FROM lines WHERE trim(line, ' ') <> ''
-  GROUP BY line HAVING count(DISTINCT coalesce(source, '')) >= 10
+  GROUP BY line HAVING count(DISTINCT coalesce(source, '')) >= CASE WHEN length(trim(line, ' ')) >= 25 THEN 3 ELSE 5 END
 ), marked AS (
   SELECT l.doc_id, l.line, l.pos, b.line IS NOT NULL AND b.first <> l.doc_id AS gone
   FROM lines l LEFT JOIN boilerplate b ON l.line = b.line
