@@ -1,14 +1,16 @@
 """Language-model scores from a subword lattice over an existing vocabulary.
 
-A word's probability sums over all its segmentations into pieces of the vocabulary, by a
-forward recursion in log space; single bytes stand in where no piece fits, so that every word
-has some. The pieces' scores are their counts in the vocabulary's own segmentation of the
-training words. Words seen in training are one more arc, from end to end, whose weight is
-their relative count; the share that word arcs leave to pieces is that of the words seen just once, the usual
-estimate of how often a new one comes.
+A word's probability sums over all paths through its lattice, by a forward recursion in log space.
+Arcs are the pieces of the vocabulary, single bytes where no piece fits, so that every word has a path,
+and, for a word seen in training, one arc from end to end whose weight is its relative count. Piece arcs begin
+with the share that word arcs leave: that of the words seen just once, the usual estimate of how often a new one comes.
+
+The vocabulary's scores are the ranks of its merges, from frequent to rare. They weigh the pieces by Zipf's law,
+as a prior to which the pieces' counts in the vocabulary's own segmentation of the training words are added.
 
 A document is drawn from one of a few components: one for each of the most frequent languages
-of the training rows, and one over all. Its score is the log10 of the marginal probability.
+of the training rows, and one over all; which one is summed out, so a score needs no language. Its score is
+the log10 of the marginal probability.
 """
 
 from __future__ import annotations
@@ -31,48 +33,59 @@ HEAD = 262_144
 LANGUAGES = 6
 #: Prior probability of the component over all languages.
 POOLED = 0.1
+#: Counts that the vocabulary's own scores stand for, a piece on average.
+PRIOR = 0.1
 #: Distinct words a mapper counts before it hands them on.
 HELD = 400_000
 _END = b" "  # no word holds a space
 
 
+def _log_sum(ways: list[float]) -> float:
+    top = max(ways)
+    return top if len(ways) == 1 or top == -math.inf else top + math.log(sum([math.exp(w - top) for w in ways]))
+
+
 class Lattice:
-    """Log probabilities of words as the sum over segmentations into scored pieces."""
+    """Log probabilities of words as the sum over all paths of scored arcs."""
 
     def __init__(self, path: str, counts: np.ndarray | None = None):
         import sentencepiece
 
         self.model = sentencepiece.SentencePieceProcessor(model_file=path)
         size = self.model.get_piece_size()
-        counts = np.zeros(size) if counts is None else counts
-        weight = counts + 0.1
+        pieces = [self.model.id_to_piece(i) for i in range(size)]
+        given = np.array([self.model.get_score(i) for i in range(size)])
+        plain = np.array([not (self.model.is_byte(i) or self.model.is_control(i) or self.model.is_unknown(i)) for i in range(size)])
+        rank = np.where(plain, -given, -given.min())  # bytes weigh as the rarest piece does
+        zipf = 1 / (rank - rank.min() + 1)
+        weight = PRIOR * size * zipf / zipf.sum() + (0 if counts is None else counts)
         # pieces that open a word and pieces that go on with it are drawn apart; the latter's draw may end the word
-        opens = np.array([self.model.id_to_piece(i).startswith("▁") for i in range(size)])
+        opens = np.array([p.startswith("▁") for p in pieces])
         words, rest = weight[opens].sum(), weight[~opens].sum()
         logs = np.log(np.where(opens, weight / words, weight / (rest + words)))
         self.stop = math.log(words / (rest + words))
-        self.scores: dict[str, float] = {}
+        self.scores = {pieces[i]: float(logs[i]) for i in np.flatnonzero(plain)}
         self.bytes = [0.0] * 256
         for i in range(size):
-            piece = self.model.id_to_piece(i)
             if self.model.is_byte(i):
-                self.bytes[int(piece[3:5], 16)] = float(logs[i])
-            elif not (self.model.is_control(i) or self.model.is_unknown(i)):
-                self.scores[piece] = float(logs[i])
+                self.bytes[int(pieces[i][3:5], 16)] = float(logs[i])
         self.starts = {p[:k] for p in self.scores for k in range(1, len(p) + 1)}
 
     def segment_counts(self, words: list[str]) -> np.ndarray:
         ids = self.model.encode(words, num_threads=1)
         return np.bincount(np.concatenate([np.asarray(x, np.int64) for x in ids]) if ids else [], minlength=self.model.get_piece_size())
 
-    def log_probability(self, word: bytes) -> float:
+    def log_probabilities(self, word: bytes, arcs: list[tuple[float, float]]) -> list[float]:
+        """One for each (log share of piece arcs, log weight of the arc over the whole word).
+
+        The share is a factor of every piece path, so one pass serves all; the last node sums per component.
+        """
         text = "▁" + word.decode("utf-8", "surrogateescape")
         n, scores, starts = len(text), self.scores, self.starts
         into: list[list[float]] = [[] for _ in range(n + 1)]
         into[0].append(0.0)
         for i in range(n):
-            ways = into[i]
-            at = ways[0] if len(ways) == 1 else (top := max(ways)) + math.log(sum([math.exp(w - top) for w in ways]))
+            at, into[i] = _log_sum(into[i]), []
             for j in range(i + 1, n + 1):
                 piece = text[i:j]
                 if piece not in starts:
@@ -82,8 +95,12 @@ class Lattice:
                     into[j].append(at + score)
             if text[i] not in scores:
                 into[i + 1].append(at + sum(self.bytes[b] for b in text[i].encode("utf-8", "surrogateescape")))
-        top = max(into[n])
-        return top + math.log(sum([math.exp(w - top) for w in into[n]])) + self.stop
+        paths = _log_sum(into[n]) + self.stop
+        return [_log_sum([share + paths, whole]) for share, whole in arcs]
+
+    def log_probability(self, word: bytes) -> float:
+        """By pieces alone."""
+        return self.log_probabilities(word, [(0.0, -math.inf)])[0]
 
 
 def _count_words(languages: list[str]):
@@ -125,12 +142,24 @@ def _piece_counts(path: str):
     return run
 
 
-def _lattice_scores(path: str, counts):
+def _lattice_scores(path: str, shared):
+    """(word, counts) rows to their log probabilities; the end is no word and has its one arc only."""
+
+    def log(x: np.ndarray) -> np.ndarray:
+        return np.log(x, out=np.full(len(x), -math.inf), where=x > 0)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lattice = Lattice(path, counts.value)
+        counts, n, new = shared.value
+        lattice, shares = Lattice(path, counts), log(new).tolist()
         for batch in batches:
-            logs = [0.0 if w == _END else lattice.log_probability(w) for w in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(logs, pa.float64())], [*batch.schema.names, "lattice"])
+            words = batch.column(0).to_pylist()
+            seen = [batch.column(i + 1).to_numpy().astype(float) for i in range(len(n))]
+            whole = np.stack([log((1 - new[i]) * c / max(n[i], 1)) for i, c in enumerate(seen)], 1)
+            out = np.empty((len(words), len(n)))
+            for k, (w, arcs) in enumerate(zip(words, whole.tolist())):
+                # where nothing was counted a text is as likely to end as to go on
+                out[k] = [a if m else math.log(0.5) for a, m in zip(arcs, n)] if w == _END else lattice.log_probabilities(w, [(s if m else s - math.log(2), a) for s, a, m in zip(shares, arcs, n)])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(out[:, i]) for i in range(len(n)))], [*batch.schema.names, *(f"l{i}" for i in range(len(n)))])
 
     return run
 
@@ -200,13 +229,10 @@ def score_documents(docs: DataFrame, pieces: str) -> DataFrame:
     weights = np.zeros(Lattice(pieces).model.get_piece_size())
     for r in piece_rows:
         weights[r["id"]] = r["c"]
-    scored = settle(counts.mapInArrow(_lattice_scores(pieces, spark.sparkContext.broadcast(weights)), T.StructType([*counts.schema, T.StructField("lattice", T.DoubleType())])), "lattice")
-
-    # the end is no word: it has its counted share, and a part of the new words' chance only where nothing was counted
-    end = np.where(n > 0, 0.0, 0.5)
-    unseen = [F.when(F.col("word") == F.lit(bytearray(_END)), float(end[i])).otherwise(F.exp(F.col("lattice")) * float(1 - end[i])) * float(new[i]) for i in range(parts)]
-    # natural logs of the mixture, and the base's log10
-    logs = [F.log(F.col(f"c{i}") * float((1 - new[i]) / max(n[i], 1)) + unseen[i] + F.lit(1e-300)).alias(f"l{i}") for i in range(parts)]
+    fields = [*counts.schema, *(T.StructField(f"l{i}", T.DoubleType()) for i in range(parts))]
+    scored = settle(counts.mapInArrow(_lattice_scores(pieces, spark.sparkContext.broadcast((weights, n, new))), T.StructType(fields)), "lattice")
+    # natural logs of the components, and the base's log10
+    logs = [F.col(f"l{i}") for i in range(parts)]
     base = F.log10((F.col(everything) + 0.5) / F.lit(total + 0.5 * (distinct + 1))).alias("lb")
     weighted = scored.select("word", (F.col(everything) > 0).cast("long").alias("k"), base, *logs, F.col(everything).alias("c"))
 
