@@ -32,10 +32,10 @@ from .shingles import shingle_set
 BAND = 1.7
 #: Rows of a bucket that one R-tree holds, and rows that search it at once.
 BLOCK = 1024
-#: Sets that are checked together in one task; larger clusters are checked pair by pair.
-CLUSTER = 20_000
-#: Up to so many needed documents their ids are broadcast (16 MB at most); beyond, both sides are shuffled.
-BROADCAST_IDS = 2_000_000
+#: Sets, and elements of sets, that are checked together in one task; larger clusters of candidate pairs are cut into blocks.
+CLUSTER, CLUSTER_ELEMENTS = 4_000, 4_000_000
+#: Up to so many ids, with one more number each, are broadcast (16 MB of data, some 40 MB as a hash table); beyond, both sides are shuffled.
+BROADCAST_IDS = 1_000_000
 
 
 def _band_edges() -> np.ndarray:
@@ -289,23 +289,15 @@ def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _sets(ids: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
-    """id, elements of the classes ``ids``: read from their representatives' texts, written once."""
+    """id, elements, n of the classes ``ids``: read from their representatives' texts, written once."""
     need = settle(ids.join(classes, "id").select("id", F.col("rep").alias("doc_id")), "need")
     few = need.count() <= BROADCAST_IDS
     rows = docs.join(F.broadcast(need) if few else need, "doc_id").select("id", F.col("text").cast("binary"))
-    return settle(rows.mapInArrow(_sets_of, "id long, elements array<long>").dropDuplicates(["id"]), "sets")
-
-
-def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Of ``pairs`` those whose sets meet the threshold, by exact intersection."""
-    left = sets.select(F.col("id").alias("a"), F.col("elements").alias("x"))
-    right = sets.select(F.col("id").alias("b"), F.col("elements").alias("y"))
-    both = pairs.join(left, "a").join(right, "b").select("a", "b", (F.size("x") + F.size("y")).alias("total"), F.size(F.array_intersect("x", "y")).alias("common"))
-    return both.filter(F.col("common") * 100 >= (F.col("total") - F.col("common")) * percent).select("a", "b")
+    return settle(rows.mapInArrow(_sets_of, "id long, elements array<long>").dropDuplicates(["id"]).withColumn("n", F.size("elements")), "sets")
 
 
 def _check_clusters(percent: int):
-    """Rows sorted by (cluster, kind): sets first, then pairs. Links that join what no link before has joined."""
+    """Rows sorted by (cluster, block, kind): sets first, then pairs. Links that join what no link of the block before has joined."""
 
     def links(sets: dict[int, np.ndarray], pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
         root = {i: i for i in sets}
@@ -334,12 +326,12 @@ def _check_clusters(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names, cluster, sets, pairs, out = ["a", "b"], None, {}, [], []
         for batch in batches:
-            lists = batch.column(4)
+            lists = batch.column(5)
             flat, at = lists.values.to_numpy(zero_copy_only=False), lists.offsets.to_numpy()
-            for i, (c, kind, a, b) in enumerate(zip(*(batch.column(k).to_pylist() for k in range(4)))):
-                if c != cluster:
+            for i, (c, block, kind, a, b) in enumerate(zip(*(batch.column(k).to_pylist() for k in range(5)))):
+                if (c, block) != cluster:
                     out += links(sets, pairs)
-                    cluster, sets, pairs = c, {}, []
+                    cluster, sets, pairs = (c, block), {}, []
                 if kind:
                     pairs.append((a, b))
                 else:
@@ -357,23 +349,29 @@ def _links_among(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links with the same components as all links among ``pairs`` (settled).
 
     Pairs are gathered by the components that they form themselves, and each set is sent once, to its
-    cluster. Clusters of more than CLUSTER sets are checked pair by pair instead.
+    cluster. The sets of a large cluster are dealt into parts, and its pairs into blocks of two
+    parts, so a task holds no more than two parts; a set goes to those blocks that have a pair of it.
     """
     groups = settle(components(pairs), "clusters")
-    large = groups.groupBy("component").count().filter(F.col("count") > CLUSTER).select(F.col("component").alias("cluster"))
-    large = settle(large, "large_clusters")
+    sizes = groups.join(sets.select(F.col("id").alias("node"), "n"), "node").groupBy("component").agg(F.count("*").alias("c"), F.sum("n").alias("n"))
+    parts = F.greatest(F.ceil(F.col("c") * 2 / CLUSTER), F.ceil(F.col("n") * 2 / CLUSTER_ELEMENTS)).cast("int")
+    large = settle(sizes.filter((F.col("c") > CLUSTER) | (F.col("n") > CLUSTER_ELEMENTS)).select(F.col("component").alias("cluster"), parts.alias("parts")), "large_clusters")
     few = groups.count() <= BROADCAST_IDS
     of = lambda name: (F.broadcast if few else lambda x: x)(groups.select(F.col("node").alias(name), F.col("component").alias("cluster")))
-    placed = pairs.join(of("a"), "a").select("cluster", "a", "b")
-    own = sets.join(of("id"), "id")
-    spare = large.take(1)
-    if spare:
-        rest = _linked(placed.join(large, "cluster", "left_semi").select("a", "b"), sets, percent)
-        placed, own = placed.join(large, "cluster", "left_anti"), own.join(large, "cluster", "left_anti")
+    placed = pairs.join(of("a"), "a").select("cluster", F.lit(0).alias("block"), "a", "b")
+    own = sets.join(of("id"), "id").select("cluster", F.lit(0).alias("block"), F.col("id").alias("a"), "elements")
+    if large.take(1):
+        cut = F.broadcast(large) if few else large  # fewer clusters than ids
+        part = lambda x: F.pmod(F.xxhash64(x, F.lit(11)), F.col("parts")).cast("int")
+        block = F.least(part("a"), part("b")) * F.col("parts") + F.greatest(part("a"), part("b"))
+        dealt = placed.drop("block").join(cut, "cluster").select("cluster", block.alias("block"), "a", "b")
+        wanted = dealt.select("cluster", "block", "a").union(dealt.select("cluster", "block", F.col("b").alias("a"))).distinct()
+        placed = placed.join(cut, "cluster", "left_anti").unionByName(dealt)
+        own = own.join(cut, "cluster", "left_anti").unionByName(wanted.join(sets.select(F.col("id").alias("a"), "elements"), "a"))
     none = F.lit(None).cast("array<bigint>")
-    rows = own.select("cluster", F.lit(0).alias("kind"), F.col("id").alias("a"), F.lit(0).cast("bigint").alias("b"), "elements").unionByName(placed.select("cluster", F.lit(1).alias("kind"), "a", "b", none.alias("elements")))
-    found = rows.repartition("cluster").sortWithinPartitions("cluster", "kind").mapInArrow(_check_clusters(percent), "a long, b long")
-    return found.unionByName(rest) if spare else found
+    zero = F.lit(0).cast("bigint")
+    rows = own.select("cluster", "block", F.lit(0).alias("kind"), "a", zero.alias("b"), "elements").unionByName(placed.select("cluster", "block", F.lit(1).alias("kind"), "a", "b", none.alias("elements")))
+    return rows.repartition("cluster", "block").sortWithinPartitions("cluster", "block", "kind").mapInArrow(_check_clusters(percent), "a long, b long")
 
 
 def _between(pairs: DataFrame, comp: DataFrame) -> DataFrame:
