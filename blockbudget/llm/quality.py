@@ -15,13 +15,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remainder
+from .common import remainder, unused
 from .labelled import attach_scores, bounded_sample, training_rows
 
 #: Words of a passage.
 PASSAGE = 48
 #: Labelled rows of each label that the model is fitted on, at most.
 SAMPLE = 4_000
+#: Passages of a labelled text that the model is fitted on, at most; evenly spaced over the whole text. Scores see all.
+FIT_PASSAGES = 256
 HIDDEN, GATES = 16, 8
 FEATURES = 14
 
@@ -75,14 +77,18 @@ def passages(text: bytes | None) -> np.ndarray:
     return np.stack(out, 1).astype(np.float32)
 
 
+def spaced(bag: np.ndarray) -> np.ndarray:
+    return bag if len(bag) <= FIT_PASSAGES else bag[np.linspace(0, len(bag) - 1, FIT_PASSAGES).astype(np.int64)]
+
+
 class AttentionModel:
-    """relu encoding, gated attention, logistic score; ragged bags lie one after another."""
+    """relu encoding, gated attention, logistic score; ragged bags lie one after another. Before it is fitted every score is one half."""
 
     def __init__(self, features: int = FEATURES, seed: int = 11):
         rng = np.random.default_rng(seed)
         draw = lambda *s: rng.normal(0, 1 / np.sqrt(s[0]), s)
         self.mean, self.scale = np.zeros(features), np.ones(features)
-        self.p = {"w": draw(features, HIDDEN), "b": np.zeros(HIDDEN), "v": draw(HIDDEN, GATES), "u": draw(HIDDEN, GATES), "a": draw(GATES), "c": draw(HIDDEN), "d": np.zeros(())}
+        self.p = {"w": draw(features, HIDDEN), "b": np.zeros(HIDDEN), "v": draw(HIDDEN, GATES), "u": draw(HIDDEN, GATES), "a": draw(GATES), "c": np.zeros(HIDDEN), "d": np.zeros(())}
 
     def _forward(self, x: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
         p, first = self.p, offsets[:-1]
@@ -117,6 +123,7 @@ class AttentionModel:
         everything = np.concatenate(bags)
         self.mean, self.scale = everything.mean(0), everything.std(0) + 1e-3
         rng, n = np.random.default_rng(seed), len(bags)
+        self.p["c"] = rng.normal(0, 1 / np.sqrt(HIDDEN), HIDDEN)
         share = np.clip(y.mean(), 0.05, 0.95)
         weights = np.where(y == 1, 0.5 / share, 0.5 / (1 - share))
         m = {k: np.zeros_like(v) for k, v in self.p.items()}
@@ -141,7 +148,7 @@ def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality") -> A
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [passages(t).tobytes() for t in batch.column(1).to_pylist()]
+            found = [spaced(passages(t)).tobytes() for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.binary()), batch.column(2)], ["doc_id", "bag", "y"])
 
     got = sample.mapInArrow(encode, "doc_id long, bag binary, y int").toArrow()
@@ -174,7 +181,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) ->
 
     Null, empty and white texts are one passage of zeros and get its score. Rows are scored one by
     one: repeated rows and null doc_ids come through; extra columns are ignored. Without
-    labelled rows the untrained model scores.
+    labelled rows every score is one half.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     scored = attach_scores(docs, ["doc_id"], "score", _scorer(docs, labels), binary=True)
@@ -183,4 +190,5 @@ def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) ->
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
     """Rows of ``docs``, with all their columns, whose score is at least ``threshold``."""
-    return attach_scores(docs, docs.columns, "_quality", _scorer(docs, labels), binary=True).filter(F.col("_quality") >= threshold).drop("_quality")
+    name = unused("_quality", docs.columns)
+    return attach_scores(docs, docs.columns, name, _scorer(docs, labels), binary=True).filter(F.col(name) >= threshold).drop(name)
