@@ -1,7 +1,8 @@
 """Toxicity by a factorization machine over hashed terms.
 
 Terms are lower-case words and their beginnings, hashed into buckets. All labelled training
-rows are counted; the buckets that tell the classes apart best are the machine's inputs. Its
+rows are counted; the buckets that tell the classes apart best are inputs of their own, and words of
+which no term is among them share hashed inputs, so that no word is left out. The machine's
 linear weights and pairwise interactions are learned from a bounded sample.
 """
 
@@ -17,12 +18,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remainder
+from .common import remainder, unused
 from .labelled import attach_scores, bounded_sample, training_rows
 
 BUCKETS = 1 << 20
-#: Buckets kept as inputs.
-INPUTS = 2048
+#: Buckets that are inputs of their own, and inputs that the other words share.
+INPUTS, SHARED = 2048, 2048
 #: Labelled rows of each class that the machine is fitted on, at most.
 SAMPLE = 12_000
 RANK = 6
@@ -39,6 +40,15 @@ def terms_of(chunk: str) -> list[int]:
     return out
 
 
+def inputs_of(chunk: str, place: dict[int, int]) -> list[int]:
+    """Inputs of the words in a chunk: those of their terms, or a shared one."""
+    out = []
+    for word in _LETTERS.findall(chunk):
+        own = [p for t in terms_of(word) if (p := place.get(t)) is not None]
+        out += own or [len(place) + zlib.crc32(word.encode(), 1) % SHARED]
+    return out
+
+
 class TermMemo(dict):
     """Chunk -> its inputs; with ``place`` None all its buckets."""
 
@@ -49,8 +59,7 @@ class TermMemo(dict):
     def __missing__(self, chunk: str) -> tuple[int, ...]:
         if len(self) > MEMO:
             self.clear()
-        found = terms_of(chunk)
-        self[chunk] = out = tuple(found) if self.place is None else tuple(p for t in found if (p := self.place.get(t)) is not None)
+        self[chunk] = out = tuple(terms_of(chunk)) if self.place is None else tuple(inputs_of(chunk, self.place))
         return out
 
     def of(self, text: str | None) -> list[int]:
@@ -142,7 +151,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tu
     encoded = rows.mapInArrow(encode, "doc_id long, inputs array<int>, y int")
     sample = bounded_sample(encoded.filter("y = 1"), SAMPLE).unionByName(bounded_sample(encoded.filter("y = 0"), SAMPLE)).toArrow()
     y = np.array(sample.column("y").to_pylist(), float)
-    model = FactorizationMachine(len(place))
+    model = FactorizationMachine(len(place) + SHARED)
     bags = [np.array(x, np.int64) for x in sample.column("inputs").to_pylist()]
     if len(bags):
         order = np.argsort(sample.column("doc_id").to_numpy(), kind="stable")
@@ -181,4 +190,5 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
     """Rows of ``docs``, with all their columns, whose score is below ``threshold``."""
-    return attach_scores(docs, docs.columns, "_toxicity", _scorer(docs, labels)).filter(F.col("_toxicity") < threshold).drop("_toxicity")
+    name = unused("_toxicity", docs.columns)
+    return attach_scores(docs, docs.columns, name, _scorer(docs, labels)).filter(F.col(name) < threshold).drop(name)
