@@ -29,6 +29,10 @@ BLOCKS = 2
 #: Neighbouring keys that a search looks into besides its own.
 PROBES = 7
 SCALE = 4.6
+#: Rows of a cell that a task holds at once; larger cells are cut into blocks.
+BLOCK = 2_000
+#: Up to so many large cells (24 bytes each) are broadcast.
+BROADCAST_CELLS = 500_000
 #: Sign bits of random projections that a pair may differ in (of 64; two vectors at 0.95 differ in 6.5 on average, deviation 2.4).
 MOST_BITS = 22
 
@@ -140,18 +144,23 @@ def _cells(probes: bool):
 
 
 def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows (key, ball, id, asks, bits) sorted by key: pairs of different balls that meet in a cell."""
+    """From rows (key, block, ball, id, asks, bits) sorted by key and block: pairs of different balls that meet there.
+
+    Every row searches those that don't ask. Signatures are compared some hundred rows at a time.
+    """
 
     def pairs(ball, ids, asks, bits):
-        base, ask = np.flatnonzero(~asks), np.flatnonzero(asks)
+        base = np.flatnonzero(~asks)
         if not len(base) or (ball == ball[0]).all():
             return np.empty((0, 2), np.int64)
-        out = []
-        for q in np.r_[base, ask]:  # linear in the rows of other balls
-            hit = base[ball[base] != ball[q]]
-            hit = hit[np.bitwise_count(bits[hit] ^ bits[q]) <= MOST_BITS]  # unsigned, as the count is of magnitudes
-            if len(hit):
-                out.append(np.stack([np.minimum(ids[hit], ids[q]), np.maximum(ids[hit], ids[q])], 1))
+        out, every = [], np.r_[base, np.flatnonzero(asks)]
+        for lo in range(0, len(every), 256):
+            q = every[lo : lo + 256]
+            near = np.bitwise_count(bits[q][:, None] ^ bits[base]) <= MOST_BITS  # unsigned, as the count is of magnitudes
+            i, j = np.nonzero(near & (ball[q][:, None] != ball[base]))
+            if len(i):
+                a, b = ids[q[i]], ids[base[j]]
+                out.append(np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0))
         return np.concatenate(out) if out else np.empty((0, 2), np.int64)
 
     held, found, count = None, [], 0
@@ -161,17 +170,17 @@ def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], ["a", "b"])
 
     def cut(held, last):
-        key = held[0]
-        edge = np.r_[0, np.flatnonzero(key[1:] != key[:-1]) + 1, len(key)]
+        key, block = held[:2]
+        edge = np.r_[0, np.flatnonzero((key[1:] != key[:-1]) | (block[1:] != block[:-1])) + 1, len(key)]
         stop = len(edge) - (1 if last else 2)
-        got = [pairs(*(c[a:b] for c in held[1:])) for a, b in zip(edge[:stop], edge[1 : stop + 1]) if b - a > 1]
+        got = [pairs(*(c[a:b] for c in held[2:])) for a, b in zip(edge[:stop], edge[1 : stop + 1]) if b - a > 1]
         return [g for g in got if len(g)], [c[edge[stop] :] for c in held]
 
     for batch in batches:
         if not batch.num_rows:
             continue
-        cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(5)]
-        cols[4] = cols[4].view(np.uint64)
+        cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(6)]
+        cols[5] = cols[5].view(np.uint64)
         held = cols if held is None else [np.concatenate(x) for x in zip(held, cols)]
         got, held = cut(held, False)
         found += got
@@ -202,6 +211,37 @@ def _checked(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
     return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(_cosines, "a long, b long, cos double")
 
 
+def _in_blocks(cells: DataFrame) -> DataFrame:
+    """Rows (key, ball, id, asks, bits) with a block: a large cell's members are dealt into blocks, and who searches goes to all of them.
+
+    A member searches its own block as a member, and those after it as one that asks, so that every two members meet once.
+    """
+    sizes = cells.filter("not asks").groupBy("key").count().filter(F.col("count") > BLOCK)
+    large = settle(sizes.select("key", F.ceil(F.col("count") / BLOCK).cast("int").alias("blocks")), "large_cells")
+    n = large.count()
+    if not n:
+        return cells.withColumn("block", F.lit(0))
+    own = F.pmod(F.xxhash64("id"), F.coalesce("blocks", F.lit(1))).cast("int")
+    first = F.when(F.col("asks"), 0).otherwise(F.col("own"))
+    rows = cells.join(F.broadcast(large) if n <= BROADCAST_CELLS else large, "key", "left").withColumn("own", own)
+    spread = rows.withColumn("block", F.explode(F.sequence(first, F.coalesce("blocks", F.lit(1)) - 1)))
+    return spread.select("key", "ball", "id", (F.col("asks") | (F.col("block") != F.col("own"))).alias("asks"), "bits", "block")
+
+
+def _to_leaders(own: DataFrame) -> DataFrame:
+    """(a, b): the least member of a cell, and each other member; cells with many rows get their leader by broadcast."""
+    leads = settle(own.groupBy("key").agg(F.min("id").alias("lead"), F.count("*").alias("c")).filter("c > 1"), "leads")
+    hot = leads.filter(F.col("c") > BLOCK).drop("c")
+    rows = own.select("key", "id")
+    n = hot.count()
+    if 0 < n <= BROADCAST_CELLS:
+        rest = rows.join(F.broadcast(hot.select("key")), "key", "left_anti").join(leads.filter(F.col("c") <= BLOCK).drop("c"), "key")
+        led = rest.unionByName(rows.join(F.broadcast(hot), "key"))
+    else:
+        led = rows.join(leads.drop("c"), "key")
+    return led.filter("lead < id").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
+
+
 def near_vectors(table: DataFrame, threshold: float = 0.95) -> DataFrame:
     """Per row: vec_id, n_links, component_id, kept (see the module's description).
 
@@ -221,7 +261,7 @@ def near_vectors(table: DataFrame, threshold: float = 0.95) -> DataFrame:
 
     # balls: leaders are the least members of cells
     own = vectors.select("id", "v").mapInArrow(_cells(False), "key long, id long, asks boolean, bits long")
-    led = own.join(own.groupBy("key").agg(F.min("id").alias("lead")), "key").filter("lead < id").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
+    led = _to_leaders(own)
     half = float(np.cos(np.arccos(threshold) / 2)) + 1e-6
     close = settle(_checked(led, vectors).filter(F.col("cos") >= half).select("a", "b"), "close")
     led_by = close.groupBy("b").agg(F.min("a").alias("lead"))
@@ -230,7 +270,8 @@ def near_vectors(table: DataFrame, threshold: float = 0.95) -> DataFrame:
     balls = settle(vectors.select("id", "copies").join(inside, F.col("id") == F.col("b"), "left").select("id", "copies", F.coalesce("ball", "id").alias("ball")), "balls")
 
     asked = vectors.select("id", "v").mapInArrow(_cells(True), "key long, id long, asks boolean, bits long").join(balls.select("id", "ball"), "id").select("key", "ball", "id", "asks", "bits")
-    met = asked.repartition("key").sortWithinPartitions("key").mapInArrow(_across, "a long, b long").distinct()
+    dealt = _in_blocks(asked).select("key", "block", "ball", "id", "asks", "bits").repartition("key", "block").sortWithinPartitions("key", "block")
+    met = dealt.mapInArrow(_across, "a long, b long").distinct()
     links = settle(_checked(met, vectors).filter(F.col("cos") >= threshold).select("a", "b"), "vec_links")
 
     # other vectors of the ball, of linked classes outside it
