@@ -24,6 +24,8 @@ from .common import bounded_batches, settle
 OPEN_BINS = 256
 #: Pieces that are put in order of size, largest first, before they are placed: a look-ahead within which small ones fill what large ones leave.
 WINDOW = 2 * OPEN_BINS
+#: Open bins when the bins that the first round left open are packed together.
+OPEN_AGAIN = 8192
 #: Leftover bins that one task packs in the second round.
 LEFTOVERS = 50_000
 #: Up to so many leftover bins are broadcast.
@@ -166,7 +168,7 @@ def _first_round(path: str, end_id: int, room: int):
 
 def _second_round(room: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fit, part = BestFit(room, 1 << 30), (1 << 62) + (TaskContext.get().partitionId() << 32)
+        fit, part = BestFit(room, OPEN_AGAIN), (1 << 62) + (TaskContext.get().partitionId() << 32)
         for batch in batches:
             rows = sorted(zip(batch.column(1).to_pylist(), batch.column(0).to_pylist()), reverse=True)
             placed = [(b, *fit.place(fill)) for fill, b in rows]
