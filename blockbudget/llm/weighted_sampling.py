@@ -15,11 +15,19 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import settle
+
 #: Samples of a fingerprint.
 SAMPLES = 40
-#: Rows that a range of doc_id aims at, and ranges at most.
+#: Rows that a range of doc_id aims at; ranges between two neighbouring quantiles are of equal width.
 RANGE_ROWS = 500
-MOST_RANGES = 16_384
+QUANTILES = 4_096
+#: Ranges whose successors are found together.
+GROUP = 4_096
+#: Up to so many ranges (some 60 bytes each) their last rows are found by broadcast.
+BROADCAST_RANGES = 500_000
+#: Partitions that the ranges are dealt to, at most.
+MOST_PARTITIONS = 65_536
 
 
 def _draws(h: Column, k: int) -> tuple[Column, Column, Column]:
@@ -59,29 +67,46 @@ def _place(key: Column, marks: list[int]) -> Column:
     return F.aggregate(F.lit(steps).cast("array<int>"), F.lit(0), ahead)
 
 
+def _ranges(rows: DataFrame) -> tuple[Column, int]:
+    """The range of a row, ascending in (doc_id, hash of the text) with null doc_ids first, and how many ranges there are."""
+    found = rows.agg(F.count("*").alias("n"), F.count("doc_id").alias("known"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).first()
+    unknown = -(-(found["n"] - found["known"]) // RANGE_ROWS)
+    parts = max(1, -(-found["known"] // RANGE_ROWS))
+    coarse = min(parts, QUANTILES)
+    fine = -(-parts // coarse)
+    marks = []
+    if coarse > 1:
+        steps = F.array(*[F.lit(i / coarse) for i in range(1, coarse)])
+        marks = sorted(set(rows.agg(F.percentile_approx("doc_id", steps, F.lit(10_000))).first()[0]))
+    low, high = found["low"] or 0, found["high"] or 0
+    at = _place(F.col("doc_id"), marks)
+    edge = lambda values: F.get(F.lit(values).cast("array<bigint>"), at).cast("double")
+    width = edge([*marks, high]) - edge([low, *marks]) + 1
+    step = F.floor((F.col("doc_id").cast("double") - edge([low, *marks])) / width * fine)
+    inside = at * fine + F.greatest(F.lit(0), F.least(F.lit(fine - 1), step))
+    by_text = F.least(F.lit(unknown - 1), F.floor((F.col("tie") * float(2.0**-64) + 0.5) * unknown))
+    return F.when(F.col("doc_id").isNull(), by_text).otherwise(inside + unknown).cast("long"), unknown + (len(marks) + 1) * fine
+
+
 def _dealt(docs: DataFrame) -> DataFrame:
     """Rows with their range and, in front of each range, the row before it; the first range begins with the last row of all."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    key = F.coalesce("doc_id", F.lit(-(1 << 63)))
-    count = rows.count()
-    parts = max(1, min(MOST_RANGES, -(-count // RANGE_ROWS)))
-    marks = []
-    if parts > 1:
-        steps = [i / parts for i in range(1, parts)]
-        marks = sorted(set(rows.agg(F.percentile_approx(key, F.array(*[F.lit(s) for s in steps]), F.lit(10_000))).first()[0]))
-    bucket = _place(key, marks)
-    rows = rows.withColumn("bucket", bucket).withColumn("tie", F.xxhash64("text"))
-    lasts = rows.groupBy("bucket").agg(F.max(key).alias("key"))
-    order = sorted(r["bucket"] for r in lasts.select("bucket").collect())
-    if not order:
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).withColumn("tie", F.xxhash64("text"))
+    bucket, ranges = _ranges(rows)
+    rows = rows.withColumn("bucket", bucket)
+    last = F.max(F.struct(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("key"), "tie")).alias("last")
+    lasts = settle(rows.groupBy("bucket").agg(last).withColumn("group", F.floor(F.col("bucket") / GROUP)), "range_ends")
+    firsts = sorted(r["first"] for r in lasts.groupBy("group").agg(F.min("bucket").alias("first")).collect())  # one of GROUP ranges
+    if not firsts:
         return rows.withColumn("ghost", F.lit(False))
-    after = F.create_map(*[F.lit(x) for a, b in zip(order, order[1:] + order[:1]) for x in (a, b)])
-    # as many rows as ranges
-    edge = rows.join(F.broadcast(lasts.withColumnRenamed("bucket", "of")), (F.col("bucket") == F.col("of")) & (key == F.col("key")))
-    edge = edge.withColumn("n", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("tie")))).filter("n = 1")
-    ghosts = edge.select("doc_id", "text", after[F.col("bucket")].alias("bucket"), "tie", F.lit(True).alias("ghost"))
+    heads = F.lit(firsts).cast("array<bigint>")
+    after = F.coalesce(F.lead("bucket").over(Window.partitionBy("group").orderBy("bucket")), F.get(heads, _place(F.col("bucket") + 1, firsts)), F.lit(firsts[0]))
+    ends = lasts.select(F.col("bucket").alias("of"), after.alias("after"), F.col("last.key").alias("end_key"), F.col("last.tie").alias("end_tie"))
+    same = (F.col("bucket") == F.col("of")) & (F.coalesce("doc_id", F.lit(-(1 << 63))) == F.col("end_key")) & (F.col("tie") == F.col("end_tie"))
+    edge = rows.join(F.broadcast(ends) if ranges <= BROADCAST_RANGES else ends, same)
+    edge = edge.dropDuplicates(["bucket"])  # rows that are the same in doc_id and text
+    ghosts = edge.select("doc_id", "text", "tie", F.col("after").alias("bucket"), F.lit(True).alias("ghost"))
     # many small partitions: each holds the counts of its own terms in memory
-    return rows.withColumn("ghost", F.lit(False)).unionByName(ghosts).repartition(parts, "bucket")
+    return rows.withColumn("ghost", F.lit(False)).unionByName(ghosts).repartition(min(ranges, MOST_PARTITIONS), "bucket")
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
