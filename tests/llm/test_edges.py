@@ -1,8 +1,11 @@
 """Nulls, empty and very long texts, ties, repeated rows, empty tables, clashing columns."""
 
+import time
+
 from blockbudget import _tokenizer_assets
 import pytest
-from cases import awkward, empty, labels
+from cases import awkward, docs, empty, labels
+from pyspark.sql import functions as F
 
 from blockbudget.llm import bpe, extraction, jaccard, lattice_hash, lattice_lm, line_spread, packing, quality, toxicity, weighted_sampling
 
@@ -55,6 +58,45 @@ def test_awkward_pages(spark):
     assert extraction.extract_text(df.limit(0)).count() == 0
 
 
+TRUNCATED = ["<div class='x" + "a" * n for n in (10, 40, 100_000)] + ["<b " * 40_000, "</a" * 40_000, '<a b="' * 30_000, "<a " + "= " * 40_000, "<b>" * 20_000 + "</i>" * 20_000, "<svg>" * 20_000, "<!--" * 30_000, "a <b and no end"]
+
+
+@pytest.mark.parametrize("tail", range(len(TRUNCATED)))
+def test_truncated_tags_take_linear_time(tail):
+    forest, began = extraction.Forest(), time.perf_counter()
+    forest.add("<p>kept text</p>" + TRUNCATED[tail])
+    assert time.perf_counter() - began < 3 and forest.clean_texts()[2] == "kept text"
+    assert "".join(forest.clean_texts()[3:]) == ("a" if tail == len(TRUNCATED) - 1 else "")
+
+
+@pytest.mark.parametrize("page", ["<html><head><title>t</title><p>told here</p>", "<head><meta x><link y>told here", "<head><script>var a;</script><article><p>told here"])
+def test_head_without_end(page):
+    forest = extraction.Forest()
+    forest.add(page)
+    assert "".join(forest.clean_texts()) == "told here"
+
+
+def test_clashing_columns_pass_through(spark):
+    names = ["d", "_doc", "_gone", "n_lines", "N_REMOVED", "_toxicity", "_quality", "first", "line", "need", "y"]
+    df = awkward(spark)
+    for k, name in enumerate(names):
+        df = df.withColumn(name, F.lit(f"mine {k}"))
+    for run in (lambda: line_spread.drop_boilerplate(df), lambda: toxicity.drop_toxic(df, labels(spark), 1.1), lambda: quality.keep_good(df, labels(spark), 0.0)):
+        out = run()
+        assert out.columns[: len(df.columns)] == df.columns and not {"_gone_", "_toxicity_", "_quality_"} & set(out.columns)
+        rows = out.collect()
+        assert len(rows) == df.count() and all(r[n] == f"mine {k}" for r in rows for k, n in enumerate(names))
+    assert line_spread.drop_boilerplate(df).columns[len(df.columns) :] == ["n_lines_", "n_removed_"]
+
+
+def test_lines_of_long_texts(spark):
+    """Texts of more lines than are held against their boilerplate at once."""
+    common = [f"a line that all the sites hold, number {i}" for i in range(900)]
+    rows = [(i, "\n".join(x for j, c in enumerate(common) for x in (f"own {i} {j}", c)), f"s{i}") for i in range(4)]
+    out = {r["doc_id"]: r for r in line_spread.drop_boilerplate(docs(spark, rows)).collect()}
+    assert out[0]["text"] == rows[0][1] and all(out[i]["text"] == "\n".join(f"own {i} {j}" for j in range(900)) and out[i]["n_removed"] == 900 for i in (1, 2, 3))
+
+
 def test_awkward_vectors(spark):
     one = [1.0] + [0.0] * 7
     near = [1.0, 0.01] + [0.0] * 6

@@ -147,6 +147,40 @@ def test_op2_lattice_sums_all_segmentations():
         assert lattice.log_probability(word.encode()) == pytest.approx(math.log(total("▁" + word)) + lattice.stop)
 
 
+def test_op2_document_scores(spark, monkeypatch):
+    """Every score from its definition: word arcs and piece paths of each component, components weighed by their documents."""
+    monkeypatch.setattr(lattice_lm, "LANGUAGES", 2)
+    words = ["sun", "moon", "rain", "thntble", "é日", "q" * 200]
+    rng = random.Random(2)
+    rows = [(i, " ".join(rng.choice(words[: 4 + i % 3]) for _ in range(rng.randint(0, 6))), "en" if i % 3 else "de") for i in range(30)]
+    held = next(i for i in range(1000, 1100) if remainder_of(i, 5) == 1)
+    df = spark.createDataFrame([*rows, (held, "unseen " + "z" * 150, None)], "doc_id long, text string, lang string")
+    got = {r["doc_id"]: r["score"] for r in lattice_lm.score_documents(df, PIECE).collect()}
+    learned = [(t.encode().split(), lang) for i, t, lang in df.collect() if remainder_of(i, 5) != 1]
+    model = lattice_lm.Lattice(PIECE)
+    pieces = model.segment_counts(sorted({w.decode() for ws, _ in learned for w in ws}))
+    lattice = lattice_lm.Lattice(PIECE, pieces)
+    tops = [k for k, _ in sorted(collections.Counter(x for _, x in learned if x).items(), key=lambda x: (-x[1], x[0]))[:2]]
+    groups = [[ws for ws, lang in learned if lang == x] for x in tops] + [[ws for ws, _ in learned]]
+    prior = [0.9 * len(g) / sum(map(len, groups[:-1])) for g in groups[:-1]] + [0.1]
+
+    def chance(ws, group):
+        count = collections.Counter(w for d in group for w in [*d, "end"])
+        n = sum(count.values())
+        new = (sum(c == 1 for c in count.values()) + 1) / (n + 2)
+        total = math.log((1 - new) * count["end"] / n)
+        for w in ws:
+            paths = math.log(new) + lattice.log_probability(w)
+            arc = math.log((1 - new) * count[w] / n) if count[w] else -math.inf
+            total += np.logaddexp(paths, arc)
+        return total
+
+    for i, t, _ in df.collect():
+        want = np.logaddexp.reduce([math.log(p) + chance(t.encode().split(), g) for p, g in zip(prior, groups)]) / math.log(10)
+        assert got[i] == pytest.approx(want, rel=1e-9)
+    assert got[held] < -150  # a long unseen word is as unlikely as its pieces
+
+
 # 3
 
 
@@ -191,6 +225,22 @@ def test_op3_near_copies_around_the_threshold(spark):
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_duplicates(df).collect()} == brute_components(made)
 
 
+def test_op3_large_clusters_in_blocks(spark, monkeypatch):
+    from blockbudget.llm import jaccard
+
+    monkeypatch.setattr(jaccard, "CLUSTER", 12)
+    rng = random.Random(8)
+    text = [f"w{i}" for i in range(80)]
+    made = {}
+    for k in range(70):
+        copy = list(text)
+        for _ in range(k % 3):
+            copy[rng.randrange(80)] = f"x{rng.randrange(40)}"
+        made[k] = " ".join(copy)
+    df = spark.createDataFrame(list(made.items()), "doc_id long, text string")
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_duplicates(df).collect()} == brute_components(made)
+
+
 @settings(max_examples=300, deadline=None)
 @given(st.integers(1, 400), st.integers(0, 60), st.integers(0, 60), st.integers(0, 10_000))
 def test_op3_similar_sets_share_a_key(n, less, more, seed):
@@ -231,6 +281,47 @@ def test_held_out_accuracy(spark, name, label, least):
     assert f1 > least
 
 
+def test_op4_scores_by_hand():
+    """Attention, passage by passage and unit by unit."""
+    from blockbudget.llm.quality import FEATURES, GATES, HIDDEN, AttentionModel
+
+    rng = np.random.default_rng(1)
+    bags = [rng.normal(size=(k, FEATURES)) for k in (1, 4, 9)]
+    model = AttentionModel()
+    assert list(model.score(np.concatenate(bags), np.array([0, 1, 5, 14]))) == [0.5] * 3
+    model.fit(bags * 10, np.array([1.0, 0.0, 1.0] * 10), epochs=2)
+    p = model.p
+    got = model.score(np.concatenate(bags), np.array([0, 1, 5, 14]))
+    for bag, score in zip(bags, got):
+        codes, raw = [], []
+        for x in (bag - model.mean) / model.scale:
+            h = [max(0.0, sum(x[f] * p["w"][f, k] for f in range(FEATURES)) + p["b"][k]) for k in range(HIDDEN)]
+            t = [math.tanh(sum(h[k] * p["v"][k, g] for k in range(HIDDEN))) for g in range(GATES)]
+            u = [1 / (1 + math.exp(-sum(h[k] * p["u"][k, g] for k in range(HIDDEN)))) for g in range(GATES)]
+            codes.append(h)
+            raw.append(math.exp(sum(a * b * c for a, b, c in zip(t, u, p["a"]))))
+        z = [sum(r * h[k] for r, h in zip(raw, codes)) / sum(raw) for k in range(HIDDEN)]
+        assert score == pytest.approx(1 / (1 + math.exp(-sum(a * b for a, b in zip(z, p["c"])) - p["d"])))
+
+
+def test_op8_scores_by_hand():
+    """Interactions, pair by pair."""
+    from blockbudget.llm.toxicity import SHARED, FactorizationMachine, TermMemo, terms_of
+
+    place = {t: i for i, t in enumerate(terms_of("awful group"))}
+    memo = TermMemo(place)
+    bags = [memo.of(t) for t in ("Awful GROUP of things", "", "awful, awful!", "none of these")]
+    assert len(bags[3]) == 3 and all(len(place) <= i < len(place) + SHARED for i in bags[3])  # no word is left out
+    machine = FactorizationMachine(len(place) + SHARED)
+    rng = np.random.default_rng(4)
+    machine.bias, machine.w, machine.v = -0.5, rng.normal(size=machine.w.shape), rng.normal(size=machine.v.shape)
+    flat = np.array([i for b in bags for i in b])
+    got = machine.logits(flat, np.r_[0, np.cumsum([len(b) for b in bags])])
+    for bag, z in zip(bags, got):
+        pairs = sum(float(machine.v[i] @ machine.v[j]) for i, j in itertools.combinations(bag, 2))
+        assert z == pytest.approx(machine.bias + sum(machine.w[i] for i in bag) + pairs)
+
+
 # 5
 
 
@@ -270,9 +361,9 @@ def test_op5_passages_on_few_sites(spark, small):
     assert sum("Four." in t for t in got.values()) == 4 and sum("Five." in t for t in got.values()) == 1
 
 
-def test_op5_few_sites_equals_brute_force(spark, small):
+def test_op5_equals_brute_force(spark, small):
     given_rows = [tuple(r) for r in table(spark, small, "documents").selectExpr("doc_id", "text", "coalesce(source, '')").collect()]
-    got = {r["doc_id"]: r["text"] for r in rows(spark, small, "op5_line_spread_few_sites")}
+    got = {r["doc_id"]: r["text"] for r in rows(spark, small, "op5_line_spread")}
     assert got == brute_lines(given_rows, lambda x: 3 if len(x.strip(" ")) >= 25 else 5)
 
 
@@ -294,6 +385,18 @@ def test_op6_links(spark):
     assert (found <= links).all() and found.sum() >= 0.98 * links.sum()
 
 
+def test_op6_large_cells_in_blocks(spark, monkeypatch):
+    from blockbudget.llm import lattice_hash
+
+    rng = np.random.default_rng(9)
+    x = np.concatenate([rng.normal(size=(1, 16)) + rng.normal(size=(120, 16)) * 0.12, rng.normal(size=(80, 16))])
+    df = spark.createDataFrame([(i, [float(c) for c in v]) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    whole = {tuple(r) for r in lattice_hash.near_vectors(df).collect()}
+    monkeypatch.setattr(lattice_hash, "BLOCK", 7)
+    assert {tuple(r) for r in lattice_hash.near_vectors(df).collect()} == whole
+    assert max(r[1] for r in whole) > 20
+
+
 # 7
 
 
@@ -402,6 +505,53 @@ def test_op10_error_of_a_row(spark, small, texts):
     assert {len(r["fingerprint"]) for r in got.values()} <= {0, 40 * 8}
 
 
+def test_op10_fingerprints_by_hand(spark, small, texts):
+    """Each sample from its definition: draws from the term's hash, the least value over all terms."""
+    import struct
+
+    import xxhash
+
+    from blockbudget.llm.weighted_sampling import SAMPLES
+
+    def signed(x):
+        return x - (1 << 64) if x >> 63 else x
+
+    def chain(h, k):
+        return xxhash.xxh64_intdigest(struct.pack("<i", k), xxhash.xxh64_intdigest(struct.pack("<q", h), 42))
+
+    got = {r["doc_id"]: r["fingerprint"] for r in rows(spark, small, "op10_weighted_sampling")}
+    same = total = 0
+    for i in sorted(texts, key=lambda i: len(texts[i]))[20:50]:
+        count = collections.Counter(texts[i].lower().split())
+        printed = ""
+        for k in range(SAMPLES):
+            values = []
+            for word, n in count.items():
+                h = signed(xxhash.xxh64_intdigest(word.encode(), 42))
+                one, two = chain(h, 2 * k), chain(h, 2 * k + 1)
+                r = -math.log(((one >> 32) + 0.5) * 2.0**-32 * (((one & 0xFFFFFFFF) + 0.5) * 2.0**-32))
+                c = math.log(-math.log(((two >> 40) + 0.5) * 2.0**-24 * (((two >> 16 & 0xFFFFFF) + 0.5) * 2.0**-24)))
+                t = math.floor(math.log(n) / r + ((two & 0xFFFF) + 0.5) * 2.0**-16)
+                values.append(c - r * (t - ((two & 0xFFFF) + 0.5) * 2.0**-16) - r)
+            printed += f"{xxhash.xxh64_intdigest(struct.pack('<d', min(values)), 42) & 0xFFFFFFFF:08x}"
+        same += sum(printed[8 * k : 8 * k + 8] == got[i][8 * k : 8 * k + 8] for k in range(SAMPLES))
+        total += SAMPLES
+    assert same >= 0.9 * total  # logarithms may differ in the last bit between the two machines
+
+
+def test_op10_many_ranges(spark, small, monkeypatch):
+    """Ranges within ranges, null ids dealt by text: the same rows as in one range."""
+    from pyspark.sql import functions as F
+
+    from blockbudget.llm import weighted_sampling
+
+    docs = table(spark, small, "documents").withColumn("doc_id", F.when(F.col("doc_id") % 5 != 0, F.col("doc_id") * F.col("doc_id")))
+    whole = sorted(map(str, weighted_sampling.fingerprints(docs).collect()))
+    for name, value in (("RANGE_ROWS", 3), ("QUANTILES", 7), ("GROUP", 4)):
+        monkeypatch.setattr(weighted_sampling, name, value)
+    assert sorted(map(str, weighted_sampling.fingerprints(docs).collect())) == whole
+
+
 def test_op10_is_native(spark, small):
     plan = QUERIES["op10_weighted_sampling"](spark, small)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
