@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from .common import settle
 
 #: Samples of a fingerprint.
-SAMPLES = 40
+SAMPLES = 64
 #: Rows that a range of doc_id aims at; ranges between two neighbouring quantiles are of equal width.
 RANGE_ROWS = 500
 QUANTILES = 4_096

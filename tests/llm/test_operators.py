@@ -501,8 +501,8 @@ def test_op10_error_of_a_row(spark, small, texts):
         half = len(texts[i]) // 2
         a, b = (collections.Counter(x.lower().split()) for x in (texts[i], texts[i][: len(texts[i]) - half] + texts[nxt][:half]))
         error.append(got[i]["near_edited"] - sum((a & b).values()) / sum((a | b).values()))
-    assert np.std(error) < 0.085 and np.mean(np.abs(error)) < 0.068
-    assert {len(r["fingerprint"]) for r in got.values()} <= {0, 40 * 8}
+    assert np.std(error) < 0.068 and np.mean(np.abs(error)) < 0.055
+    assert {len(r["fingerprint"]) for r in got.values()} <= {0, 64 * 8}
 
 
 def test_op10_fingerprints_by_hand(spark, small, texts):
