@@ -9,7 +9,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .kernels import REGISTRY, clean
+from .kernels import clean, kernel_of, text_entropy
+
+#: Points that are scored at once: a bound on a task's memory, whatever the size of a block.
+STACK_POINTS = 1 << 21
 
 
 def _stacks(batch: pa.RecordBatch, at: int):
@@ -20,18 +23,23 @@ def _stacks(batch: pa.RecordBatch, at: int):
     offsets = np.r_[0, np.cumsum(np.diff(column.offsets.to_numpy()))]
     for shape in set(dims):
         n = int(np.prod(shape)) if shape else 0
-        rows = np.array([i for i, d in enumerate(dims) if d == shape and n and offsets[i + 1] - offsets[i] == n], np.int64)
-        if len(rows):
-            yield rows, clean(np.stack([flat[offsets[i] : offsets[i] + n] for i in rows])), shape
+        every = np.array([i for i, d in enumerate(dims) if d == shape and n and offsets[i + 1] - offsets[i] == n], np.int64)
+        step = max(1, STACK_POINTS // max(n, 1))
+        for lo in range(0, len(every), step):
+            rows = every[lo : lo + step]
+            if rows[-1] - rows[0] + 1 == len(rows):  # neighbours: a view
+                yield rows, clean(flat[offsets[rows[0]] : offsets[rows[0]] + n * len(rows)].reshape(len(rows), n)), shape
+            else:
+                yield rows, clean(np.stack([flat[offsets[i] : offsets[i] + n] for i in rows])), shape
 
 
-def score(blocks: DataFrame, metrics: list[str] | tuple[str, ...], digits: int = 9) -> DataFrame:
+def score(blocks: DataFrame, metrics: list[str] | tuple[str, ...], known: tuple[float, float] | None = None, digits: int = 9) -> DataFrame:
     """frame, metric, block_id, score for each block and metric; the values are read once and dropped at once.
 
-    Blocks whose values are missing or don't fill their dims score 0, the least a block can.
-    Scores are rounded so that equal ones tie.
+    ``known`` is the variable's range, which histogram metrics need. Blocks whose values are missing or don't fill
+    their dims score 0, the least a block can. Scores are rounded so that equal ones tie.
     """
-    kernels: list[tuple[str, Callable]] = [(m, REGISTRY[m]) for m in metrics]
+    kernels: list[tuple[str, Callable]] = [(m, kernel_of(m, known)) for m in metrics]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -49,6 +57,33 @@ def score(blocks: DataFrame, metrics: list[str] | tuple[str, ...], digits: int =
     return narrow.mapInArrow(run, "frame int, metric string, block_id long, score double").withColumn("score", F.round("score", digits))
 
 
+def with_score(blocks: DataFrame, metric: str, known: tuple[float, float] | None = None, digits: int = 9) -> DataFrame:
+    """frame, block_id, dims, values, score: the score beside the payload, so that a cut decides on the spot and nothing is joined."""
+    kernel = kernel_of(metric, known)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            scores = np.zeros(batch.num_rows)
+            for rows, values, dims in _stacks(batch, 2):
+                scores[rows] = kernel(values, dims)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores)], [*batch.schema.names, "score"])
+
+    narrow = blocks.select(F.col("frame").cast("int"), F.col("block_id").cast("long"), F.col("dims").cast("array<int>"), F.col("values").cast("array<float>"))
+    return narrow.mapInArrow(run, "frame int, block_id long, dims array<int>, values array<float>, score double").withColumn("score", F.round("score", digits))
+
+
+def score_texts(texts: DataFrame, digits: int = 9) -> DataFrame:
+    """frame, block_id, score: byte entropy of one-dimensional blocks of bytes (frame, block_id, bytes); null texts score 0."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            scores = [text_entropy(batch.column(2).slice(lo, 256).to_pylist()) for lo in range(0, batch.num_rows, 256)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.concatenate(scores) if scores else np.zeros(0))], ["frame", "block_id", "score"])
+
+    narrow = texts.select(F.col("frame").cast("int"), F.col("block_id").cast("long"), F.col("bytes").cast("binary"))
+    return narrow.mapInArrow(run, "frame int, block_id long, score double").withColumn("score", F.round("score", digits))
+
+
 def range_native(blocks: DataFrame) -> DataFrame:
     """The value range inside whole-stage codegen: no Python, no shuffle."""
     v = F.col("values")

@@ -25,6 +25,20 @@ def _score_function(kernel):
     return F.pandas_udf(run, "double")
 
 
+def _ranged_function(kernel):
+    """The same with the variable's known range, one for all rows of a batch."""
+
+    def run(values: pd.Series, dims: pd.Series, low: pd.Series, high: pd.Series) -> pd.Series:
+        out = np.zeros(len(values))
+        for i, (v, d, lo, hi) in enumerate(zip(values, dims, low, high)):
+            if len(v) == int(np.prod(d)):
+                out[i] = kernel(kernels.clean(np.asarray(v, np.float32)[None]), tuple(d), low=lo, high=hi)[0]
+        return pd.Series(out)
+
+    run.__annotations__ = {"values": pd.Series, "dims": pd.Series, "low": pd.Series, "high": pd.Series, "return": pd.Series}
+    return F.pandas_udf(run, "double")
+
+
 class Triangles:
     """One row a triangle of the surface of (values, dims) at a level."""
 
@@ -36,10 +50,12 @@ class Triangles:
 
 
 def register(spark: SparkSession) -> None:
-    """byte_entropy, interp_mse, hist_entropy, value_range, block_variance (values, dims); next_percent; triangles."""
-    for name, kernel in (("byte_entropy", kernels.byte_entropy), ("interp_mse", kernels.interpolation_error), ("hist_entropy", kernels.histogram_entropy), ("value_range", kernels.value_range), ("block_variance", kernels.variance)):
+    """byte_entropy, interp_mse, value_range, block_variance (values, dims); hist_entropy (values, dims, low, high); next_percent; triangles."""
+    for name, kernel in (("byte_entropy", kernels.byte_entropy), ("interp_mse", kernels.interpolation_error), ("value_range", kernels.value_range), ("block_variance", kernels.variance)):
         spark.udf.register(name, _score_function(kernel))
 
+    spark.udf.register("hist_entropy", _ranged_function(kernels.histogram_entropy))
+
     # a SQL function, so that it is inlined and stays in codegen
     spark.sql(
         """CREATE OR REPLACE TEMPORARY FUNCTION next_percent(target DOUBLE, t0 DOUBLE, p0 DOUBLE, t1 DOUBLE, p1 DOUBLE) RETURNS DOUBLE

@@ -33,6 +33,12 @@ class Grid:
         bx, by, bz = self.block
         return (x % bx + F.lit(bx) * (y % by + F.lit(by) * (z % bz))).cast("int")
 
+    def owner(self, block_id: Column, ranks: tuple[int, int]) -> Column:
+        """Owner of a block on a px x py rank grid over x and y: regular, and blind to content."""
+        px, py = ranks
+        nx, ny, _ = self.blocks
+        return (F.floor(block_id % nx * px / nx) + F.lit(px) * F.floor(F.floor(block_id / nx) % ny * py / ny)).cast("int")
+
     def origin(self, block_id: Column) -> tuple[Column, Column, Column]:
         nx, ny, _ = self.blocks
         bx, by, bz = self.block
@@ -64,11 +70,7 @@ def to_points(blocks: DataFrame, grid: Grid) -> DataFrame:
 
 
 def assign_owner(df: DataFrame, grid: Grid, ranks: tuple[int, int]) -> DataFrame:
-    """Owner of a block on a px x py rank grid over x and y: regular, and blind to content."""
-    px, py = ranks
-    nx, ny, _ = grid.blocks
-    bx, by = F.col("block_id") % nx, F.floor(F.col("block_id") / nx) % ny
-    return df.withColumn("owner", (F.floor(bx * px / nx) + F.lit(px) * F.floor(by * py / ny)).cast("int"))
+    return df.withColumn("owner", grid.owner(F.col("block_id"), ranks))
 
 
 def assign_owner_linear(df: DataFrame, ranks: int) -> DataFrame:

@@ -9,10 +9,18 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def _hash_key(seed: int) -> Column:
+#: Up to so many blocks (16 bytes each) a plan is broadcast.
+BROADCAST_PLAN = 2_000_000
+
+
+def hash_key(seed: int) -> Column:
     return F.md5(F.concat(F.lit(f"{seed}:"), F.col("block_id").cast("string")))
 
 
+def hash_rank(ranks: int, seed: int = 7) -> Column:
+    return F.pmod(F.xxhash64("block_id", F.lit(seed)), F.lit(ranks)).cast("int")
+
+
 def place(ranked: DataFrame, how: str, ranks: int, seed: int = 7, load: str = "load") -> DataFrame:
     """+ dst. ``ranked`` has frame, block_id, owner, pos and n.
 
@@ -25,7 +33,7 @@ def place(ranked: DataFrame, how: str, ranks: int, seed: int = 7, load: str = "l
     if how == "none":
         return ranked.withColumn("dst", F.col("owner").cast("int"))
     if how == "random":
-        line = per.orderBy(_hash_key(seed), "block_id")
+        line = per.orderBy(hash_key(seed), "block_id")
         return ranked.withColumn("dst", ((F.row_number().over(line) - 1) % ranks).cast("int"))
     if how == "deal":
         return ranked.withColumn("dst", ((F.col("n") - F.col("pos")) % ranks).cast("int"))
@@ -33,7 +41,7 @@ def place(ranked: DataFrame, how: str, ranks: int, seed: int = 7, load: str = "l
         turn = (F.col("n") - F.col("pos")) % (2 * ranks)
         return ranked.withColumn("dst", F.least(turn, F.lit(2 * ranks - 1) - turn).cast("int"))
     if how == "queue":
-        return ranked.withColumn("dst", F.pmod(F.xxhash64("block_id", F.lit(seed)), F.lit(ranks)).cast("int"))
+        return ranked.withColumn("dst", hash_rank(ranks, seed))
     if how == "greedy":
         return _greedy(ranked, ranks, load)
     if how == "sticky":
@@ -81,6 +89,11 @@ def transfers(plan: DataFrame, block_bytes: int, reduced_bytes: int) -> DataFram
 
 
 def apply_plan(blocks: DataFrame, plan: DataFrame, ranks: int) -> DataFrame:
-    """Moves the payload once: partition r of the result holds the blocks of rank r (one frame at a time)."""
+    """Moves the payload once: partition r of the result holds the blocks of rank r (one frame at a time).
+
+    The plan goes to the payload by broadcast while it is small; a larger one is dealt by block ids, which costs a
+    second move of the payload, so prefer a placement that needs no plan (``queue``) there.
+    """
     narrow = plan.select("frame", "block_id", "dst")
-    return blocks.join(narrow, ["frame", "block_id"]).repartitionById(ranks, F.col("dst"))
+    few = narrow.count() <= BROADCAST_PLAN
+    return blocks.join(F.broadcast(narrow) if few else narrow, ["frame", "block_id"]).repartitionById(ranks, F.col("dst"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -10,6 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.cases import cell_cases, segment_counts, triangle_counts, triangles
+from ..functions.kernels import lattice_weights
 from ..functions.scores import _stacks
 
 
@@ -38,6 +40,50 @@ def iso_load(blocks: DataFrame, levels: tuple[float, ...] = (45.0,)) -> DataFram
     return _narrow(blocks).mapInArrow(run, "frame int, block_id long, level double, cells long, tris long")
 
 
+def iso_loads_both_ways(blocks: DataFrame, level: float = 45.0) -> DataFrame:
+    """frame, block_id, cells, tris, small_cells, small_tris: loads of 3-D blocks as they are and as their corners, in one scan."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = triangle_counts()
+        for batch in batches:
+            out = np.zeros((4, batch.num_rows), np.int64)
+            for rows, v, dims in _stacks(batch, 2):
+                if len(dims) != 3 or min(dims) < 2:
+                    continue
+                corners = v[:, lattice_weights(dims)[0]]
+                for k, cases in ((0, cell_cases(v, dims, level)), (2, cell_cases(corners, (2, 2, 2), level))):
+                    out[k, rows] = ((cases > 0) & (cases < len(table) - 1)).sum(1)
+                    out[k + 1, rows] = table[cases].sum(1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *map(pa.array, out)], ["frame", "block_id", "cells", "tris", "small_cells", "small_tris"])
+
+    return _narrow(blocks).mapInArrow(run, "frame int, block_id long, cells long, tris long, small_cells long, small_tris long")
+
+
+def render_ranks(moved: DataFrame, level: float = 45.0) -> DataFrame:
+    """One row a rank that has blocks: rank, blocks, tris and the seconds its surface took, timed where it is drawn.
+
+    ``moved``: frame, block_id, dst, lattice, values, dealt so that a partition is a rank.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seconds, blocks, tris, rank = 0.0, 0, 0, None
+        for batch in batches:
+            began = time.perf_counter()
+            for rows, v, dims in _stacks(batch, 2):
+                if len(dims) == 3 and min(dims) >= 2:
+                    for one in v:
+                        if one.max() > level >= one.min():
+                            tris += len(triangles(one, dims, level))
+            seconds += time.perf_counter() - began
+            blocks += batch.num_rows
+            rank = batch.column(4)[0].as_py() if batch.num_rows else rank
+        if blocks:
+            yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in ((rank, pa.int32()), (blocks, pa.int64()), (tris, pa.int64()), (seconds, pa.float64()))], ["rank", "blocks", "tris", "seconds"])
+
+    narrow = moved.select(F.col("frame").cast("int"), F.col("block_id").cast("long"), F.col("lattice").cast("array<int>"), F.col("values").cast("array<float>"), F.col("dst").cast("int"))
+    return narrow.mapInArrow(run, "rank int, blocks long, tris long, seconds double")
+
+
 def isosurface(blocks: DataFrame, level: float = 45.0) -> DataFrame:
     """One row a triangle: frame, block_id, three vertices as (x, y, z) in the block's index space."""
     point = "struct<x:double,y:double,z:double>"

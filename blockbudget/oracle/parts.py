@@ -66,10 +66,11 @@ part(
 part("hour_cells", ("hour_points",), "SELECT frame, x // 4 + 6 * (y // 4) AS block_id, x % 4 + 4 * (y % 4) AS i, v FROM hour_points")
 
 #: Known ranges of the lenses, for histograms.
-RANGES = {"storm": (-60, 80), "vec": (-60, 80), "ship": (0, 105000), "hour": (0, 600)}
+RANGES = {"storm": (-60, 80), "vec": (-1, 1), "ship": (0, 105000), "hour": (0, 600)}
+SIX = ("value_range", "variance", "hist_entropy", "byte_entropy", "interp_mse", "predictive_coder")
 
 
-def metric_text(metric: str, cells: str, low: float = -60, high: float = 80, bins: int = 256) -> str:
+def metric_text(metric: str, cells: str, low: float = -60, high: float = 80, bins: int = 256, plane: bool = False) -> str:
     """frame, block_id, score of a metric over a part of cells; unrounded."""
     if metric == "value_range":
         return f"SELECT frame, block_id, max(v) - min(v) AS score FROM {cells} GROUP BY ALL"
@@ -82,31 +83,38 @@ def metric_text(metric: str, cells: str, low: float = -60, high: float = 80, bin
         return f"""SELECT frame, block_id, -sum(c / n * log2(c / n)) AS score FROM (SELECT *, sum(c) OVER (PARTITION BY frame, block_id, k) AS n FROM
       (SELECT frame, block_id, k, (bits)[8 * k + 1 : 8 * k + 8] AS byte, count(*)::DOUBLE AS c FROM (SELECT frame, block_id, v::FLOAT::BIT::VARCHAR AS bits FROM {cells}), range(4) AS r(k) GROUP BY ALL)) GROUP BY frame, block_id"""
     if metric == "interp_mse":
-        axes = [("i % 4", 1), ("i // 4 % 4", 4), ("i // 16", 16)]
+        axes = [("i % 4", 1), ("i // 4 % 4", 4), ("i // 16", 16)][: 2 if plane else 3]
         terms = []
-        for corner in range(8):
+        for corner in range(2 ** len(axes)):
             w = " * ".join(f"(({a}) / 3.0)" if corner >> k & 1 else f"(1 - ({a}) / 3.0)" for k, (a, _) in enumerate(axes))
             at = sum(3 * s for k, (_, s) in enumerate(axes) if corner >> k & 1)
             terms.append(f"{w} * vals[{at + 1}]")
         gap = "v - (" + " + ".join(terms) + ")"
-        return f"""SELECT frame, block_id, avg(({gap}) * ({gap})) AS score FROM (SELECT frame, block_id, vals, unnest(range(64)) AS i, unnest(vals) AS v
+        return f"""SELECT frame, block_id, avg(({gap}) * ({gap})) AS score FROM (SELECT frame, block_id, vals, unnest(range(len(vals))) AS i, unnest(vals) AS v
       FROM (SELECT frame, block_id, list(v ORDER BY i) AS vals FROM {cells} GROUP BY frame, block_id)) GROUP BY frame, block_id"""
+    if metric == "predictive_coder":
+        axes = [("i % 4", 1), ("i // 4 % 4", 4), ("i // 16", 16)]
+        terms = []
+        for corner in range(8):
+            used = [axes[k] for k in range(3) if corner >> k & 1]
+            near = " AND ".join(f"{a} > 0" for a, _ in used) or "true"
+            terms.append(f"{'-' if len(used) % 2 else '+'} CASE WHEN {near} THEN us[i + 1 - {sum(s for _, s in used)}] ELSE 0 END")
+        return f"""SELECT frame, block_id, sum(5 + CASE WHEN r = 0 THEN 0 ELSE length(bin(abs(r))) + 1 END) / (32.0::DOUBLE * count(*)) AS score FROM (
+      SELECT frame, block_id, ({' '.join(terms)})::BIGINT AS r FROM (SELECT frame, block_id, us, unnest(range(len(us))) AS i FROM (
+      SELECT frame, block_id, list(CASE WHEN s >= 0 THEN s + 2147483648 ELSE -1 - s END ORDER BY i) AS us FROM (SELECT frame, block_id, i, v::FLOAT::BIT::INTEGER::BIGINT AS s FROM {cells}) GROUP BY frame, block_id))) GROUP BY frame, block_id"""
     raise ValueError(metric)
 
 
 for _lens in ("storm", "vec", "ship", "hour"):
-    for _metric in ("value_range", "variance", "hist_entropy", "byte_entropy", "interp_mse"):
-        if _lens == "hour" and _metric == "interp_mse":
-            continue
+    for _metric in SIX:
         _lo, _hi = RANGES[_lens]
-        part(f"{_lens}_{_metric}", (f"{_lens}_cells",), f"SELECT frame, '{_metric}' AS metric, block_id, round(score, 9) AS score FROM ({metric_text(_metric, f'{_lens}_cells', -60, 80)})")
+        part(f"{_lens}_{_metric}", (f"{_lens}_cells",), f"SELECT frame, '{_metric}' AS metric, block_id, round(score, 9) AS score FROM ({metric_text(_metric, f'{_lens}_cells', _lo, _hi, plane=_lens == 'hour')})")
 
 _ORDER = "row_number() OVER (PARTITION BY frame, metric ORDER BY score, block_id) AS pos, count(*) OVER (PARTITION BY frame, metric) AS n"
-for _lens in ("storm", "vec"):
-    part(f"{_lens}_ranked_five", tuple(f"{_lens}_{m}" for m in ("value_range", "variance", "hist_entropy", "byte_entropy", "interp_mse")), f"SELECT *, {_ORDER} FROM (" + " UNION ALL ".join(f"SELECT * FROM {_lens}_{m}" for m in ("value_range", "variance", "hist_entropy", "byte_entropy", "interp_mse")) + ")")
+for _lens in ("storm", "vec", "ship"):
+    part(f"{_lens}_ranked_six", tuple(f"{_lens}_{m}" for m in SIX), f"SELECT *, {_ORDER} FROM (" + " UNION ALL ".join(f"SELECT * FROM {_lens}_{m}" for m in SIX) + ")")
     part(f"{_lens}_ranked", (f"{_lens}_variance",), f"SELECT *, {_ORDER} FROM {_lens}_variance")
-    part(f"{_lens}_pairs", (f"{_lens}_ranked_five",), f"SELECT a.frame, a.block_id, a.metric AS metric_a, b.metric AS metric_b, a.pos AS pos_a, b.pos AS pos_b, a.n FROM {_lens}_ranked_five a JOIN {_lens}_ranked_five b ON a.frame = b.frame AND a.block_id = b.block_id AND a.metric < b.metric")
-part("storm_ranked_range", ("storm_value_range",), f"SELECT *, {_ORDER} FROM storm_value_range")
+    part(f"{_lens}_pairs", (f"{_lens}_ranked_six",), f"SELECT a.frame, a.block_id, a.metric AS metric_a, b.metric AS metric_b, a.pos AS pos_a, b.pos AS pos_b, a.n FROM {_lens}_ranked_six a JOIN {_lens}_ranked_six b ON a.frame = b.frame AND a.block_id = b.block_id AND a.metric < b.metric")
 part("storm_ranked_bytes", ("storm_byte_entropy",), f"SELECT *, {_ORDER} FROM storm_byte_entropy")
 part("storm_lists", ("storm_cells",), "SELECT frame, block_id, list(v ORDER BY i) AS vals FROM storm_cells GROUP BY frame, block_id")
 
@@ -115,16 +123,19 @@ def code(base: str, level: float, steps: tuple[int, ...]) -> str:
     return " + ".join(f"{1 << k} * (vals[1 + {base} + {s}] > {level})::INTEGER" for k, s in enumerate(steps))
 
 
-def load_text(level: float) -> str:
+def load_text(level: float, lists: str = "storm_lists") -> str:
     tri = "[" + ", ".join(map(str, triangle_counts())) + "]"
     return f"""SELECT frame, block_id, sum((code > 0 AND code < 255)::INTEGER)::BIGINT AS cells, sum(({tri})[code + 1])::BIGINT AS tris
-  FROM (SELECT frame, block_id, {code('b', level, (0, 1, 4, 5, 16, 17, 20, 21))} AS code FROM storm_lists, (SELECT x + 4 * y + 16 * z AS b FROM range(3) p(x), range(3) q(y), range(3) r(z))) GROUP BY frame, block_id"""
+  FROM (SELECT frame, block_id, {code('b', level, (0, 1, 4, 5, 16, 17, 20, 21))} AS code FROM {lists}, (SELECT x + 4 * y + 16 * z AS b FROM range(3) p(x), range(3) q(y), range(3) r(z))) GROUP BY frame, block_id"""
 
 
 part("storm_load", ("storm_lists",), load_text(45))
 part("storm_small_load", ("storm_lists",), f"SELECT frame, block_id, (code > 0 AND code < 255)::BIGINT AS cells, ([{', '.join(map(str, triangle_counts()))}])[code + 1]::BIGINT AS tris FROM (SELECT frame, block_id, {code('0', 45, (0, 3, 12, 15, 48, 51, 60, 63))} AS code FROM storm_lists)")
 part("storm_costs", ("storm_load", "storm_small_load"), "SELECT f.frame, f.block_id, f.cells * 10000 + f.tris * 40000 + 6400 AS full_cost, s.cells * 10000 + s.tris * 40000 + 800 AS small_cost FROM storm_load f JOIN storm_small_load s ON f.frame = s.frame AND f.block_id = s.block_id")
 
+part("ship_lists", ("ship_cells",), "SELECT frame, block_id, list(v ORDER BY i) AS vals FROM ship_cells GROUP BY frame, block_id")
+part("ship_costs", ("ship_lists",), f"SELECT frame, block_id, cells * 10000 + tris * 40000 + 6400 AS full_cost FROM ({load_text(45000, 'ship_lists')})")
+
 OWNER = {4: "(block_id % 10) * 2 // 10 + 2 * ((block_id // 10 % 10) * 2 // 10)", 25: "(block_id % 10) * 5 // 10 + 5 * ((block_id // 10 % 10) * 5 // 10)", 100: "block_id % 100"}
 
 
@@ -169,3 +180,22 @@ def control_text(places: tuple[str, ...], fractions: tuple[float, ...]) -> str:
     FROM (SELECT *, {after} AS after FROM loop) l JOIN storm_surface s ON s.place = l.place AND s.frame = l.frame + 1 AND s.p = floor(l.after + 0.5)::BIGINT
   )
 SELECT place, fraction, frame::INTEGER AS frame, p, round(t, 6) AS t, round(target, 6) AS target, {branch} AS branch, floor({after} + 0.5)::DOUBLE AS p_next FROM loop"""
+
+
+def placements_text(ranked: str, costs: str, owner: dict[int, str], size: str) -> str:
+    """Times, imbalance and bytes of the three placements with nothing reduced, for every metric of a ranked part and rank count."""
+    owners = "CASE ranks " + " ".join(f"WHEN {r} THEN {t}" for r, t in owner.items()) + " END"
+    counts = ", ".join(f"({r})" for r in owner)
+    return f"""SELECT place, metric, ranks, avg_s, min_s, max_s, dev_s, imbalance, bytes_moved, round(max(CASE WHEN place = 'none' THEN avg_s END) OVER (PARTITION BY metric, ranks) / avg_s, 6) AS speedup FROM (
+  SELECT place, metric, ranks, round(avg(s), 6) AS avg_s, round(min(s), 6) AS min_s, round(max(s), 6) AS max_s, round(stddev_pop(s), 6) AS dev_s, round(avg(uneven), 6) AS imbalance, round(avg(moved), 6) AS bytes_moved FROM (
+  SELECT place, metric, ranks, frame, (max(w) + 1000000) / 1e6 AS s, max(w) / (sum(w)::DOUBLE / ranks) AS uneven, sum(moved)::DOUBLE AS moved FROM (
+  SELECT place, metric, ranks, p.frame, dst, sum(full_cost)::BIGINT AS w, sum(CASE WHEN owner <> dst THEN {size} ELSE 0 END) AS moved FROM (
+  SELECT *, CASE place WHEN 'none' THEN owner WHEN 'random' THEN (rr - 1) % ranks ELSE (n - pos) % ranks END AS dst FROM (
+  SELECT *, {owners} AS owner FROM (SELECT *, row_number() OVER (PARTITION BY frame, metric ORDER BY md5('7:' || block_id::VARCHAR), block_id) AS rr FROM {ranked}), (VALUES {counts}) AS k(ranks)), (VALUES ('none'), ('random'), ('deal')) AS h(place)
+  ) p JOIN {costs} c ON p.frame = c.frame AND p.block_id = c.block_id GROUP BY place, metric, ranks, p.frame, dst) GROUP BY place, metric, ranks, frame) GROUP BY place, metric, ranks)"""
+
+
+def bytes_text(source: str) -> str:
+    """frame, block_id, score: entropy of the bytes of a (frame, block_id, kind, text) query."""
+    return f"""SELECT kind, frame, block_id, round(coalesce(-sum(c / n * log2(c / n)), 0), 9) AS score FROM (SELECT *, sum(c) OVER (PARTITION BY kind, frame, block_id) AS n FROM (
+      SELECT kind, frame, block_id, h[2 * j + 1 : 2 * j + 2] AS b, count(*)::DOUBLE AS c FROM (SELECT kind, frame, block_id, h, unnest(range(len(h) // 2)) AS j FROM (SELECT *, hex(encode(text)) AS h FROM ({source}))) GROUP BY ALL)) GROUP BY kind, frame, block_id"""

@@ -98,8 +98,13 @@ class StepClock:
         yield
         self.steps.append((frame, step, time.perf_counter() - began))
 
+    def add(self, frame: int, step: str, seconds: float) -> None:
+        """A time that was taken elsewhere, within another step."""
+        self.steps.append((frame, step, seconds))
+
     def seconds(self, frame: int, measure: str = "pipeline") -> float:
-        return sum(s for f, name, s in self.steps if f == frame and (measure == "pipeline" or name == "render"))
+        """The rendering alone, or all steps; the slowest rank's rendering lies within another step."""
+        return sum(s for f, name, s in self.steps if f == frame and (name == "render") == (measure == "render"))
 
 
 def drain(df: DataFrame) -> None:

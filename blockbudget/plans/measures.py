@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .control import CostModel
 
 
-def block_costs(load: DataFrame, reduced_load: DataFrame, points: int, reduced_points: int = 8, model: CostModel = CostModel()) -> DataFrame:
-    """frame, block_id, full, small: microseconds of a block as it is and reduced."""
-    full = load.select("frame", "block_id", model.block_cost(F.col("cells"), F.col("tris"), F.lit(points)).alias("full"))
-    small = reduced_load.select("frame", "block_id", model.block_cost(F.col("cells"), F.col("tris"), F.lit(reduced_points)).alias("small"))
-    return full.join(small, ["frame", "block_id"])
+def block_costs(loads: DataFrame, points: int, reduced_points: int = 8, model: CostModel = CostModel()) -> DataFrame:
+    """frame, block_id, full, small: microseconds of a block as it is and reduced, from its loads both ways."""
+    full = model.block_cost(F.col("cells"), F.col("tris"), F.lit(points)).alias("full")
+    small = model.block_cost(F.col("small_cells"), F.col("small_tris"), F.lit(reduced_points)).alias("small")
+    return loads.select("frame", "block_id", full, small)
 
 
 def cost_surface(placed: DataFrame, costs: DataFrame, keys: tuple[str, ...] = (), model: CostModel = CostModel()) -> DataFrame:
@@ -76,12 +78,29 @@ def spearman(pairs: DataFrame) -> DataFrame:
     return pairs.groupBy("frame", "metric_a", "metric_b").agg(F.round(1 - 6 * F.sum(d * d) / (n * (n * n - 1)), 6).alias("spearman"))
 
 
+def inversions(order: np.ndarray) -> int:
+    """Pairs that stand in falling order, by merging sorted halves."""
+    if len(order) < 2:
+        return 0
+    if len(order) <= 64:
+        return int(np.triu(order[:, None] > order, 1).sum())
+    half = len(order) // 2
+    left, right = np.sort(order[:half]), order[half:]
+    return inversions(order[:half]) + inversions(right) + int((half - np.searchsorted(left, right, "right")).sum())
+
+
 def kendall(pairs: DataFrame) -> DataFrame:
-    """Share of concordant minus discordant block pairs; for frames of some hundred blocks."""
-    k = ["frame", "metric_a", "metric_b"]
-    other = pairs.select(*k, F.col("block_id").alias("other"), F.col("pos_a").alias("oa"), F.col("pos_b").alias("ob"))
-    both = pairs.join(other, k).filter("block_id < other")
-    return both.groupBy(*k).agg(F.round(F.avg(F.sign((F.col("pos_a") - F.col("oa")) * (F.col("pos_b") - F.col("ob"))).cast("double")), 6).alias("kendall"))
+    """Share of concordant minus discordant block pairs, from the inversions of one order in the other; positions do not tie."""
+
+    def run(table: pa.Table) -> pa.Table:
+        b = table.column("pos_b").to_numpy()[np.argsort(table.column("pos_a").to_numpy())]
+        n = len(b)
+        tau = 1 - 4 * inversions(b) / (n * (n - 1)) if n > 1 else None
+        return pa.table({"frame": table.column("frame").slice(0, 1), "metric_a": table.column("metric_a").slice(0, 1), "metric_b": table.column("metric_b").slice(0, 1), "kendall": pa.array([tau], pa.float64())})
+
+    narrow = pairs.select(F.col("frame").cast("int"), "metric_a", "metric_b", "pos_a", "pos_b")
+    found = narrow.groupBy("frame", "metric_a", "metric_b").applyInArrow(run, "frame int, metric_a string, metric_b string, kendall double")
+    return found.withColumn("kendall", F.round("kendall", 6))
 
 
 def top_jaccard(pairs: DataFrame, n: Column, share: float = 0.1) -> DataFrame:

@@ -9,21 +9,21 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.kernels import SIX
-from ..functions.scores import block_statistics, from_statistics, histogram_entropy_points, multivariate, range_native, score, variance_native
+from ..functions.scores import block_statistics, from_statistics, histogram_entropy_points, multivariate, range_native, score, score_texts, variance_native, with_score
 from ..operators import blocks as B
 from ..operators import rendering as V
-from ..operators.placement import place, transfers
+from ..operators.placement import apply_plan, place, transfers
 from ..operators.ranking import choose, choose_by_hash, choose_by_pair, cut_pair, rank_blocks, rank_blocks_ranged
 from ..operators.reduction import rebuild, reduce_graded, reduce_to_corners, reduce_to_mean
 from ..sources import lenses as L
 from . import experiments as X
+from . import loop
 from . import measures as M
 from .control import next_percent_columns
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 
-FIVE = ("value_range", "variance", "hist_entropy", "byte_entropy", "interp_mse")
 #: target, t0, p0, t1, p1
 CASES = [(120, 0, 100, 160, 0), (60, 0, 100, 160, 0), (20, 0, 100, 160, 0), (30, 0, 100, 50, 0), (15, 0, 100, 50, 0), (7, 0, 100, 50, 0), (60, 100, 20, 80, 40), (60, 80, 20, 90, 40), (60, 50, 0, 50, 0), (60, 90, 100, 90, 100), (60, 90, 30, 90, 30), (60, 50, 30, 50, 30), (10, 100, 0, 95, 50), (50, 50, 40, 50, 40), (60, 70, 20, 70, 40)]
 
@@ -115,16 +115,15 @@ def _(s, d):
 
 @query("d8_halo")
 def _(s, d):
-    h = B.with_halo(L.storm_points(s, d).filter("frame = 0"), B.STORM_GRID)
+    h = B.with_halo(L.storm_points(s, d), B.STORM_GRID)
     return _ids(h.groupBy("frame", "block_id").agg(F.count("*").alias("points"), F.sum("v").alias("total")), "points", "total")
 
 
 # scores -------------------------------------------------------------------------------
 
-for _metric in FIVE:
-    for _name in ("storm", "vec", "ship", "hour"):
-        if (_metric, _name) != ("interp_mse", "hour"):
-            QUERIES[f"score_{_metric}_{_name}"] = partial(lambda s, d, m, n: _scores(score(_lens(s, d, n), (m,))), m=_metric, n=_name)
+for _metric in SIX:
+    for _name in L.RANGES:
+        QUERIES[f"score_{_metric}_{_name}"] = partial(lambda s, d, m, n: _scores(score(_lens(s, d, n), (m,), L.RANGES[n])), m=_metric, n=_name)
 
 
 @query("s1_range_native")
@@ -144,7 +143,22 @@ def _(s, d):
 
 @query("s5_local_entropy")
 def _(s, d):
-    return _scores(score(L.storm(s, d), ("local_entropy_1",)))
+    return _scores(X.scored_storm(s, d, ("local_entropy_1",)))
+
+
+@query("s6_text_bytes")
+def _(s, d):
+    """Texts as one-dimensional blocks of bytes: documents, pages and benchmark items."""
+    docs = score_texts(L.doc_blocks(s, d)).select(F.lit("doc").alias("kind"), "block_id", F.round("score", 6).alias("score"))
+    for kind in ("page", "item"):
+        part = score_texts(L.text_any(s, d).filter(F.col("kind") == kind)).select(F.lit(kind).alias("kind"), "block_id", F.round("score", 6).alias("score"))
+        docs = docs.unionByName(part)
+    return docs
+
+
+@query("s6_turn_bytes")
+def _(s, d):
+    return score_texts(L.text_any(s, d).filter("kind = 'turn'")).select("block_id", F.round("score", 6).alias("score"))
 
 
 @query("s7_predictive_coder")
@@ -164,7 +178,7 @@ def _(s, d):
 
 @query("s11_multi_metric")
 def _(s, d):
-    m = score(L.vec_cube(s, d), FIVE)
+    m = score(L.vec_cube(s, d), SIX, L.RANGES["vec"])
     return m.groupBy("frame", "metric").agg(F.round(F.min("score"), 6).alias("least"), F.round(F.max("score"), 6).alias("most"), F.count("*").alias("blocks"))
 
 
@@ -263,6 +277,15 @@ def _(s, d):
     return t.select(F.col("frame").cast("int").alias("frame"), F.col("src").cast("int").alias("src"), F.col("dst").cast("int").alias("dst"), "blocks", "bytes")
 
 
+@query("p4_apply_plan")
+def _(s, d):
+    """The move itself: what each rank holds afterwards, and how many blocks lie in another rank's partition."""
+    moved = apply_plan(L.storm(s, d), X.placed_storm(s, d, "variance", "deal", 25), 25)
+    total = F.aggregate("values", F.lit(0.0), lambda a, x: a + x.cast("double"))
+    held = moved.select("frame", "dst", total.alias("t"), (F.spark_partition_id() != F.col("dst")).alias("astray"))
+    return held.groupBy(F.col("frame").cast("int").alias("frame"), "dst").agg(F.count("*").alias("blocks"), F.sum("t").alias("total"), F.count_if("astray").alias("misplaced"))
+
+
 @query("p5_greedy")
 def _(s, d):
     ranked = B.assign_owner(X.ranked_storm(s, d), B.STORM_GRID, (5, 5)).join(V.iso_load(L.storm(s, d)).select("frame", "block_id", F.col("tris").alias("load")), ["frame", "block_id"])
@@ -287,7 +310,7 @@ def _(s, d):
 
 @query("v1_isosurface")
 def _(s, d):
-    return _ids(V.isosurface(L.storm(s, d, (0, 15, 29))).groupBy("frame", "block_id").agg(F.count("*").alias("tris")), "tris")
+    return _ids(V.isosurface(L.storm(s, d)).groupBy("frame", "block_id").agg(F.count("*").alias("tris")), "tris")
 
 
 @query("v2_load")
@@ -391,10 +414,11 @@ def _(s, d):
 
 @query("b9_mean_error")
 def _(s, d):
-    """Error of one mean a block instead of corners."""
+    """Error of one mean a block instead of corners: the reducer runs, and its constant blocks are held against the originals."""
     b = L.storm(s, d)
-    v = score(b, ("variance",))
-    return v.groupBy("frame").agg(F.round(F.avg("score"), 6).alias("mse"))
+    small = reduce_to_mean(b.withColumn("reduced", F.lit(True)))
+    again = small.select("frame", "block_id", F.array_repeat(F.col("values")[0], 64).alias("values"))
+    return M.rebuild_error(b, again).select(F.col("frame").cast("int").alias("frame"), "mse")
 
 
 @query("b10_choose_by_hash")
@@ -402,6 +426,31 @@ def _(s, d):
     return _ids(choose_by_hash(L.storm(s, d).select("frame", "block_id"), 40), "reduced")
 
 
+# the loop on measured time: rows differ from run to run, so tests hold their invariants
+
+
+@query("a7_loop_render")
+def _(s, d):
+    """The rendering alone is timed, as in the runs without placement."""
+    return loop.adapted(s, d, 0.5, placement="none", measure="render")
+
+
+@query("a7_loop_pipeline")
+def _(s, d):
+    """All steps are timed, with placement."""
+    return loop.adapted(s, d, 0.8, placement="deal", measure="pipeline")
+
+
+@query("c4_step_times")
+def _(s, d):
+    return loop.step_times(s, d)
+
+
+@query("c11_score_overhead")
+def _(s, d):
+    return loop.score_overhead(s, d, SIX)
+
+
 # measures ------------------------------------------------------------------------------
 
 
@@ -428,7 +477,7 @@ def _(s, d):
 
 @query("c9_agree")
 def _(s, d):
-    return _ids(M.agree_set(score(L.storm(s, d), FIVE), 5))
+    return _ids(M.agree_set(X.scored_storm(s, d, SIX), len(SIX)))
 
 
 @query("c10_implication")
@@ -454,7 +503,7 @@ def _(s, d):
 
 @query("c19_discrimination")
 def _(s, d):
-    m = score(L.storm(s, d), ("hist_entropy_32", "hist_entropy", "hist_entropy_1024"))
+    m = X.scored_storm(s, d, ("hist_entropy_32", "hist_entropy", "hist_entropy_1024"))
     return m.groupBy("metric").agg(F.count_distinct("score").alias("distinct_scores"), F.count("*").alias("blocks"))
 
 
@@ -468,19 +517,19 @@ def _(s, d):
 
 @query("w1_colormap")
 def _(s, d):
-    c = V.colormap(L.storm_points(s, d).filter("frame = 0"), 6, -60.0, 80.0)
+    c = V.colormap(L.storm_points(s, d), 6, -60.0, 80.0)
     return c.select(F.col("frame").cast("int").alias("frame"), F.col("x").cast("long").alias("x"), F.col("y").cast("long").alias("y"), "colour")
 
 
 @query("w1_fidelity")
 def _(s, d):
-    return X.fidelity(s, d).select(F.col("frame").cast("int").alias("frame"), "p", "points_kept", "mse", "active_cells", "tris")
+    return X.fidelity(s, d).select(F.col("frame").cast("int").alias("frame"), "p", "points_kept", "mse", "psnr", "active_cells", "cells_kept", "tris", "tris_kept")
 
 
 @query("w4_score_map")
 def _(s, d):
-    m = V.score_map(X.ranked_storm(s, d, ("variance",)), 10, 10)
-    return m.select(F.col("frame").cast("int").alias("frame"), F.col("bx").cast("long").alias("bx"), F.col("by").cast("long").alias("by"), "grey")
+    m = V.score_map(X.ranked_storm(s, d, SIX), 10, 10)
+    return m.select(F.col("frame").cast("int").alias("frame"), "metric", F.col("bx").cast("long").alias("bx"), F.col("by").cast("long").alias("by"), "grey")
 
 
 @query("w4_contour_bias")
@@ -490,7 +539,17 @@ def _(s, d):
 
 @query("w5_placement")
 def _(s, d):
-    return X.placement_only(s, d).select("place", "metric", "ranks", "avg_s", "min_s", "max_s", "dev_s", "speedup")
+    return X.placement_only(s, d)
+
+
+@query("w5_placement_ship")
+def _(s, d):
+    return X.placement_ship(s, d)
+
+
+@query("w5_placement_text")
+def _(s, d):
+    return X.placement_text(s, d)
 
 
 @query("w6_sweep")
@@ -535,14 +594,14 @@ def _(s, d):
 
 @query("w12_label_auc")
 def _(s, d):
-    docs = L.doc_blocks(s, d).select("block_id", (F.col("load") / 1.0).alias("score"), F.lit("length").alias("metric"), F.lit(0).alias("frame"))
+    """Chance that a good document is scored above a poor one, by a real metric and by mere length."""
     y = L.read(s, d, "labels").select(F.col("doc_id").alias("block_id"), F.col("quality").alias("y"))
-    return M.label_auc(rank_blocks(docs).select("metric", "block_id", "pos"), y)
+    return M.label_auc(rank_blocks(X.scored_texts(s, d)).select("metric", "block_id", "pos"), y)
 
 
 @query("w13_bins")
 def _(s, d):
-    m = score(L.vec_cube(s, d), ("hist_entropy_32", "hist_entropy", "hist_entropy_1024"))
+    m = score(L.vec_cube(s, d), ("hist_entropy_32", "hist_entropy", "hist_entropy_1024"), L.RANGES["vec"])
     return m.groupBy("metric").agg(F.count_distinct("score").alias("distinct_scores"), F.count("*").alias("blocks"), F.round(F.max("score"), 6).alias("most"))
 
 
@@ -552,10 +611,17 @@ def _(s, d):
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Score, rank and reduce the vector cubes at 50 percent: one scan, one narrow shuffle."""
+    """Score, rank and reduce the vector cubes at 50 percent; the payload is scanned and never shuffled.
+
+    The cut comes from narrow rows; in the second scan each block is scored beside its values and held against the
+    broadcast cut pair on the spot. Positions are joined to what is left of a block, which is narrow by then.
+    """
     blocks = L.vec_cube(spark, sf_dir)
-    verdict = choose(rank_blocks(score(blocks, ("variance",))), 50).select("frame", "block_id", "score", "pos", "reduced")
-    return _ids(reduce_to_corners(blocks.join(verdict, ["frame", "block_id"])), F.round("score", 6).alias("score"), "pos", "reduced", F.size("values").alias("n_values"))
+    scores = score(blocks, ("variance",)).drop("metric")
+    pairs = cut_pair(scores, 50)
+    small = reduce_to_corners(choose_by_pair(with_score(blocks, "variance"), pairs)).select("frame", "block_id", "reduced", F.size("values").alias("n_values"))
+    ranked = rank_blocks(scores).select("frame", "block_id", F.round("score", 6).alias("score"), "pos")
+    return _ids(ranked.join(small, ["frame", "block_id"]), "score", "pos", "reduced", "n_values")
 
 
 QUERIES["flagship"] = flagship

@@ -5,10 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.scores import score
+from ..functions.scores import range_native, score
 from ..operators import rendering as V
 from ..operators.blocks import sample_frames
 from ..operators.ranking import choose, rank_blocks
+from ..operators.reduction import reduce_to_corners
 from ..sources import lenses as L
 from . import experiments as X
 
@@ -52,19 +53,17 @@ def _(s, d):
 
 
 
-
-@both("o12_merge_join", "SELECT label AS frame, vec_id AS block_id, len(embedding)::INTEGER AS points FROM embeddings WHERE vec_id % 2 = 0")
+@both("o12_merge_join", "SELECT label AS frame, vec_id AS block_id, len(embedding)::INTEGER AS points, round(list_max(embedding)::DOUBLE - list_min(embedding)::DOUBLE, 6) AS score FROM embeddings")
 def _(s, d):
+    """Scores beside their blocks."""
     b = L.vec_cube(s, d)
-    ids = b.select("frame", "block_id").filter("block_id % 2 = 0").hint("merge")
-    return b.join(ids, ["frame", "block_id"]).select("frame", "block_id", F.size("values").alias("points"))
+    return b.join(range_native(b).hint("merge"), ["frame", "block_id"]).select("frame", "block_id", F.size("values").alias("points"), "score")
 
 
 @both("o13_hash_join", ORACLES["o12_merge_join"])
 def _(s, d):
     b = L.vec_cube(s, d)
-    ids = b.select("frame", "block_id").filter("block_id % 2 = 0").hint("shuffle_hash")
-    return b.join(ids, ["frame", "block_id"]).select("frame", "block_id", F.size("values").alias("points"))
+    return b.join(range_native(b).hint("shuffle_hash"), ["frame", "block_id"]).select("frame", "block_id", F.size("values").alias("points"), "score")
 
 
 @both("o16_range_join", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_suppkey < b.s_suppkey AND b.s_acctbal BETWEEN a.s_acctbal - 5 AND a.s_acctbal + 5")
@@ -88,9 +87,18 @@ def _(s, d):
     return _read(s, d, "events").select("event_id", F.last(click, ignorenulls=True).over(line).alias("last_click"))
 
 
-@both("o18_interval_join", "SELECT f.f::INTEGER AS frame, count(*) AS events FROM events e JOIN range(30) AS f(f) ON e.ts >= (SELECT min(ts)::DATE FROM events) + (f.f * INTERVAL 1 DAY) AND e.ts < (SELECT min(ts)::DATE FROM events) + ((f.f + 1) * INTERVAL 1 DAY) GROUP BY f.f")
+@both(
+    "o18_interval_join",
+    "SELECT e.event_id, w.event_id AS purchase FROM events e JOIN events w ON w.event_type = 'purchase' AND e.user_id = w.user_id AND e.event_type <> 'purchase' AND e.ts >= w.ts - INTERVAL 6 HOUR AND e.ts < w.ts",
+)
 def _(s, d):
-    return L.days(s, d).filter("frame < 30").groupBy("frame").agg(F.count("*").alias("events"))
+    """A user's events in the six hours before each purchase: both sides in bins of six hours, so that they meet on equal keys."""
+    span = 6 * 3600
+    e = _read(s, d, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    bin_ = F.floor(F.col("at") / (span * 1_000_000))
+    bought = e.filter("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase"), F.col("at").alias("till"), F.explode(F.array(bin_ - 1, bin_)).alias("bin"))
+    before = e.filter("event_type <> 'purchase'").withColumn("bin", bin_)
+    return before.join(bought, ["user_id", "bin"]).filter((F.col("at") < F.col("till")) & (F.col("at") >= F.col("till") - span * 1_000_000)).select("event_id", "purchase")
 
 
 @both("o19_semi_anti", "SELECT count(*) FILTER (o_custkey IN (SELECT c_custkey FROM customer WHERE c_acctbal > 0)) AS kept, count(*) FILTER (o_custkey NOT IN (SELECT c_custkey FROM customer WHERE c_acctbal > 0)) AS dropped FROM orders")
@@ -231,7 +239,7 @@ def _(s, d):
 @both("o40_maps")
 def _(s, d):
     bag = score(L.vec_cube(s, d), ("value_range", "variance")).groupBy("frame", "block_id").agg(F.map_from_entries(F.collect_list(F.struct("metric", "score"))).alias("bag"))
-    return bag.select("frame", "block_id", F.explode(F.map_filter("bag", lambda k, v: k == "variance")).alias("metric", "score"))
+    return bag.select("frame", "block_id", F.explode(F.map_filter("bag", lambda k, v: k == "variance")).alias("metric", "score")).withColumn("score", F.round("score", 6))
 
 
 @both("o41_json", "SELECT (json_extract_string(props, '$.k'))::INTEGER AS k, count(*) AS n FROM events GROUP BY 1")
@@ -284,13 +292,13 @@ def _(s, d):
     import pyarrow as pa
 
     def run(table: pa.Table) -> pa.Table:
-        v = table.column("v").to_numpy()
+        v = table.column("v").to_numpy().astype(float)
         c = np.bincount(np.clip(((v + 1) * 128).astype(int), 0, 255), minlength=256)
         p = c[c > 0] / c.sum()
         return pa.table({"frame": table.column("frame").slice(0, 1), "entropy": [float(-(p * np.log2(p)).sum())]})
 
     points = L.vec_cube(s, d).select("frame", F.explode("values").alias("v"))
-    return points.groupBy("frame").applyInArrow(run, "frame int, entropy double")
+    return points.groupBy("frame").applyInArrow(run, "frame int, entropy double").withColumn("entropy", F.round("entropy", 6))
 
 
 @both("o55_sql_surface")
@@ -299,7 +307,7 @@ def _(s, d):
 
     register(s)
     L.vec_cube(s, d).createOrReplaceTempView("bb_blocks")
-    return s.sql("SELECT frame, block_id, round(byte_entropy(values, dims), 6) AS bytes, round(interp_mse(values, dims), 6) AS gap, next_percent(60, 160, 0, 80, 40) AS p FROM bb_blocks")
+    return s.sql("SELECT frame, block_id, round(byte_entropy(values, dims), 6) AS bytes, round(interp_mse(values, dims), 6) AS gap, round(hist_entropy(values, dims, -1D, 1D), 6) AS entropy, next_percent(60, 160, 0, 80, 40) AS p FROM bb_blocks")
 
 
 @both("o54_triangle_rows")
@@ -311,9 +319,9 @@ def _(s, d):
     return s.sql("SELECT b.frame, b.block_id, t.ax, t.ay, t.az FROM bb_storm b, LATERAL triangles(b.values, b.dims, 45D) t")
 
 
-@both("o56_sampling", "SELECT frame, count(*) AS events FROM (SELECT date_diff('day', (SELECT min(ts)::DATE FROM events), ts::DATE)::INTEGER AS frame FROM events) WHERE frame % 3 = 0 AND frame < 30 GROUP BY frame")
+@both("o56_sampling", "SELECT frame, count(*) AS events FROM (SELECT date_diff('day', (SELECT min(ts)::DATE FROM events), ts::DATE)::INTEGER AS frame FROM events) WHERE frame IN (SELECT min(f) FROM (SELECT f, row_number() OVER (ORDER BY f) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT date_diff('day', (SELECT min(ts)::DATE FROM events), ts::DATE)::INTEGER AS f FROM events)) GROUP BY (r * 10) // n) GROUP BY frame")
 def _(s, d):
-    return sample_frames(L.days(s, d).filter("frame < 30").select("frame"), 10).groupBy("frame").agg(F.count("*").alias("events"))
+    return sample_frames(L.days(s, d).select("frame"), 10).groupBy("frame").agg(F.count("*").alias("events"))
 
 
 @both("o21_two_stage_aggregate", "SELECT l_returnflag, l_linestatus, sum(round(l_extendedprice * 100)::BIGINT)::BIGINT AS cents, count(*) AS n FROM lineitem GROUP BY ALL")
@@ -325,11 +333,16 @@ def _(s, d):
 def _(s, d):
     """Map, agreement and discrimination of metrics on a few frames: what to look at before choosing one."""
     b = sample_frames(L.storm(s, d), 3)
-    ranked = rank_blocks(score(b, ("value_range", "variance", "hist_entropy")))
+    ranked = rank_blocks(score(b, ("value_range", "variance", "hist_entropy"), L.RANGES["storm"]))
     per = ranked.groupBy("metric").agg(F.count_distinct("score").alias("distinct_scores"), F.round(F.avg(F.when(F.col("score") > 0, F.col("pos"))), 3).alias("mean_pos_active"))
     return per
 
 
 @both("b4_reduction_only")
 def _(s, d):
-    return choose(X.placed_storm(s, d, "variance", "none", 25), 80).groupBy("frame", "dst").agg(F.count_if("reduced").alias("reduced"), F.count("*").alias("blocks"))
+    """Nothing moves, 80 percent are reduced: what each owner is left to draw, from the reduced blocks themselves."""
+    verdict = choose(X.placed_storm(s, d, "variance", "none", 25), 80).select("frame", "block_id", "dst", "reduced")
+    small = reduce_to_corners(L.storm(s, d).join(F.broadcast(verdict), ["frame", "block_id"]))  # 12,000 narrow rows
+    load = V.iso_load(small.select("frame", "block_id", F.col("lattice").alias("dims"), "values"))
+    drawn = V.rank_load(verdict, load)
+    return verdict.groupBy("frame", "dst").agg(F.count_if("reduced").alias("reduced")).join(drawn, ["frame", "dst"]).select(F.col("frame").cast("int").alias("frame"), "dst", "reduced", "blocks", "cells", "tris")

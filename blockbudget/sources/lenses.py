@@ -7,6 +7,10 @@ compute the same.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +18,10 @@ STORM = (40, 40, 16)
 SHIP = (16, 16, 12)
 HOURS = (24, 24)
 SIDE = 4
+#: Known ranges of the variables, for histograms.
+RANGES = {"storm": (-60.0, 80.0), "vec": (-1.0, 1.0), "ship": (0.0, 105000.0), "hour": (0.0, 600.0)}
+#: Blocks as large as those of the saved run that the published figures are about, and how many a frame has along each axis.
+BRICK, BRICKS = (55, 55, 38), (40, 40, 10)
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,17 +42,21 @@ def days(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def storm_kernels(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two blobs a frame: one that drifts, with a radius from the day's mean, one from the day's largest event."""
+    """Two blobs a frame: one that drifts, with a radius from the day's mean, one from the day's largest event.
+
+    One row a frame, cached: every use of the field in a session finds the same plan and reads the events once.
+    """
     minute = F.hour("ts") * 60 + F.minute("ts")
     top = F.max_by(F.struct("user_id", minute.alias("minute"), "value"), F.struct("value", -F.col("event_id")))
     cents = F.sum(F.round(F.col("value") * 100).cast("long"))
     day = days(spark, sf_dir).groupBy("frame").agg(cents.alias("cents"), F.count("value").alias("n"), top.alias("top"))
     whole = lambda text: F.expr(text).cast("long")
-    return day.select(
+    kernels = day.select(
         "frame",
         F.struct(whole("8 + (4 * frame) div 5").alias("cx"), whole("12 + frame div 2").alias("cy"), whole("6").alias("cz"), whole("40 + cents div (100 * n)").alias("r2")).alias("main"),
         F.struct(whole("(7 * top.user_id) % 40").alias("cx"), whole("(40 * top.minute) div 1440").alias("cy"), whole("4").alias("cz"), whole("10 + floor(top.value / 10)").alias("r2")).alias("burst"),
     )
+    return kernels.coalesce(1).persist()
 
 
 def storm_value(x: Column, y: Column, z: Column) -> Column:
@@ -65,19 +77,42 @@ def storm_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cells.join(F.broadcast(kernels)).select("frame", "x", "y", "z", storm_value(F.col("x"), F.col("y"), F.col("z")).alias("v"))
 
 
+def _blob(x: np.ndarray, y: np.ndarray, z: np.ndarray, blob: dict[str, np.ndarray]) -> np.ndarray:
+    c = {k: v[:, None] for k, v in blob.items()}
+    d2 = (x - c["cx"]) ** 2 + (y - c["cy"]) ** 2 + 2 * (z - c["cz"]) ** 2
+    w = np.maximum(-60, 80 - 140 * d2 // c["r2"])
+    return np.where(w > -60, np.minimum(80, w + (7 * x + 13 * y + 5 * z) % 5), -60)
+
+
 def storm(spark: SparkSession, sf_dir: str, keep: tuple[int, ...] | None = None) -> DataFrame:
-    """L4 as blocks of 4x4x4, made in place by array functions: no points, no shuffle of values."""
+    """L4 as blocks of 4x4x4, made in place: no points, no shuffle of values.
+
+    By arrays of many blocks at once in Arrow: the same as an array expression takes ten times as long, and an
+    optimizer that merges projections would evaluate it once for each use of a value.
+    """
     nx, ny, nz = (n // SIDE for n in STORM)
     kernels = storm_kernels(spark, sf_dir)
     if keep is not None:
         kernels = kernels.filter(F.col("frame").isin(*keep))
     ids = spark.range(nx * ny * nz).select(F.col("id").alias("block_id"))
-    bx, by, bz = F.col("block_id") % nx, F.floor(F.col("block_id") / nx) % ny, F.floor(F.col("block_id") / (nx * ny))
-    inside = F.transform(
-        F.sequence(F.lit(0).cast("long"), F.lit(SIDE**3 - 1).cast("long")),
-        lambda i: storm_value(bx * SIDE + i % SIDE, by * SIDE + F.floor(i / SIDE) % SIDE, bz * SIDE + F.floor(i / SIDE**2)),
-    )
-    return ids.join(F.broadcast(kernels)).select("frame", "block_id", F.lit([SIDE] * 3).alias("dims"), inside.alias("values"))
+    i = np.arange(SIDE**3)
+    inside = (i % SIDE, i // SIDE % SIDE, i // SIDE**2)
+    fields = [f"{k}.{f}" for k in ("main", "burst") for f in ("cx", "cy", "cz", "r2")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            c = [col.to_numpy(zero_copy_only=False).astype(np.int64) for col in batch.columns]
+            block = c[1]
+            x, y, z = (SIDE * o[:, None] + at for o, at in zip((block % nx, block // nx % ny, block // (nx * ny)), inside))
+            blobs = [dict(zip(("cx", "cy", "cz", "r2"), c[k : k + 4])) for k in (2, 6)]
+            values = np.maximum(_blob(x, y, z, blobs[0]), _blob(x, y, z, blobs[1])).astype(np.float32).ravel()
+            n = batch.num_rows
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * SIDE**3), pa.array(values))
+            dims = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * 3), pa.array(np.full(3 * n, SIDE, np.int32)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), dims, lists], ["frame", "block_id", "dims", "values"])
+
+    narrow = ids.join(F.broadcast(kernels)).select(F.col("frame").cast("int"), "block_id", *[F.col(f).alias(f.replace(".", "_")) for f in fields])
+    return narrow.mapInArrow(run, "frame int, block_id long, dims array<int>, values array<float>")
 
 
 def ship_points(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -110,6 +145,43 @@ def doc_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docs.select(F.lit(0).alias("frame"), F.col("doc_id").alias("block_id"), "source", F.col("n_chars").alias("load"), F.encode("text", "utf-8").alias("bytes"))
 
 
+def text_any(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """L6: pages, conversations and benchmark items as 1-D blocks of bytes; ``kind`` tells which, block ids count within it."""
+    pages = read(spark, sf_dir, "pages").select(F.lit("page").alias("kind"), F.col("page_id").alias("block_id"), F.col("html").alias("text"))
+    items = read(spark, sf_dir, "benchmark").select(F.lit("item"), "item_id", "text")
+    turns = read(spark, sf_dir, "conversations").select(F.lit("turn"), F.xxhash64("conv_id", "turn", "role"), "text")
+    return pages.union(items).union(turns).select("kind", F.lit(0).alias("frame"), F.col("block_id").cast("long"), F.encode("text", "utf-8").alias("bytes"))
+
+
+def storm_bricks(spark: SparkSession, sf_dir: str, bricks: tuple[int, int, int] = BRICKS, frames: tuple[int, ...] | None = None) -> DataFrame:
+    """The storm on a fine grid, in blocks of 55x55x38 points: as many bytes a block as in the published runs.
+
+    Made block by block in Arrow from the frame's two kernels: no shuffle, and one block in memory at a time.
+    """
+    kernels = storm_kernels(spark, sf_dir)
+    if frames is not None:
+        kernels = kernels.filter(F.col("frame").isin(*frames))
+    nx, ny, nz = bricks
+    sizes = [n * b for n, b in zip(bricks, BRICK)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in batch.to_pylist():
+                k = row["block_id"]
+                origin = (k % nx * BRICK[0], k // nx % ny * BRICK[1], k // (nx * ny) * BRICK[2])
+                at = [((o + np.arange(b)) * (s / n)).astype(np.float32) for o, b, s, n in zip(origin, BRICK, STORM, sizes)]
+                w = np.full((BRICK[2], BRICK[1], BRICK[0]), -60, np.float32)
+                for blob in (row["main"], row["burst"]):
+                    d2 = (at[0] - blob["cx"])[None, None, :] ** 2 + (at[1] - blob["cy"])[None, :, None] ** 2 + 2 * (at[2] - blob["cz"])[:, None, None] ** 2
+                    np.maximum(w, 80 - 140 * d2 / np.float32(blob["r2"]), out=w)
+                ripple = np.sin(7 * at[0])[None, None, :] + np.sin(13 * at[1])[None, :, None] + np.sin(5 * at[2])[:, None, None]
+                values = np.where(w > -60, np.minimum(w + ripple, 80), -60).astype(np.float32).ravel()
+                yield pa.RecordBatch.from_arrays([pa.array([row["frame"]], pa.int32()), pa.array([k], pa.int64()), pa.array([list(BRICK)], pa.list_(pa.int32())), pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), pa.array(values))], ["frame", "block_id", "dims", "values"])
+
+    ids = spark.range(nx * ny * nz).select(F.col("id").alias("block_id"))
+    return ids.join(F.broadcast(kernels)).select(F.col("frame").cast("int"), "block_id", "main", "burst").mapInArrow(run, "frame int, block_id long, dims array<int>, values array<float>")
+
+
 def machine(spark: SparkSession, sf_dir: str, ranks: int) -> DataFrame:
     """L7: rank, node (of 25) and rack, from the nation and region tables."""
     nation = read(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("node"), F.col("n_regionkey").alias("rack"))
