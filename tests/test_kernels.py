@@ -2,7 +2,9 @@ import numpy as np
 import pytest
 
 from blockbudget.functions import cases
-from blockbudget.functions.kernels import REGISTRY, histogram_entropy, interpolation_error, predictive_coder, register_metric
+from blockbudget.functions.kernels import REGISTRY, histogram_entropy, interpolation_error, kernel_of, predictive_coder, register_metric, transform_coder
+
+KNOWN = (-60, 80)
 
 D3 = (3, 3, 3)
 
@@ -14,7 +16,7 @@ def block(*values):
 def test_constant_block_scores_nothing():
     v = np.full((1, 27), 5, np.float32)
     for name in ("value_range", "variance", "interp_mse", "hist_entropy", "byte_entropy", "local_entropy_1"):
-        assert REGISTRY[name](v, D3)[0] == 0
+        assert kernel_of(name, KNOWN)(v, D3)[0] == 0
 
 
 def test_ramp_is_rebuilt_exactly():
@@ -26,7 +28,7 @@ def test_ramp_is_rebuilt_exactly():
 
 def test_half_block():
     v = np.r_[np.zeros(32), np.ones(32)].astype(np.float32)[None]
-    assert REGISTRY["hist_entropy"](v, (4, 4, 4))[0] == pytest.approx(1)
+    assert kernel_of("hist_entropy", KNOWN)(v, (4, 4, 4))[0] == pytest.approx(1)
     assert REGISTRY["variance"](v, (4, 4, 4))[0] == 0.25
     assert REGISTRY["byte_entropy"](v, (4, 4, 4))[0] == pytest.approx(2)
 
@@ -77,6 +79,57 @@ def test_sweep_has_28_variants_and_takes_users_metrics():
     assert REGISTRY.pop("mine")(block(1, 3), (2,))[0] == 2
 
 
+def test_ranged_metrics_want_the_range():
+    with pytest.raises(ValueError):
+        kernel_of("hist_entropy", None)
+    v = np.random.default_rng(5).uniform(-1, 1, (4, 64)).astype(np.float32)
+    assert (kernel_of("hist_entropy", (-1, 1))(v, (4, 4, 4)) > kernel_of("hist_entropy", KNOWN)(v, (4, 4, 4))).all()
+
+
+def test_predictive_coder_by_hand():
+    """Each residual from the signed sum over lower neighbours, its length from Python's integers."""
+    rng = np.random.default_rng(6)
+    for dims in ((4, 4, 4), (5, 3, 2), (4, 4), (7,)):
+        nx, ny, nz = (*dims, 1, 1)[:3]
+        v = (rng.normal(size=(2, nx * ny * nz)) * 10).astype(np.float32)
+        for b in range(2):
+            raw = v[b].view(np.uint32).tolist()
+            u = [0xFFFFFFFF - r if r >> 31 else r + 0x80000000 for r in raw]
+            bits = 0
+            for z in range(nz):
+                for y in range(ny):
+                    for x in range(nx):
+                        r = 0
+                        for a, c, e in np.ndindex(2, 2, 2):
+                            if x >= a and y >= c and z >= e:
+                                r += (-1) ** (a + c + e) * u[x - a + nx * (y - c + ny * (z - e))]
+                        bits += 5 + abs(r).bit_length() + (r != 0)
+            assert predictive_coder(v[b : b + 1], dims)[0] == pytest.approx(bits / (32 * len(u)))
+
+
+def test_transform_coder_by_hand():
+    """Cells of 4 points along every axis, lifted one axis after the other."""
+    rng = np.random.default_rng(7)
+    for dims in ((4, 4, 4), (5, 6), (9,), (4, 4, 1)):
+        v = (rng.normal(size=(1, int(np.prod(dims)))) * 3).astype(np.float32)
+        axes = [n for n in dims if n > 1]
+        g, total, count = v[0].astype(float).reshape(axes[::-1]), 0, 0
+        for corner in np.ndindex(*(-(-n // 4) for n in axes[::-1])):
+            cell = np.array([g[tuple(min(4 * c + i, n - 1) for c, i, n in zip(corner, at, axes[::-1]))] for at in np.ndindex(*[4] * len(axes))]).reshape([4] * len(axes))
+            top = abs(cell).max()
+            exponent = int(np.floor(np.log2(top))) + 1
+            q = {at: int(np.rint(cell[at] * 2.0 ** (26 - exponent))) for at in np.ndindex(*cell.shape)}
+            for axis in range(cell.ndim):
+                for line in np.ndindex(*[4] * (cell.ndim - 1)):
+                    at = [(*line[:axis], i, *line[axis:]) for i in range(4)]
+                    a, b, c, e = (q[k] for k in at)
+                    s, t = (a + e) >> 1, (b + c) >> 1
+                    q.update(zip(at, ((s + t) >> 1, s - t, a - e, b - c)))
+            total += sum(max(abs(x).bit_length() - 16, 0) for x in q.values()) + 8
+            count += 1
+        assert transform_coder(v, dims, 16)[0] == pytest.approx(total / (32 * v.shape[1]))
+
+
 def test_case_table():
     assert len(cases.triangle_edges()) == 256
     assert cases.triangle_counts()[0] == cases.triangle_counts()[255] == 0

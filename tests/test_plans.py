@@ -1,11 +1,15 @@
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from blockbudget.functions.scores import range_native, score
 from blockbudget.operators.placement import apply_plan, place, transfers
-from blockbudget.operators.ranking import choose, rank_blocks, rank_blocks_ranged
+from blockbudget.operators.ranking import choose, choose_by_pair, cut_pair, rank_blocks, rank_blocks_ranged
 from blockbudget.operators.reduction import rebuild, reduce_to_corners
 from blockbudget.plans import experiments as X
+from blockbudget.plans import loop
+from blockbudget.plans import measures as M
+from blockbudget.plans.control import Controller, FixedPercent
 from blockbudget.sources import lenses as L
 
 
@@ -34,6 +38,56 @@ def test_both_orders_agree(ranked):
     assert ranked.join(other, ["frame", "block_id", "pos"]).count() == ranked.count()
 
 
+def test_ties_are_dealt_by_id(spark):
+    """Nine of ten blocks share the least score: no range holds them all, and the cut falls among them."""
+    score_ = F.when(F.col("id") % 10 == 0, (F.col("id") % 70).cast("double")).otherwise(0.0)
+    tied = spark.range(4000).select((F.col("id") % 2).cast("int").alias("frame"), F.col("id").alias("block_id"), score_.alias("score"))
+    whole = rank_blocks(tied)
+    ranged = rank_blocks_ranged(tied, 8)
+    assert whole.exceptAll(ranged).count() == 0 == ranged.exceptAll(whole).count()
+    for p in (0, 0.01, 37, 62.5, 95, 100):
+        by_pair = choose_by_pair(tied, cut_pair(tied, p, slots=16)).select("frame", "block_id", "reduced")
+        assert by_pair.exceptAll(choose(whole, p).select("frame", "block_id", "reduced")).count() == 0
+
+
+def test_histogram_range_is_the_variables(spark):
+    """Values that FIXTURES.md gives for the vectors, from their own range."""
+    d = "/root/testdata/sf0.01"
+    s = score(L.vec_cube(spark, d), ("hist_entropy",), L.RANGES["vec"])
+    low, high, n = s.agg(F.min("score"), F.max("score"), F.count_distinct(F.round("score", 6))).first()
+    assert (round(low, 6), round(high, 6), n) == (4.789313, 5.402115, 167)
+
+
+def test_kendall_counts_inversions(spark):
+    rng = np.random.default_rng(1)
+    for n in (2, 5, 64, 65, 300):
+        x = rng.permutation(n)
+        assert M.inversions(x) == sum(x[i] > x[j] for i in range(n) for j in range(i + 1, n))
+
+
+def test_loop_on_measured_time(spark, small):
+    frames = loop.storm_frames(spark, small, 4)
+    whole = loop.run(frames, FixedPercent(0.0), loop.storm_setup(placement="deal"))
+    none = loop.run(frames, FixedPercent(100.0), loop.storm_setup(placement="none"))
+    tris = {r["frame"]: r["tris"] for r in X.fidelity(spark, small, (0, 100)).select("frame", "p", "tris").filter("p = 0").collect()}
+    assert all(r["tris"] == tris[r["frame"]] and r["kept"] == 400 and 0 < r["slowest"] <= r["pipeline"] for r in whole)
+    assert all(r["kept"] == 0 and r["tris"] < tris[r["frame"]] for r in none)
+    setup = loop.storm_setup(placement="none")
+    got = loop.run(frames, Controller(1e-9), setup)  # a target that nothing meets
+    assert [r["p"] for r in got][0] == 0 and got[-1]["p"] > 90 and all(0 <= r["p_next"] <= 100 for r in got)
+    assert [r["kept"] for r in got] == [400 - int(r["p"] * 4) for r in got]
+    assert {s for _, s, _ in setup.clock.steps} == {"score_order", "reduce_move_render", "render"}
+
+
+def test_bricks_have_the_published_size(spark, small):
+    b = L.storm_bricks(spark, small, (4, 4, 2), (0,))
+    sizes = b.select(F.size("values").alias("n")).distinct().collect()
+    assert b.count() == 32 and [r["n"] for r in sizes] == [55 * 55 * 38]
+    s = {(r["metric"], r["block_id"]): r["score"] for r in score(b, ("value_range", "variance"), L.RANGES["storm"]).collect()}
+    top = max((v, k) for (m, k), v in s.items() if m == "variance")[1]
+    assert s["value_range", top] > 0 and min(s.values()) == 0
+
+
 def test_kept_sets_are_nested(ranked):
     a, b = (choose(ranked, p).filter("not reduced").select("frame", "block_id") for p in (30, 70))
     assert b.join(a, ["frame", "block_id"], "left_anti").count() == 0
