@@ -31,20 +31,25 @@ MEMO = 100_000
 _LETTERS = re.compile(r"[^\W\d_]+")
 
 
+def _of_word(word: str) -> list[int]:
+    """Buckets of a word, whole and by its first 3 to 7 letters."""
+    data = word.encode()
+    if len(data) == len(word):  # the same letters, without encoding each beginning
+        parts = [data[:k] for k in range(3, min(7, len(word)) + 1)]
+    else:
+        parts = [word[:k].encode() for k in range(3, min(7, len(word)) + 1)]
+    return [zlib.crc32(x) % BUCKETS for x in (b"=" + data, *parts)]
+
+
 def terms_of(chunk: str) -> list[int]:
-    """Buckets of the words in a chunk, whole and by their first 3 to 7 letters."""
-    out = []
-    for word in _LETTERS.findall(chunk):
-        out.append(zlib.crc32(("=" + word).encode()) % BUCKETS)
-        out += [zlib.crc32(word[:k].encode()) % BUCKETS for k in range(3, min(7, len(word)) + 1)]
-    return out
+    return [t for word in _LETTERS.findall(chunk) for t in _of_word(word)]
 
 
 def inputs_of(chunk: str, place: dict[int, int]) -> list[int]:
     """Inputs of the words in a chunk: those of their terms, or a shared one."""
     out = []
     for word in _LETTERS.findall(chunk):
-        own = [p for t in terms_of(word) if (p := place.get(t)) is not None]
+        own = [place[t] for t in _of_word(word) if t in place]
         out += own or [len(place) + zlib.crc32(word.encode(), 1) % SHARED]
     return out
 
