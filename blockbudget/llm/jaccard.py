@@ -33,7 +33,7 @@ BAND = 1.7
 #: Rows of a bucket that one R-tree holds, and rows that search it at once.
 BLOCK = 1024
 #: Sets, and elements of sets, that are checked together in one task; larger clusters of candidate pairs are cut into blocks.
-CLUSTER, CLUSTER_ELEMENTS = 4_000, 4_000_000
+CLUSTER, CLUSTER_ELEMENTS = 1_000, 4_000_000
 #: Up to so many ids, with one more number each, are broadcast (16 MB of data, some 40 MB as a hash table); beyond, both sides are shuffled.
 BROADCAST_IDS = 1_000_000
 
