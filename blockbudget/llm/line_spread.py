@@ -68,12 +68,14 @@ def drop_boilerplate(docs: DataFrame, short_sites: int = SHORT_SITES, long_sites
     few = found.count() <= BROADCAST_LINES
     own = docs.select(F.col("doc_id").alias("d"), F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).filter("trim(line) <> ''").select("d", _hash(F.col("line")).alias("h"))
     hits = own.join(F.broadcast(found) if few else found, "h").filter("not (d <=> first)")
-    key, gone, n_lines, n_removed = (unused(x, docs.columns) for x in ("_doc", "_gone", "n_lines", "n_removed"))
+    key, gone, rest, n_lines, n_removed = (unused(x, docs.columns) for x in ("_doc", "_gone", "_rest", "n_lines", "n_removed"))
     per = hits.groupBy(F.col("d").alias(key)).agg(F.collect_set("h").alias(gone))
     joined = docs.join(per, docs["doc_id"].eqNullSafe(per[key]), "left").drop(key)
     lines = F.split("text", "\n")
-    kept = _without(lines, F.col(gone))
-    text = F.when(F.col(gone).isNull() | F.col("text").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
+    # one step after the other: a lambda would see the new text beside the old one
+    joined = joined.withColumn(rest, F.when(F.col(gone).isNotNull(), _without(lines, F.col(gone))))
     n = F.when(F.coalesce(F.length("text"), F.lit(0)) > 0, F.size(lines)).otherwise(0)
-    left = F.when(F.col(gone).isNull(), n).otherwise(F.size(kept))
-    return joined.withColumns({n_lines: n, n_removed: n - left, "text": text}).drop(gone)
+    left = F.when(F.col(gone).isNull(), n).otherwise(F.size(rest))
+    counted = joined.withColumns({n_lines: n, n_removed: n - left})
+    text = F.when(F.col(gone).isNull() | F.col("text").isNull(), F.col("text")).otherwise(F.array_join(rest, "\n"))
+    return counted.withColumn("text", text).drop(gone, rest)
