@@ -145,7 +145,7 @@ O["b4_reduction_only"] = sql(
 )
 O["o40_maps"] = sql("SELECT frame, block_id, metric, round(score, 6) AS score FROM vec_variance", "vec_variance")
 O["o53_grouped_arrow"] = f"SELECT frame, round(-sum(c / n * log2(c / n)), 6) AS entropy FROM (SELECT *, sum(c) OVER (PARTITION BY frame) AS n FROM (SELECT label AS frame, least(255, greatest(0, floor((v + 1) * 128))) AS b, count(*)::DOUBLE AS c FROM (SELECT label, unnest(embedding)::DOUBLE AS v FROM embeddings) GROUP BY ALL)) GROUP BY frame"
-O["o55_sql_surface"] = sql("SELECT a.frame, a.block_id, round(a.score, 6) AS bytes, round(b.score, 6) AS gap, round(c.score, 6) AS entropy, 50.0::DOUBLE AS p FROM vec_byte_entropy a JOIN vec_interp_mse b ON a.frame = b.frame AND a.block_id = b.block_id JOIN vec_hist_entropy c ON a.frame = c.frame AND a.block_id = c.block_id", "vec_byte_entropy", "vec_interp_mse", "vec_hist_entropy")
+O["o55_sql_surface"] = sql("SELECT a.frame, a.block_id, round(a.score, 6) AS bytes, round(b.score, 6) AS gap, round(c.score, 6) AS entropy, 50.0::DOUBLE AS p FROM ({}) a JOIN ({}) b ON a.frame = b.frame AND a.block_id = b.block_id JOIN ({}) c ON a.frame = c.frame AND a.block_id = c.block_id".format(metric_text("byte_entropy", "vec_cells"), metric_text("interp_mse", "vec_cells"), metric_text("hist_entropy", "vec_cells", *RANGES["vec"])), "vec_cells")
 O["w4_score_map"] = sql(
     "SELECT frame, metric, block_id % 10 AS bx, block_id // 10 % 10 AS by, grey FROM (SELECT frame, metric, block_id, CASE WHEN hi > lo THEN round((1 - (score - lo) / (hi - lo)) * 255) ELSE 255 END::INTEGER AS grey FROM (SELECT *, min(score) OVER (PARTITION BY frame, metric) AS lo, max(score) OVER (PARTITION BY frame, metric) AS hi FROM storm_ranked_six)) WHERE block_id < 100",
     "storm_ranked_six",
