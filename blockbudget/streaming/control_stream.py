@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import json
-from pathlib import Path
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming import StreamingQuery
 
 from ..plans.control import Controller
+from ..sources.logs import CONTROL, read_control_log, write_control_log
 
 EVENTS = T.StructType(
     [T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())]
@@ -52,33 +50,46 @@ def modelled_seconds(events: int, hot: int, p: float) -> float:
 
 
 class ControlSink:
-    """Folds closed days into a controller; its rows are one JSON file a day, so a restart resumes from them."""
+    """Folds closed days into a controller; the rows of each trigger are one log, so a restart resumes from those before it.
+
+    ``folder`` may lie in any file system that Spark writes to, and belongs to one checkpoint. A
+    replayed trigger writes its own log anew. Logs are read when a run starts, not at each trigger.
+    """
 
     def __init__(self, folder: str, target: float, step: float = 0.0):
-        self.folder, self.target, self.step = Path(folder), target, step
-        self.folder.mkdir(parents=True, exist_ok=True)
+        self.folder, self.target, self.step = folder, target, step
+        self._control, self._last, self._next = Controller(target, step=step), "", None
+
+    def _logs(self, spark: SparkSession) -> DataFrame:
+        write_control_log(spark.createDataFrame([], CONTROL), f"{self.folder}/batch=-1", "json", "ignore")  # the folder is there from now on
+        return read_control_log(spark, self.folder, "json", T.StructType([*CONTROL.fields, T.StructField("batch", T.LongType())]))
 
     def rows(self) -> list[dict]:
-        return [json.loads(p.read_text()) for p in sorted(self.folder.glob("*.json"))]
+        """One row a day, in order."""
+        return [r.asDict() for r in self._logs(SparkSession.active()).drop("batch").orderBy("day").collect()]
 
-    def _resumed(self) -> tuple[Controller, str]:
-        control, last = Controller(self.target, step=self.step), ""
-        for r in self.rows():
-            control.observe(r["t"])
-            last = r["day"]
-        return control, last
+    def _resume(self, spark: SparkSession, batch_id: int) -> None:
+        self._control, self._last = Controller(self.target, step=self.step), ""
+        for r in self._logs(spark).filter(F.col("batch") < batch_id).orderBy("day").collect():  # a row a day
+            self._control.observe(r["t"])
+            self._last = r["day"]
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        control, last = self._resumed()
+        if batch_id != self._next:
+            self._resume(batch.sparkSession, batch_id)
+        self._next, out = None, []  # a trigger that fails is resumed from the logs
         days = batch.select(F.date_format("day.start", "yyyy-MM-dd").alias("d"), "events", "hot").orderBy("d")
         for r in days.collect():  # closed days of one trigger: a handful
-            if r["d"] <= last:
-                continue  # a replayed batch
-            p = control.now
+            if r["d"] <= self._last:
+                continue
+            p = self._control.now
             t = modelled_seconds(r["events"], r["hot"], p)
-            after = control.observe(t)
-            row = {"day": r["d"], "p": p, "t": t, "target": self.target, "branch": control.branch, "p_next": after}
-            (self.folder / f"{r['d']}.json").write_text(json.dumps(row))
+            after = self._control.observe(t)
+            out.append((r["d"], float(p), t, float(self.target), self._control.branch, float(after)))
+            self._last = r["d"]
+        if out:
+            write_control_log(batch.sparkSession.createDataFrame(out, CONTROL).coalesce(1), f"{self.folder}/batch={batch_id}", "json")
+        self._next = batch_id + 1
 
 
 def run_stream(spark: SparkSession, folder: str, sink: ControlSink, checkpoint: str) -> StreamingQuery:

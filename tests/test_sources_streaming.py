@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from blockbudget.sources import bricks
 from blockbudget.sources import lenses as L
+from blockbudget.sources import logs
 from blockbudget.streaming import control_stream as C
 
 
@@ -77,3 +78,69 @@ def test_late_rows_are_dropped(spark, tmp_path):
     assert days["2024-01-01"]["t"] == pytest.approx(C.modelled_seconds(2, 2, 0.0))
     dropped = sum(int(s.numRowsDroppedByWatermark) for p in q.recentProgress for s in p.stateOperators)
     assert dropped >= 1  # restoring and saving operators may both count the row
+
+
+@pytest.mark.parametrize("form", ["csv", "json"])
+def test_control_logs_both_ways(spark, tmp_path, form):
+    want = [("2024-01-01", 0.0, 1.5, 1.25, "seed", 12.5), ("2024-01-02", 12.5, 1.0, 1.25, "solve, a \"word\"", 11.5), ("2024-01-03", 11.5, None, 1.25, None, 11.5)]
+    path = str(tmp_path / form)
+    logs.write_control_log(spark.createDataFrame(want, logs.CONTROL), path, form)
+    got = logs.read_control_log(spark, path, form)
+    assert got.schema == logs.CONTROL
+    assert sorted(tuple(r) for r in got.collect()) == want
+
+
+def test_control_log_refuses_other_lines(spark, tmp_path):
+    (tmp_path / "log.csv").write_text("day,p,t,target,branch,p_next\n2024-01-01,zero,1,1,seed,2\n")
+    with pytest.raises(Exception, match="MALFORMED|FAILED_READ"):
+        logs.read_control_log(spark, str(tmp_path / "log.csv")).collect()
+
+
+def test_replayed_trigger_changes_nothing(spark, tmp_path):
+    """The last trigger comes twice, the second time to a sink that knows only the logs."""
+    batch = lambda *days: spark.createDataFrame([((dt.datetime(2024, 1, d),), 100 * d, d) for d in days], "day struct<start: timestamp>, events long, hot long")
+    folder = str(tmp_path / "log")
+    first = C.ControlSink(folder, 1.01)
+    first(batch(1, 2), 0), first(batch(), 1), first(batch(3), 2)
+    rows = first.rows()
+    C.ControlSink(folder, 1.01)(batch(3), 2)
+    assert first.rows() == rows
+    want = C.batch_control([(f"2024-01-0{d}", 100 * d, d) for d in (1, 2, 3)], 1.01)
+    assert [(r["day"], r["branch"]) for r in rows] == [(r["day"], r["branch"]) for r in want]
+    assert [r["p_next"] for r in rows] == pytest.approx([r["p_next"] for r in want])
+
+
+def _drained(spark, stream, name, checkpoint):
+    stream.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(checkpoint)).trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
+def _batch_events(spark, small):
+    return L.read(spark, small, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@pytest.mark.parametrize("kind", ["sliding", "bursts"])
+def test_stream_windows_equal_batch(spark, small, day_files, tmp_path, kind):
+    """What a window stream has closed is what the batch says of it, and all that lies before the watermark is closed."""
+    flat, _ = day_files
+    plan, at = {"sliding": (C.sliding_loads, "span"), "bursts": (C.user_bursts, "burst")}[kind]
+    stream = plan(C.read_events(spark, str(flat), files=10))
+    columns = [f"{at}.start", f"{at}.end", *[c for c in stream.columns if c != at]]
+    got = {tuple(r) for r in _drained(spark, stream, f"windows_{kind}", tmp_path / "check").select(*columns).collect()}
+    events = _batch_events(spark, small)
+    want = {tuple(r) for r in plan(events).select(*columns).collect()}
+    closed = events.agg(F.max("ts")).first()[0] - dt.timedelta(hours=1)
+    assert got <= want and {r for r in want if r[1] < closed} <= got and got
+
+
+def test_stream_dedup_and_static_join(spark, small, day_files, tmp_path):
+    flat, _ = day_files
+    for k, path in enumerate(sorted(flat.glob("*.parquet"))):  # every file comes again at once
+        again = flat / f"{path.stem}_again.parquet"
+        again.write_bytes(path.read_bytes())
+        os.utime(again, (1_700_000_000 + 60 * k + 30,) * 2)
+    once = C.deduplicated(C.read_events(spark, str(flat), late="3 days", files=10))
+    racks = C.with_racks(once, L.read(spark, small, "nation"), "user_id")
+    got = _drained(spark, racks.select("event_id", "node", "rack"), "racks", tmp_path / "check")
+    want = C.with_racks(_batch_events(spark, small), L.read(spark, small, "nation"), "user_id").select("event_id", "node", "rack")
+    assert sorted(got.collect()) == sorted(want.collect())
