@@ -46,7 +46,8 @@ def bounded_batches(df: DataFrame) -> DataFrame:
     return df
 
 
-def _remove(spark: SparkSession, path: str) -> None:
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a settled table that no plan reads any more."""
     try:
         jvm = spark._jvm
         where = jvm.org.apache.hadoop.fs.Path(path)
@@ -55,13 +56,18 @@ def _remove(spark: SparkSession, path: str) -> None:
         pass
 
 
-def settle(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: short lineage that survives lost executors."""
+def settle_at(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """``settle``, and the path of the table; what is not removed before goes when the driver ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}_{uuid.uuid4().hex}"
     df.write.parquet(path)
-    atexit.register(_remove, spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    atexit.register(remove, spark, path)
+    return spark.read.schema(df.schema).parquet(path), path
+
+
+def settle(df: DataFrame, name: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: short lineage that survives lost executors."""
+    return settle_at(df, name)[0]
 
 
 def remainder(key: Column, m: int) -> Column:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import remove, settle_at
 
 
 def _towards_least(edges: DataFrame, larger_only: bool) -> DataFrame:
@@ -31,12 +31,14 @@ def components(links: DataFrame, a: str = "a", b: str = "b", most_rounds: int =
     """(node, component) for every node of ``links``; component: the least node reachable.
 
     Stops when a round changes no edge. Each round is written to the shared folder, so
-    lineage stays short. Self links and repeated links are harmless; an empty table gives none.
+    lineage stays short, and the round before is deleted. Self links and repeated links are harmless; an empty table gives none.
     """
-    edges = settle(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u <> v").distinct(), "edges")
+    edges, path = settle_at(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u <> v").distinct(), "edges")
     mark = None
     for _ in range(most_rounds):
-        edges = settle(_towards_least(_towards_least(edges, True), False), "edges")
+        before = path
+        edges, path = settle_at(_towards_least(_towards_least(edges, True), False), "edges")
+        remove(edges.sparkSession, before)
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == mark:
             break
