@@ -1,15 +1,16 @@
 """Exact near-duplicate join on word shingles: keyed buckets, count-vector R-trees, exact checks.
 
 1. Every text becomes a set of 5-word shingles; equal sets fall into one class.
-2. Two sets of at most k differing elements, hashed into more than k groups, agree on a whole
-   group. So each class gives one key for each group's content, for its own size band and for
-   the band below if it can be the larger partner there. Sets so uneven that all agreeing groups
-   might be empty ones give keys of their least elements besides (the share that every partner must meet).
-3. In each bucket of equal keys a pivot is drawn; members that the bound of the count
-   vectors lets pass are checked against it exactly. The links give first components.
+2. Two sets of at most k differing elements, hashed into g > k groups, agree on g - k whole
+   groups. Of these the fullest is among the k + 1 fullest groups of either set, so each class gives
+   one key for the content of each of those, for its own size band and for the band below if it can be the larger
+   partner there; groups of one element, on which unlike texts agree by chance, hardly occur among them. Sets so uneven
+   that all agreeing groups might be empty ones give keys of their least elements besides (the share that every partner must meet).
+3. In each bucket of equal keys a pivot is drawn; members that the bound of the parity maps
+   lets pass are checked against it exactly. The links give first components.
 4. In buckets that still hold several components, members outside the largest are searched in
-   R-trees over blocks of the bucket; pairs of one component are passed over, the rest that
-   the bound lets pass is checked exactly.
+   R-trees over blocks of the bucket by count vectors; pairs of one component are passed over, the rest that
+   the parity maps let pass, too, is checked exactly. So whole sets move only for pairs that are all but near duplicates.
 
 No pair is lost, whatever the size of a bucket: blocks bound memory, not the work.
 """
@@ -25,7 +26,8 @@ from pyspark.sql import functions as F
 
 from .common import bounded_batches, mix64, settle
 from .components import components
-from .rtree import CountTree, count_vector, overlap_bound, pack_vector, unpack
+from .parity import least_difference, parity_bits
+from .rtree import CountTree, count_vector, pack_vector, unpack
 from .shingles import shingle_set
 
 #: Ratio of neighbouring size bands.
@@ -64,12 +66,17 @@ def bucket_keys(elements: np.ndarray, percent: int = 80) -> np.ndarray:
             continue
         # |A|+|B| - 2|A&B| at the bound
         k = (top + large) * (100 - percent) // (100 + percent)
-        groups = k + 1 + max(1, k // 8)
+        groups = k + 1 + max(1, k * 3 // 10)
         # groups are ranges of the hashes, so sorted elements lie group by group
         g = ((elements >> np.uint64(32)) * np.uint64(groups)) >> np.uint64(32)
         first = np.flatnonzero(np.r_[True, g[1:] != g[:-1]])
         content = np.add.reduceat(elements, first)
-        keys.append(mix64(content, 3) ^ mix64(g[first] + np.uint64(j << 40), 5))
+        found = mix64(content, 3) ^ mix64(g[first] + np.uint64(j << 40), 5)
+        if len(first) > k + 1:
+            # the fullest groups, and of equally full ones those of the largest keys, so that both partners put them in one order
+            full = np.minimum(np.diff(first, append=n), 255).astype(np.uint64)
+            found = found[np.argpartition(full << np.uint64(56) | found >> np.uint64(8), len(first) - k - 1)[len(first) - k - 1 :]]
+        keys.append(found)
         uneven |= len(first) <= k
     if uneven:
         least = elements[: n - -(-n * percent // 100) + 1]
@@ -83,11 +90,11 @@ def _digest(s: np.ndarray) -> int:
 
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        n, d0, vec = [], [], []
+        n, d0, vec, odd = [], [], [], []
         for text in batch.column(1).to_pylist():
             s = shingle_set(text)
-            n.append(len(s)), d0.append(_digest(s)), vec.append(pack_vector(count_vector(s)) if len(s) else b"")
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(d0, pa.int64()), pa.array(vec, pa.binary())], ["doc_id", "n_shingles", "d0", "vec"])
+            n.append(len(s)), d0.append(_digest(s)), vec.append(pack_vector(count_vector(s)) if len(s) else b""), odd.append(parity_bits(s) if len(s) else b"")
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(d0, pa.int64()), pa.array(vec, pa.binary()), pa.array(odd, pa.binary())], ["doc_id", "n_shingles", "d0", "vec", "odd"])
 
 
 def _emit_keys(percent: int):
@@ -150,18 +157,25 @@ def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _bounded(percent: int):
-    """Of pairs (a, b, sizes, vectors) those that the summed minima of their counts let pass."""
+    """Of pairs (a, b, sizes, parity maps) those that the sizes and the least difference let pass."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             a, b, na, nb = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2, 3))
-            bound = overlap_bound(unpack(batch.column(4).to_pylist()), unpack(batch.column(5).to_pylist()), na, nb)
-            ok = bound * (100 + percent) >= percent * (na + nb)
+            apart = np.fromiter(map(least_difference, batch.column(4).to_pylist(), batch.column(5).to_pylist()), np.int64, len(a))
+            ok = (apart * (100 + percent) <= (100 - percent) * (na + nb)) & (np.minimum(na, nb) * 100 >= percent * np.maximum(na, nb))
             yield pa.RecordBatch.from_arrays([pa.array(a[ok]), pa.array(b[ok])], ["a", "b"])
 
     return run
 
 
+def _passing(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) of classes that may be near duplicates."""
+    maps = classes.select("id", "n", "odd")
+    x, y = maps.toDF("a", "na", "va"), maps.toDF("b", "nb", "vb")
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
+
+
 def _open_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """From rows (key, id, comp) sorted by key: those of keys with several components.
 
@@ -392,19 +406,16 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     """
     docs = bounded_batches(docs).select(F.col("doc_id").cast("long"), "text")
     known = docs.filter("doc_id is not null")
-    described = settle(docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(_describe, "doc_id long, n_shingles long, d0 long, vec binary"), "described")
+    described = settle(docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(_describe, "doc_id long, n_shingles long, d0 long, vec binary, odd binary"), "described")
     usable = described.filter("n_shingles > 0 and doc_id is not null")
-    classes = settle(usable.groupBy(F.col("d0").alias("id")).agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n"), F.first("vec").alias("vec")), "classes")
+    classes = settle(usable.groupBy(F.col("d0").alias("id")).agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n"), F.first("vec").alias("vec"), F.first("odd").alias("odd")), "classes")
     keys = known.select(F.col("text").cast("binary")).mapInArrow(_emit_keys(percent), "key long, id long")
     dealt = keys.repartition("key").sortWithinPartitions("key")
     shared = settle(dealt.mapInArrow(_shared_keys, "key long, id long, pivot long"), "shared")
 
     # pairs with pivots
-    vectors = classes.select("id", "n", "vec")
-    x, y = vectors.toDF("a", "na", "va"), vectors.toDF("b", "nb", "vb")
     stars = shared.filter("id <> pivot").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
-    likely = stars.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "va", "vb").mapInArrow(_bounded(percent), "a long, b long")
-    likely = settle(likely, "likely")
+    likely = settle(_passing(stars, classes, percent), "likely")
     sets = _sets(likely.select(F.col("a").alias("id")).union(likely.select("b")).distinct(), classes, known)
     comp = settle(components(_links_among(likely, sets, percent)), "components")
 
@@ -415,13 +426,13 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     opened = inside.repartition("key").sortWithinPartitions("key").mapInArrow(_open_buckets, "key long, id long, comp long, asks boolean, blocks long, chunks long")
     opened = settle(opened, "opened")
     both = opened.filter("blocks > 0").unionByName(_counted(opened.filter("blocks < 0")))
-    open_rows = settle(both.join(vectors, "id"), "open")
+    open_rows = settle(both.join(classes.select("id", "n", "vec"), "id"), "open")
     base = open_rows.select("key", F.pmod(F.xxhash64("id"), "blocks").alias("block"), F.explode(F.expr("sequence(0, chunks - 1)")).alias("chunk"), F.lit(0).alias("role"), "id", "comp", "n", "vec")
     asks = open_rows.filter("asks").select("key", F.explode(F.expr("sequence(0, blocks - 1)")).alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), "chunks").alias("chunk"), F.lit(1).alias("role"), "id", "comp", "n", "vec")
     work = base.union(asks).repartition("key", "block", "chunk").sortWithinPartitions("key", "block", "chunk")
     found = settle(work.mapInArrow(_search_blocks(percent), "a long, b long").distinct(), "searched")
 
-    found = settle(_between(found, comp), "found")
+    found = settle(_passing(_between(found, comp), classes, percent), "found")
     if found.take(1):
         missing = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(sets.select("id"), "id", "left_anti")
         every = sets.unionByName(_sets(missing, classes, known))

@@ -20,6 +20,7 @@ from tokenizers import Tokenizer
 from blockbudget.llm import bpe, lattice_lm, packing
 from blockbudget.llm.common import remainder_of, table
 from blockbudget.llm.jaccard import bucket_keys, near_duplicates
+from blockbudget.llm.parity import least_difference, parity_bits
 from blockbudget.llm.queries import QUERIES
 from blockbudget.llm.rtree import CountTree, count_vector
 from blockbudget.llm.shingles import shingle_set
@@ -252,6 +253,35 @@ def test_op3_similar_sets_share_a_key(n, less, more, seed):
         assert len(np.intersect1d(bucket_keys(a), bucket_keys(b)))
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.integers(1, 3000), st.integers(0, 900), st.integers(0, 900), st.integers(0, 10_000))
+def test_op3_parity_maps_never_overstate_a_difference(n, less, more, seed):
+    rng = np.random.default_rng(seed)
+    pool = np.unique(rng.integers(0, 1 << 63, n + more, dtype=np.uint64))
+    a, b = pool[: max(1, len(pool) - more)], pool[min(less, len(pool) - 1) :]
+    apart = least_difference(parity_bits(a), parity_bits(b))
+    assert apart == least_difference(parity_bits(b), parity_bits(a)) <= len(np.setxor1d(a, b))
+    assert least_difference(parity_bits(a), parity_bits(a)) == 0
+
+
+def test_op3_unlike_long_texts_move_no_sets(spark, monkeypatch):
+    from blockbudget.llm import jaccard
+
+    rng, moved, sets = random.Random(6), [], jaccard._sets
+    shared = [f"s{i}" for i in range(400)]
+    made = {k: " ".join(shared + [f"w{rng.randrange(10**6)}" for _ in range(6000)]) for k in range(12)}
+    made[12] = made[3] + " more"
+
+    def counted(ids, classes, docs):
+        moved.append(ids.count())
+        return sets(ids, classes, docs)
+
+    monkeypatch.setattr(jaccard, "_sets", counted)
+    df = spark.createDataFrame(list(made.items()), "doc_id long, text string")
+    assert {r["doc_id"]: r["component_id"] for r in near_duplicates(df).collect()} == {k: 3 if k == 12 else k for k in made}
+    assert sum(moved) == 2
+
+
 def test_op3_tree_finds_what_a_scan_finds():
     rng = np.random.default_rng(3)
     sets = [np.unique(rng.integers(0, 1 << 63, rng.integers(5, 90), dtype=np.uint64)) for _ in range(300)]
