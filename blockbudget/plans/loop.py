@@ -92,11 +92,12 @@ def run(frames: Iterable[tuple[int, DataFrame]], control: Controller | FixedPerc
 
 
 def storm_frames(spark: SparkSession, sf_dir: str, most: int | None = None) -> list[tuple[int, DataFrame]]:
-    """Frames of the storm in order, or ``most`` equally spaced ones."""
-    every = sorted(r["frame"] for r in lenses.storm_kernels(spark, sf_dir).select("frame").collect())  # one number a frame
+    """Frames of the storm in order, or ``most`` equally spaced ones; the events are read once for all frames, and not within their times."""
+    found = lenses.storm_kernels(spark, sf_dir)
+    every = sorted(found.collect(), key=lambda r: r["frame"])  # nine numbers a frame
     if most is not None and len(every) > most:
         every = [every[i * len(every) // most] for i in range(most)]
-    return [(f, lenses.storm(spark, sf_dir, (f,))) for f in every]
+    return [(r["frame"], lenses.storm(spark, sf_dir, spark.createDataFrame([r], found.schema))) for r in every]
 
 
 def storm_setup(ranks: int = 4, **changes) -> Setup:
