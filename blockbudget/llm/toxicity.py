@@ -142,6 +142,15 @@ class FactorizationMachine:
                 self.v[used] -= 0.2 * rate * dv / np.sqrt(gv[used])
 
 
+def bags_of(lists: pa.ChunkedArray) -> list[np.ndarray]:
+    """Each list as a piece of the column's own numbers: as Python objects they would take ten times the driver's memory."""
+    out = []
+    for chunk in lists.chunks:
+        flat, at = chunk.values.to_numpy(), chunk.offsets.to_numpy()
+        out += [flat[lo:hi] for lo, hi in zip(at[:-1], at[1:])]
+    return out
+
+
 def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tuple[dict[int, int], FactorizationMachine]:
     """The inputs' places and the machine; without rows of both labels it has no inputs and says the share of label 1."""
     rows = training_rows(docs, labels, label)
@@ -153,13 +162,17 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic") -> tu
             found = [memo.of(t) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int32())), batch.column(2)], ["doc_id", "inputs", "y"])
 
-    encoded = rows.mapInArrow(encode, "doc_id long, inputs array<int>, y int")
-    sample = bounded_sample(encoded.filter("y = 1"), SAMPLE).unionByName(bounded_sample(encoded.filter("y = 0"), SAMPLE)).toArrow()
-    y = np.array(sample.column("y").to_pylist(), float)
+    def sample(value: int) -> DataFrame:
+        """Each row is encoded for its own label's sample alone."""
+        encoded = rows.filter(F.col("y") == value).mapInArrow(encode, "doc_id long, inputs array<int>, y int")
+        return bounded_sample(encoded, SAMPLE)
+
+    found = sample(1).unionByName(sample(0)).toArrow()
+    y = found.column("y").to_numpy().astype(float)
     model = FactorizationMachine(len(place) + SHARED)
-    bags = [np.array(x, np.int64) for x in sample.column("inputs").to_pylist()]
+    bags = bags_of(found.column("inputs"))
     if len(bags):
-        order = np.argsort(sample.column("doc_id").to_numpy(), kind="stable")
+        order = np.argsort(found.column("doc_id").to_numpy(), kind="stable")
         model.fit([bags[i] for i in order], y[order])
     return place, model
 

@@ -11,13 +11,14 @@ import zlib
 
 import numpy as np
 from blockbudget import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from compare import differences, duck
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from blockbudget.llm import bpe, lattice_lm, packing
+from blockbudget.llm import bpe, lattice_lm, packing, toxicity
 from blockbudget.llm.common import remainder_of, table
 from blockbudget.llm.jaccard import bucket_keys, near_duplicates
 from blockbudget.llm.parity import least_difference, parity_bits
@@ -506,6 +507,25 @@ def test_op9_no_contradictions():
 # 10
 
 
+def test_op8_bags_are_pieces_of_the_column():
+    lists = pa.chunked_array([pa.array([[3, 1], [], [7]], pa.list_(pa.int32())), pa.array([[9], [8, 8]], pa.list_(pa.int32())).slice(1)])
+    bags = toxicity.bags_of(lists)
+    assert [b.tolist() for b in bags] == lists.to_pylist() and all(b.base is not None for b in bags)
+
+
+def test_op8_encodes_a_row_for_its_own_label_alone(spark, small, monkeypatch):
+    seen, bounded = [], toxicity.bounded_sample
+
+    def sampled(rows, most):
+        plan = rows._jdf.queryExecution().optimizedPlan().toString()
+        seen.append(re.search(r"\(y#\d+ = [01]\)", plan) is not None and plan.index("MapInArrow") < plan.index("(y#"))
+        return bounded(rows, most)
+
+    monkeypatch.setattr(toxicity, "bounded_sample", sampled)
+    toxicity.fit_toxicity(table(spark, small, "documents"), table(spark, small, "labels"))
+    assert seen == [True, True]
+
+
 def test_op10_likeness_is_generalised_jaccard(spark, small, texts):
     got = {r["doc_id"]: r for r in rows(spark, small, "op10_weighted_sampling")}
     order = sorted(texts, reverse=True)
