@@ -6,7 +6,8 @@
    one key for the content of each of those, for its own size band and for the band below if it can be the larger
    partner there; groups of one element, on which unlike texts agree by chance, hardly occur among them. Sets so uneven
    that all agreeing groups might be empty ones give keys of their least elements besides (the share that every partner must meet).
-3. In each bucket of equal keys a pivot is drawn; members that the bound of the parity maps
+3. In each bucket of equal keys a pivot is drawn, by one of PIVOTS orders of all sets, so that a group of near
+   copies meets the same few pivots in all the buckets it shares; members that the bound of the parity maps
    lets pass are checked against it exactly. The links give first components.
 4. In buckets that still hold several components, members outside the largest are searched in
    R-trees over blocks of the bucket by count vectors; pairs of one component are passed over, the rest that
@@ -32,6 +33,8 @@ from .shingles import shingle_set
 
 #: Ratio of neighbouring size bands.
 BAND = 1.7
+#: Orders of sets by which pivots are drawn; a set forms few more pairs with pivots than this within a group of near copies.
+PIVOTS = 8
 #: Rows of a bucket that one R-tree holds, and rows that search it at once.
 BLOCK = 1024
 #: Sets, and elements of sets, that are checked together in one task; larger clusters of candidate pairs are cut into blocks.
@@ -133,7 +136,7 @@ def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, own = key[once], own[once]
         first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
         length = np.diff(np.r_[first, len(key)])
-        rank = mix64(own.view(np.uint64) ^ key.view(np.uint64), 17)
+        rank = mix64(own.view(np.uint64) ^ mix64(key.view(np.uint64) % np.uint64(PIVOTS), 29), 17)
         at = np.flatnonzero(rank == np.repeat(np.minimum.reduceat(rank, first), length))
         pivot = np.repeat(own[at], length)  # ranks of a key are distinct, as its members are
         many = np.repeat(length > 1, length)

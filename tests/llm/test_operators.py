@@ -283,6 +283,18 @@ def test_op3_unlike_long_texts_move_no_sets(spark, monkeypatch):
     assert sum(moved) == 2
 
 
+def test_op3_near_copies_meet_few_pivots():
+    from blockbudget.llm import jaccard
+
+    # 300 near copies that share 90 keys, all but a few each
+    rng = np.random.default_rng(5)
+    rows = sorted((int(k), int(i)) for i in rng.integers(-(1 << 62), 1 << 62, 300) for k in rng.permutation(90)[:85])
+    batch = pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], pa.int64()) for j in (0, 1)], ["key", "id"])
+    stars = {(r["id"], r["pivot"]) for b in jaccard._shared_keys(iter([batch])) for r in b.to_pylist() if r["id"] != r["pivot"]}
+    assert len({i for i, _ in stars}) >= 299
+    assert len(stars) <= 300 * 3 * jaccard.PIVOTS
+
+
 def test_op3_tree_finds_what_a_scan_finds():
     rng = np.random.default_rng(3)
     sets = [np.unique(rng.integers(0, 1 << 63, rng.integers(5, 90), dtype=np.uint64)) for _ in range(300)]
