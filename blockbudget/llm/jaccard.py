@@ -39,7 +39,7 @@ PIVOTS = 8
 BLOCK = 1024
 #: Sets, and elements of sets, that are checked together in one task; larger clusters of candidate pairs are cut into blocks.
 CLUSTER, CLUSTER_ELEMENTS = 1_000, 4_000_000
-#: Up to so many ids, with one more number each, are broadcast (16 MB of data, some 40 MB as a hash table); beyond, both sides are shuffled.
+#: Up to so many ids, with one more number each, or half as many with three more, are broadcast (16 MB of data, some 40 MB as a hash table); beyond, both sides are shuffled.
 BROADCAST_IDS = 1_000_000
 
 
@@ -298,19 +298,32 @@ def _and_end(batches):
 
 
 def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From rows (cluster, block, id, text): the sets, once a task for each place. Texts that another row of the same doc_id has are left out."""
+    last, s, seen = None, np.empty(0, np.uint64), set()
     for batch in batches:
-        sets = [shingle_set(x).view(np.int64) for x in batch.column(1).to_pylist()]
-        offsets = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
+        places, sets = [], []
+        # a text comes once for each of its places, one after the other
+        for cluster, block, i, text in zip(*(batch.column(k).to_pylist() for k in range(4))):
+            if text != last:
+                last, s = text, shingle_set(text)
+            if _digest(s) == i and (cluster, block, i) not in seen:
+                if len(seen) > _CARRY:
+                    seen.clear()
+                seen.add((cluster, block, i))
+                places.append((cluster, block, i))
+                sets.append(s.view(np.int64))
+        offsets = np.r_[0, np.cumsum([len(x) for x in sets])].astype(np.int32)
         flat = np.concatenate(sets) if sets else np.empty(0, np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["id", "elements"])
+        columns = [pa.array([p[k] for p in places], t) for k, t in enumerate((pa.int64(), pa.int32(), pa.int64()))]
+        yield pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()))], ["cluster", "block", "a", "elements"])
 
 
 def _sets(ids: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
-    """id, elements, n of the classes ``ids``: read from their representatives' texts, written once."""
-    need = settle(ids.join(classes, "id").select("id", F.col("rep").alias("doc_id")), "need")
-    few = need.count() <= BROADCAST_IDS
-    rows = docs.join(F.broadcast(need) if few else need, "doc_id").select("id", F.col("text").cast("binary"))
-    return settle(rows.mapInArrow(_sets_of, "id long, elements array<long>").dropDuplicates(["id"]).withColumn("n", F.size("elements")), "sets")
+    """cluster, block, a, elements of the classes ``ids`` (cluster, block, id): made from their representatives' texts where they are read, not written in between."""
+    need = settle(ids.join(classes, "id").select("cluster", "block", "id", F.col("rep").alias("doc_id")), "need")
+    few = need.count() <= BROADCAST_IDS // 2
+    rows = docs.join(F.broadcast(need) if few else need, "doc_id").select("cluster", "block", "id", F.col("text").cast("binary"))
+    return rows.mapInArrow(_sets_of, "cluster long, block int, a long, elements array<long>")
 
 
 def _check_clusters(percent: int):
@@ -362,29 +375,24 @@ def _check_clusters(percent: int):
     return run
 
 
-def _links_among(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _links_among(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
     """Links with the same components as all links among ``pairs`` (settled).
 
     Pairs are gathered by the components that they form themselves, and each set is sent once, to its
-    cluster. The sets of a large cluster are dealt into parts, and its pairs into blocks of two
+    cluster, as it is read from its representative's text. The sets of a large cluster are dealt into parts, and its pairs into blocks of two
     parts, so a task holds no more than two parts; a set goes to those blocks that have a pair of it.
     """
     groups = settle(components(pairs), "clusters")
-    sizes = groups.join(sets.select(F.col("id").alias("node"), "n"), "node").groupBy("component").agg(F.count("*").alias("c"), F.sum("n").alias("n"))
+    sizes = groups.join(classes.select(F.col("id").alias("node"), "n"), "node").groupBy("component").agg(F.count("*").alias("c"), F.sum("n").alias("n"))
     parts = F.greatest(F.ceil(F.col("c") * 2 / CLUSTER), F.ceil(F.col("n") * 2 / CLUSTER_ELEMENTS)).cast("int")
     large = settle(sizes.filter((F.col("c") > CLUSTER) | (F.col("n") > CLUSTER_ELEMENTS)).select(F.col("component").alias("cluster"), parts.alias("parts")), "large_clusters")
     few = groups.count() <= BROADCAST_IDS
-    of = lambda name: (F.broadcast if few else lambda x: x)(groups.select(F.col("node").alias(name), F.col("component").alias("cluster")))
-    placed = pairs.join(of("a"), "a").select("cluster", F.lit(0).alias("block"), "a", "b")
-    own = sets.join(of("id"), "id").select("cluster", F.lit(0).alias("block"), F.col("id").alias("a"), "elements")
-    if large.take(1):
-        cut = F.broadcast(large) if few else large  # fewer clusters than ids
-        part = lambda x: F.pmod(F.xxhash64(x, F.lit(11)), F.col("parts")).cast("int")
-        block = F.least(part("a"), part("b")) * F.col("parts") + F.greatest(part("a"), part("b"))
-        dealt = placed.drop("block").join(cut, "cluster").select("cluster", block.alias("block"), "a", "b")
-        wanted = dealt.select("cluster", "block", "a").union(dealt.select("cluster", "block", F.col("b").alias("a"))).distinct()
-        placed = placed.join(cut, "cluster", "left_anti").unionByName(dealt)
-        own = own.join(cut, "cluster", "left_anti").unionByName(wanted.join(sets.select(F.col("id").alias("a"), "elements"), "a"))
+    of, cut = ((F.broadcast(x) if few else x) for x in (groups.select(F.col("node").alias("a"), F.col("component").alias("cluster")), large))  # fewer clusters than ids
+    part = lambda x: F.pmod(F.xxhash64(x, F.lit(11)), F.col("parts")).cast("int")
+    block = F.least(part("a"), part("b")) * F.col("parts") + F.greatest(part("a"), part("b"))
+    placed = settle(pairs.join(of, "a").join(cut, "cluster", "left").select("cluster", F.coalesce(block, F.lit(0)).alias("block"), "a", "b"), "placed")
+    wanted = placed.select("cluster", "block", F.col("a").alias("id")).union(placed.select("cluster", "block", "b")).distinct()
+    own = _sets(wanted, classes, docs)
     none = F.lit(None).cast("array<bigint>")
     zero = F.lit(0).cast("bigint")
     rows = own.select("cluster", "block", F.lit(0).alias("kind"), "a", zero.alias("b"), "elements").unionByName(placed.select("cluster", "block", F.lit(1).alias("kind"), "a", "b", none.alias("elements")))
@@ -419,8 +427,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     # pairs with pivots
     stars = shared.filter("id <> pivot").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
     likely = settle(_passing(stars, classes, percent), "likely")
-    sets = _sets(likely.select(F.col("a").alias("id")).union(likely.select("b")).distinct(), classes, known)
-    comp = settle(components(_links_among(likely, sets, percent)), "components")
+    comp = settle(components(_links_among(likely, classes, known, percent)), "components")
 
     # buckets that still hold several components: search what is outside the largest
     few = comp.count() <= BROADCAST_IDS
@@ -437,10 +444,8 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
 
     found = settle(_passing(_between(found, comp), classes, percent), "found")
     if found.take(1):
-        missing = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(sets.select("id"), "id", "left_anti")
-        every = sets.unionByName(_sets(missing, classes, known))
         # the components so far stand as links to their least member
-        links = _links_among(found, every, percent).union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))
+        links = _links_among(found, classes, known, percent).union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))
         comp = settle(components(links), "components")
 
     # every copy of a class follows it; a component is named by the least of its documents

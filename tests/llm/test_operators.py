@@ -295,6 +295,20 @@ def test_op3_near_copies_meet_few_pivots():
     assert len(stars) <= 300 * 3 * jaccard.PIVOTS
 
 
+def test_op3_sets_are_those_of_their_own_texts(spark):
+    from blockbudget.llm import jaccard
+
+    # one doc_id with two texts, the first of them twice
+    texts = [" ".join(f"{c}{i}" for i in range(40)) for c in "ab"]
+    digests = [jaccard._digest(jaccard.shingle_set(t.encode())) for t in texts]
+    classes = spark.createDataFrame([(d, 1, 36) for d in digests], "id long, rep long, n long")
+    docs = spark.createDataFrame([(1, t) for t in (*texts, texts[0])], "doc_id long, text string").coalesce(1)
+    ids = spark.createDataFrame([(7, 0, digests[0]), (7, 3, digests[0]), (8, 0, digests[1])], "cluster long, block int, id long")
+    rows = jaccard._sets(ids, classes, docs).collect()
+    assert sorted((r["cluster"], r["block"], r["a"]) for r in rows) == [(7, 0, digests[0]), (7, 3, digests[0]), (8, 0, digests[1])]
+    assert all(jaccard._digest(np.array(r["elements"])) == r["a"] for r in rows)
+
+
 def test_op3_tree_finds_what_a_scan_finds():
     rng = np.random.default_rng(3)
     sets = [np.unique(rng.integers(0, 1 << 63, rng.integers(5, 90), dtype=np.uint64)) for _ in range(300)]
