@@ -399,9 +399,8 @@ def _links_among(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent:
     return rows.repartition("cluster", "block").sortWithinPartitions("cluster", "block", "kind").mapInArrow(_check_clusters(percent), "a long, b long")
 
 
-def _between(pairs: DataFrame, comp: DataFrame) -> DataFrame:
-    """The pairs that lie in different components."""
-    few = comp.count() <= BROADCAST_IDS
+def _between(pairs: DataFrame, comp: DataFrame, few: bool) -> DataFrame:
+    """The pairs that lie in different components; ``few``: components are broadcast."""
     of = lambda end, name: (F.broadcast if few else lambda x: x)(comp.select(F.col("node").alias(end), F.col("component").alias(name)))
     both = pairs.join(of("a", "ca"), "a", "left").join(of("b", "cb"), "b", "left")
     return both.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
@@ -442,7 +441,7 @@ def near_duplicates(docs: DataFrame, percent: int = 80) -> DataFrame:
     work = base.union(asks).repartition("key", "block", "chunk").sortWithinPartitions("key", "block", "chunk")
     found = settle(work.mapInArrow(_search_blocks(percent), "a long, b long").distinct(), "searched")
 
-    found = settle(_passing(_between(found, comp), classes, percent), "found")
+    found = settle(_passing(_between(found, comp, few), classes, percent), "found")
     if found.take(1):
         # the components so far stand as links to their least member
         links = _links_among(found, classes, known, percent).union(comp.select(F.col("node").alias("a"), F.col("component").alias("b")))

@@ -283,6 +283,50 @@ def test_op3_unlike_long_texts_move_no_sets(spark, monkeypatch):
     assert sum(moved) == 2
 
 
+def _jobs(spark):
+    return int(spark.sparkContext._jsc.sc().dagScheduler().nextJobId())
+
+
+@pytest.mark.parametrize("links_a_task", [1_000_000, 0])
+def test_components_equal_union_find(spark, monkeypatch, links_a_task):
+    """In one task, and by forests and rounds of stars: paths against the order of ids, stars, rings, repeated and self links."""
+    from blockbudget.llm import components as module
+
+    monkeypatch.setattr(module, "LINKS", links_a_task)
+    rng = random.Random(3)
+    links = [(i, i + 1) for i in range(100, 140)] + [(200 - i, 199 - i) for i in range(30)] + [(500, 500 + i) for i in range(40)] + [(600, 601), (601, 602), (602, 600), (7, 7), (600, 601)]
+    links += [(rng.randrange(1000, 1400), rng.randrange(1000, 1400)) for _ in range(150)]
+    links += [(-5, 3), (3, 1 << 60)]
+    rng.shuffle(links)
+    root = {}
+
+    def find(x):
+        root.setdefault(x, x)
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in links:
+        if a != b:
+            x, y = sorted((find(a), find(b)))
+            root[y] = x
+    df = spark.createDataFrame(links, "a long, b long").repartition(7)
+    found = module.components(df).collect()
+    assert {r["node"]: r["component"] for r in found} == {x: find(x) for x in root}
+    assert len(found) == len(root)
+    assert module.components(df.filter("a = 7")).count() == 0
+
+
+def test_components_of_a_small_table_take_few_jobs(spark):
+    """Rounds of stars took 68 jobs for this path; each leaves a thread and a plan in the driver for a while."""
+    from blockbudget.llm.components import components
+
+    df = spark.createDataFrame([(i, i + 1) for i in range(64)], "a long, b long").repartition(8)
+    before = _jobs(spark)
+    assert {r["component"] for r in components(df).collect()} == {0}
+    assert _jobs(spark) - before <= 8
+
+
 def test_op3_near_copies_meet_few_pivots():
     from blockbudget.llm import jaccard
 
